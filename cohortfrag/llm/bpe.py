@@ -29,7 +29,7 @@ from .common import read, text_columns
 END = "</w>"
 WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: White space as the tokenizers library's patterns have it (without the separators 1C-1F, which Python adds).
-SPACE = "\t-\r \x85\xa0  -     　"
+SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 #: Word encodings that a worker remembers at most; the memo is emptied when it is full.
 MEMO = 300_000
