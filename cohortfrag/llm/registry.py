@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from .bpe import op4_bpe_segment_tree
+from .simhash import op5_simhash_positional_index
 
 QUERIES = {
     "op4_bpe_segment_tree": op4_bpe_segment_tree,
+    "op5_simhash_positional_index": op5_simhash_positional_index,
 }
 
 ORACLES: dict[str, str] = {}
