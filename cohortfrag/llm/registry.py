@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from .bpe import op4_bpe_segment_tree
 from .simhash import op5_simhash_positional_index
+from .toxicity import op8_toxicity_max_segments
 
 QUERIES = {
     "op4_bpe_segment_tree": op4_bpe_segment_tree,
     "op5_simhash_positional_index": op5_simhash_positional_index,
+    "op8_toxicity_max_segments": op8_toxicity_max_segments,
 }
 
 ORACLES: dict[str, str] = {}
