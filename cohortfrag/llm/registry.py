@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from .bpe import op4_bpe_segment_tree
+from .langid import op6_language_bitmask
 from .simhash import op5_simhash_positional_index
 from .toxicity import op8_toxicity_max_segments
 
 QUERIES = {
     "op4_bpe_segment_tree": op4_bpe_segment_tree,
     "op5_simhash_positional_index": op5_simhash_positional_index,
+    "op6_language_bitmask": op6_language_bitmask,
     "op8_toxicity_max_segments": op8_toxicity_max_segments,
 }
 
