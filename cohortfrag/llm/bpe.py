@@ -14,6 +14,7 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+import struct
 import unicodedata
 from collections.abc import Iterable, Iterator
 from pathlib import Path
@@ -33,6 +34,8 @@ SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 #: Word encodings that a worker remembers at most; the memo is emptied when it is full.
 MEMO = 300_000
+#: Children of a tree node; a word of no more symbols is a root with its leaves.
+WIDE = 64
 _FAR = 1 << 62
 
 
@@ -44,29 +47,40 @@ def byte_letters() -> dict[int, str]:
 
 
 class PairTree:
-    """Least (rank, position) over the adjacent pairs of a symbol list."""
+    """Least key over the leaves of a tree with up to ``WIDE`` children a node, with point updates along one path."""
 
     def __init__(self, keys: list[int]):
-        self.size = 1 << max(0, len(keys) - 1).bit_length()
-        node = [_FAR] * self.size + keys + [_FAR] * (self.size - len(keys))
-        for i in range(self.size - 1, 0, -1):
-            a, b = node[2 * i], node[2 * i + 1]
-            node[i] = a if a < b else b
-        self.node = node
+        self.levels = [keys]
+        while len(keys) > WIDE:
+            keys = [min(keys[i : i + WIDE]) for i in range(0, len(keys), WIDE)]
+            self.levels.append(keys)
 
     def root(self) -> int:
-        return self.node[1]
+        return min(self.levels[-1])
 
     def put(self, i: int, key: int) -> None:
-        node, i = self.node, i + self.size
-        node[i] = key
-        while i > 1:
-            i >>= 1
-            a, b = node[2 * i], node[2 * i + 1]
-            key = a if a < b else b
-            if node[i] == key:
+        levels = self.levels
+        levels[0][i] = key
+        for low, high in zip(levels, levels[1:]):
+            i //= WIDE
+            key = min(low[i * WIDE : (i + 1) * WIDE])
+            if high[i] == key:
                 return
-            node[i] = key
+            high[i] = key
+
+
+class _Memo(dict):
+    """Remembers the encodings of words of ordinary length."""
+
+    def __init__(self, make):
+        super().__init__()
+        self.make = make
+
+    def __missing__(self, word: str) -> bytes:
+        packed = self.make(word)
+        if len(word) <= 64:
+            self[word] = packed
+        return packed
 
 
 class Bpe:
@@ -88,23 +102,33 @@ class Bpe:
         self.special = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         self.words = regex.compile(WORDS.replace(r"\s", SPACE))
         # The same words for texts without marks, numbers other than digits, and characters past Latin; it is faster.
-        self.latin_words = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\w{SPACE}]|_)+")
+        self.latin_words = re.compile(rf"[^\W\d_]+|'(?:[stmd]|re|ve|ll)|\d|(?:[^\w{SPACE}]|_)+")
         self.beyond_latin = re.compile("[^\x00-\u024f]|[\xb2\xb3\xb9\xbc-\xbe]")
-        self.memo: dict[str, bytes] = {}
+        self.memo = _Memo(self.word)
 
     def merge(self, ids: list[int]) -> list[int]:
         """Apply merges to one word's symbols, lowest rank first and leftmost among equals."""
-        n = len(ids)
-        if n < 2:
-            return ids
+        return self._merge_leaves(ids) if len(ids) <= WIDE else self._merge_tree(ids)
+
+    def _merge_leaves(self, ids: list[int]) -> list[int]:
+        """The tree of one node: its leaves in two short lists that close up after each merge."""
         get = self.merges.get
+        keys = [get(pair, _FAR) for pair in zip(ids, ids[1:])]
+        while keys and (top := min(keys)) != _FAR:
+            i = keys.index(top)
+            ids[i] = top & 0xFFFFFFFF
+            del ids[i + 1], keys[i]
+            if i:
+                keys[i - 1] = get((ids[i - 1], ids[i]), _FAR)
+            if i < len(keys):
+                keys[i] = get((ids[i], ids[i + 1]), _FAR)
+        return ids
+
+    def _merge_tree(self, ids: list[int]) -> list[int]:
+        n, get = len(ids), self.merges.get
         # a leaf's key: rank, then position; the merged id is looked up again when it is applied
-        key = [(_FAR if (m := get((ids[i], ids[i + 1]))) is None else (m >> 32 << 32) | i) for i in range(n - 1)]
-        if min(key) == _FAR:
-            return ids
-        tree = PairTree(key)
+        tree = PairTree([(_FAR if (m := get((ids[i], ids[i + 1]))) is None else (m >> 32 << 32) | i) for i in range(n - 1)])
         after, before = [*range(1, n), -1], [-1, *range(n - 1)]
-        ids = list(ids)
         while (top := tree.root()) != _FAR:
             i = top & 0xFFFFFFFF
             j = after[i]
@@ -123,25 +147,21 @@ class Bpe:
         return [x for x in ids if x >= 0]
 
     def word(self, word: str) -> bytes:
-        """Ids of one word as little-endian unsigned 32-bit integers; remembered."""
+        """Ids of one word as little-endian unsigned 32-bit integers."""
         raw = word.encode("utf-8", "replace")
-        ids = [self.inner[b] for b in raw]
+        ids = [*map(self.inner.__getitem__, raw)]
         ids[-1] = self.last[raw[-1]]
-        packed = np.array(self.merge(ids), dtype="<u4").tobytes()
-        if len(word) <= 64:
-            if len(self.memo) >= MEMO:
-                self.memo.clear()
-            self.memo[word] = packed
-        return packed
+        ids = self.merge(ids)
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def _plain(self, text: str, out: list[bytes]) -> None:
         if not text.isascii():
-            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
+            text = unicodedata.normalize("NFC", text).replace("\u03a3", "\u03c3")
         text = text.lower()
         find = self.words if self.beyond_latin.search(text) else self.latin_words
-        get, word = self.memo.get, self.word
-        for w in find.findall(text):
-            out.append(get(w) or word(w))
+        if len(self.memo) > MEMO:
+            self.memo.clear()
+        out.extend(map(self.memo.__getitem__, find.findall(text)))
 
     def encode_packed(self, text: str | None) -> bytes:
         out: list[bytes] = []

@@ -38,10 +38,22 @@ def test_random_texts(both):
 
 
 def test_tree_is_leftmost_lowest():
-    tree = bpe.PairTree([(3 << 32) | 0, (1 << 32) | 1, (1 << 32) | 2])
-    assert tree.root() & 0xFFFFFFFF == 1
-    tree.put(1, bpe._FAR)
-    assert tree.root() & 0xFFFFFFFF == 2
+    rng = random.Random(2)
+    keys = [rng.randrange(1000) for _ in range(9000)]
+    tree = bpe.PairTree(list(keys))
+    for _ in range(3000):
+        i = rng.randrange(len(keys))
+        keys[i] = rng.randrange(1000)
+        tree.put(i, keys[i])
+    assert tree.root() == min(keys)
+
+
+def test_leaves_and_tree_agree(both):
+    own, _ = both
+    rng = random.Random(3)
+    for _ in range(200):
+        ids = [own.inner[rng.choice(b"etaonishr")] for _ in range(rng.randrange(2, 60))]
+        assert own._merge_leaves(list(ids)) == own._merge_tree(list(ids))
 
 
 def test_documents(spark, both):
