@@ -80,9 +80,24 @@ def sampled(df: DataFrame, bound: int, key: Column, seed: int = 17) -> DataFrame
     return df.where(F.pmod(F.xxhash64(key, F.lit(seed)), F.lit(1 << 40)) < int((1 << 40) * bound / n))
 
 
+#: Rows and bytes of a batch between the JVM and Python: Arrow buffers of tens of MB fragment an executor's native memory.
+BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": 1000, "spark.sql.execution.arrow.maxBytesPerBatch": 8 << 20}
+
+
+def bounded_batches(df: DataFrame) -> DataFrame:
+    """Lower the session's batch limits to ``BATCH`` where they are higher, for the Python operators over texts."""
+    conf = df.sparkSession.conf
+    for key, most in BATCH.items():
+        now = conf.get(key, None)
+        if now is None or not now.lstrip("-").isdigit() or not 0 < int(now) <= most:
+            conf.set(key, most)
+    return df
+
+
 def text_columns(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """Only the id and the text, as ``doc_id`` and ``text``."""
-    return df.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    bounded_batches(df)
+    return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
 def concat_lengths(parts: Iterable[bytes]) -> tuple[bytes, np.ndarray]:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import held_out, materialize, pieces, read, sampled, segment_sums
+from .common import bounded_batches, held_out, materialize, pieces, read, sampled, segment_sums, text_columns
 
 TRAIN_DOCS = 20_000
 PER_LANGUAGE = 4_000
@@ -127,7 +127,7 @@ def build(top: list[tuple[str, int]], sizes: dict[str, int]) -> Filters:
 
 
 def fit(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", bound: int = TRAIN_DOCS) -> Filters:
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
+    rows = bounded_batches(docs).select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
     rows = rows.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     train = sampled(rows, bound, F.coalesce(F.col("doc_id").cast("string"), F.col("text"))).select("lang", "text")
 
@@ -170,7 +170,7 @@ def identify(docs: DataFrame, filters: Filters, *, id_col: str = "doc_id", text_
                     scores.append(score)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return text_columns(docs, id_col, text_col).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
 def op6_language_bitmask(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import held_out, materialize, read, sampled, text_columns
+from .common import bounded_batches, held_out, materialize, read, sampled, text_columns
 
 #: Labelled documents that the fit takes at most (expected number).
 TRAIN_DOCS = 50_000
@@ -227,7 +227,7 @@ def score_documents(docs: DataFrame, model: Model, *, id_col: str = "doc_id", te
                 spans.append([{"start": x.start, "end": x.end, "score": x.score, "p_value": p} for x, p in found])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64()), pa.array(spans, _SEGMENTS)], ["doc_id", "score", "segments"])
 
-    return text_columns(docs, id_col, text_col).select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
+    return text_columns(docs, id_col, text_col).mapInArrow(run, SCHEMA)
 
 
 def clean_rows(docs: DataFrame, model: Model, *, text_col: str = "text") -> DataFrame:
@@ -239,7 +239,7 @@ def clean_rows(docs: DataFrame, model: Model, *, text_col: str = "text") -> Data
         m = shared.value
         return texts.map(lambda x: m.probability(m.evidence(x)[0]) < 0.5)
 
-    return docs.where(clean(F.col(text_col).cast("string")))
+    return bounded_batches(docs).where(clean(F.col(text_col).cast("string")))
 
 
 def op8_toxicity_max_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
