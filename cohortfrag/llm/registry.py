@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .bpe import op4_bpe_segment_tree
 from .langid import op6_language_bitmask
+from .quality import op10_quality_weak_labels
 from .simhash import op5_simhash_positional_index
 from .toxicity import op8_toxicity_max_segments
 
@@ -12,6 +13,7 @@ QUERIES = {
     "op5_simhash_positional_index": op5_simhash_positional_index,
     "op6_language_bitmask": op6_language_bitmask,
     "op8_toxicity_max_segments": op8_toxicity_max_segments,
+    "op10_quality_weak_labels": op10_quality_weak_labels,
 }
 
 ORACLES: dict[str, str] = {}
