@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from .bpe import op4_bpe_segment_tree
+from .decontam import op1_decontamination_qgram
 from .langid import op6_language_bitmask
 from .quality import op10_quality_weak_labels
 from .simhash import op5_simhash_positional_index
 from .toxicity import op8_toxicity_max_segments
 
 QUERIES = {
+    "op1_decontamination_qgram": op1_decontamination_qgram,
     "op4_bpe_segment_tree": op4_bpe_segment_tree,
     "op5_simhash_positional_index": op5_simhash_positional_index,
     "op6_language_bitmask": op6_language_bitmask,
