@@ -5,6 +5,7 @@ from __future__ import annotations
 from .bpe import op4_bpe_segment_tree
 from .decontam import op1_decontamination_qgram
 from .langid import op6_language_bitmask
+from .pii import op7_pii_surrogates
 from .quality import op10_quality_weak_labels
 from .simhash import op5_simhash_positional_index
 from .toxicity import op8_toxicity_max_segments
@@ -14,6 +15,7 @@ QUERIES = {
     "op4_bpe_segment_tree": op4_bpe_segment_tree,
     "op5_simhash_positional_index": op5_simhash_positional_index,
     "op6_language_bitmask": op6_language_bitmask,
+    "op7_pii_surrogates": op7_pii_surrogates,
     "op8_toxicity_max_segments": op8_toxicity_max_segments,
     "op10_quality_weak_labels": op10_quality_weak_labels,
 }
