@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .bpe import op4_bpe_segment_tree
 from .decontam import op1_decontamination_qgram
+from .embeddings import op9_embedding_cap_filters
 from .langid import op6_language_bitmask
 from .pii import op7_pii_surrogates
 from .quality import op10_quality_weak_labels
@@ -17,6 +18,7 @@ QUERIES = {
     "op6_language_bitmask": op6_language_bitmask,
     "op7_pii_surrogates": op7_pii_surrogates,
     "op8_toxicity_max_segments": op8_toxicity_max_segments,
+    "op9_embedding_cap_filters": op9_embedding_cap_filters,
     "op10_quality_weak_labels": op10_quality_weak_labels,
 }
 
