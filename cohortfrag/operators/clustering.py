@@ -226,7 +226,8 @@ def delete_terms(assignment: DataFrame, positions: DataFrame, gone: DataFrame, a
             held.setdefault(t, []).append(n)
         terms = sorted(held, key=lambda t: t.encode())
         cluster, length, hs = split(TreeDistance([held[t] for t in terms], height), terms, limit)
-        return pa.table({"term": terms, "head": [terms[hs[c]] for c in cluster], "old": [key[0].as_py()] * len(terms), "part": cluster.astype(np.int32), "path_len": length.astype(np.int32)})
+        old = pa.array([key[0].as_py()] * len(terms), pa.int32())
+        return pa.table({"term": terms, "head": [terms[hs[c]] for c in cluster], "old": old, "part": cluster.astype(np.int32), "path_len": length.astype(np.int32)})
 
     again = loose.groupBy("cluster_id").applyInArrow(run, "term string, head string, old int, part int, path_len int")
     top = int(assignment.agg(F.coalesce(F.max("cluster_id"), F.lit(-1))).first()[0])

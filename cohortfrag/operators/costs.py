@@ -131,18 +131,25 @@ def run_with_cap(spark: SparkSession, make: Callable[[], DataFrame], cap_ms: flo
     """Run a query and cancel its jobs at the cap: (milliseconds, censored)."""
     import threading
 
+    sc = spark.sparkContext
     group = f"capped-{time.time_ns()}"
-    spark.addTag(group)
-    timer = threading.Timer(cap_ms / 1000, lambda: spark.interruptTag(group))
+    sc.setJobGroup(group, "capped run", interruptOnCancel=True)
+    cut = threading.Event()
+
+    def stop() -> None:
+        cut.set()
+        sc.cancelJobGroup(group)
+
+    timer = threading.Timer(cap_ms / 1000, stop)
     begin = time.perf_counter()
     timer.start()
     try:
         make().write.format("noop").mode("overwrite").save()
         return (time.perf_counter() - begin) * 1000, False
     except Exception:
-        if (time.perf_counter() - begin) * 1000 < cap_ms:
+        if not cut.is_set():
             raise
         return cap_ms, True
     finally:
         timer.cancel()
-        spark.removeTag(group)
+        sc._jsc.clearJobGroup()

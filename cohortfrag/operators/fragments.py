@@ -73,8 +73,11 @@ def audit(relation: DataFrame, fragmented: DataFrame, attribute: str) -> DataFra
 
 
 def audit_derived(secondary: DataFrame, fragmented: DataFrame, derived_rows: DataFrame, key: str) -> DataFrame:
-    """(check, violations): each fragment's keys find their secondary rows there, and nothing else is there."""
-    member = membership(fragmented, key)
+    """(check, violations): each fragment's keys find their secondary rows there, and nothing else is there.
+
+    Fragment -1 is left out: it may hold orphans besides.
+    """
+    member = membership(fragmented, key).where(F.col("fragment_id") != CATCH_ALL)
     should = secondary.join(member, key).select(*secondary.columns, "fragment_id")
     have = derived_rows.where(F.col("fragment_id") != CATCH_ALL).select(*secondary.columns, "fragment_id")
     count = lambda df, name: df.agg(F.count("*").alias("violations")).select(F.lit(name).alias("check"), "violations")
