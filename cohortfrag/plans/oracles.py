@@ -6,6 +6,7 @@ The clustering is one recursive statement: its state is every term with head, cl
 from __future__ import annotations
 
 from ..functions import radius
+from . import published
 from .workloads import ALPHA, GEO_ALPHA, SITES, TIES_ALPHA
 
 
@@ -195,4 +196,9 @@ for _name in ("clusters_geo", "clusters_geo_loop"):
     ORACLES[_name] = _with(_GEO, _NATIONS, _clusters("terms", GEO_ALPHA)) + "SELECT term, head, cluster_id::INTEGER AS cluster_id, path_len::INTEGER AS path_len, sim FROM assignment"
 ORACLES["clusters_geo_table"] = _with(_GEO, _NATIONS, _clusters("terms", GEO_ALPHA)) + "SELECT term, head, cluster_id::INTEGER AS cluster_id, sim FROM assignment"
 ORACLES |= {f"{q}_{way}": _cohort(q, {"exact": "exact", "ball": "ball"}.get(way, "cluster")) for q in _SELECT for way in ("clustered", "hash_in", "round_robin_in", "exact", "ball")}
+ORACLES["term_sweep"] = _with(_CATALOG, _TABLES, "ranks AS (SELECT term, row_number() OVER (ORDER BY md5(term)) - 1 AS r FROM active)", *(
+    f"""c{n} AS (SELECT person_id, b.term FROM condition c JOIN ranks a ON a.term = c.term JOIN ranks b ON b.r = a.r % {n}), t{n} AS (SELECT DISTINCT term, term AS number FROM c{n}), """ + _clusters(f"t{n}", ALPHA, name=f"a{n}", loop=f"k{n}")
+    for n in (50, 100, 500))) + " UNION ALL ".join(
+    f"""SELECT {n} AS asked, count(*) AS n_rows, count(DISTINCT c.term) AS terms, count(DISTINCT cluster_id) AS clusters, round(count(DISTINCT (person_id, cluster_id)) / count(DISTINCT person_id), 6) AS copies FROM c{n} c JOIN a{n} a ON a.term = c.term""" for n in (50, 100, 500))
+ORACLES |= published.ORACLES
 ORACLES = {k: v for k, v in ORACLES.items() if v}

@@ -12,7 +12,7 @@ from ..operators.layout import Dataset
 from ..sources import materialize, read_table
 from ..sources.scratch import new_path
 from ..streaming import fragment_stream
-from . import sqlfront
+from . import published, sqlfront
 
 ALPHA = 0.15
 TIES_ALPHA = 0.22
@@ -107,6 +107,35 @@ def cohort_queries(ds: Dataset) -> dict[str, CohortQuery]:
     }
 
 
+def remap_terms(condition: DataFrame, n: int) -> DataFrame:
+    """``condition`` with only the first n terms in md5 order: the term of rank k becomes the one of rank k mod n.
+
+    Ranks are taken over the distinct terms, which are few; the rows get theirs by a broadcast join.
+    """
+    from pyspark.sql import Window
+
+    rank = materialize(condition.select("term").distinct().withColumn("k", F.row_number().over(Window.orderBy(F.md5("term"))) - 1), "ranks")
+    to = rank.select(F.col("k").alias("_k"), F.col("term").alias("_to")).where(F.col("_k") < n)
+    pairs = rank.join(to, F.col("k") % n == F.col("_k")).select("term", "_to")
+    return condition.join(F.broadcast(pairs), "term").select("person_id", F.col("_to").alias("term"))
+
+
+def term_sweep(spark: SparkSession, folder: str) -> DataFrame:
+    """Clusters, copies of secondary rows and the share of rows that a mean fragment holds, for growing term sets."""
+    base, positions = order_tables(spark, folder), materialize(taxonomy.catalog_tree(spark, folder), "positions")
+    out = None
+    for n in (50, 100, 500):
+        condition = remap_terms(base["condition"], n)
+        active = materialize(condition.select("term").distinct(), "terms")
+        assignment = materialize(clustering.farthest_first(positions.join(active, "term", "left_semi"), ALPHA), "assignment")
+        f = fragments.primary(condition, "term", assignment)
+        member = fragments.membership(f, "person_id")
+        one = f.agg(F.count("*").alias("n_rows"), F.count_distinct("term").alias("terms"), F.count_distinct("fragment_id").alias("clusters"), F.count_distinct("person_id").alias("persons"))
+        one = one.crossJoin(member.agg(F.count("*").alias("memberships"))).select(F.lit(n).alias("asked"), "n_rows", "terms", "clusters", F.round(F.col("memberships") / F.col("persons"), 6).alias("copies"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def _cohort(name: str, way: str):
     def run(spark: SparkSession, folder: str) -> DataFrame:
         ds = dataset(spark, folder)
@@ -617,6 +646,6 @@ QUERIES = {
     "shipped_rows": shipped_rows, "median_tree": median_tree, "median_tree_skipping": median_tree_skipping, "reference_layout": reference_layout, "geo_documents": geo_documents,
     "stream_replay": stream_replay, "cosine_clusters": cosine_clusters, "profile_similarity": profile_similarity, "as_of_join": as_of_join, "interval_join": interval_join,
     "range_join": range_join, "top_orders": top_orders, "price_histogram": price_histogram, "event_sessions": event_sessions, "hash_sample": hash_sample, "node_ancestors": node_ancestors,
-    "salted_totals": salted_totals, "rollup_cube": rollup_cube,
-} | {f"{q}_{way}": _cohort(q, way) for q in ("q1", "q2", "q3", "q4", "q5") for way in ("clustered", "hash_in", "round_robin_in", "exact", "ball")}
+    "salted_totals": salted_totals, "rollup_cube": rollup_cube, "term_sweep": term_sweep,
+} | published.QUERIES | {f"{q}_{way}": _cohort(q, way) for q in ("q1", "q2", "q3", "q4", "q5") for way in ("clustered", "hash_in", "round_robin_in", "exact", "ball")}
 

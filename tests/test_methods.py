@@ -283,3 +283,12 @@ def test_similarity_properties(spark, medical):
     names = sorted({a for a, _ in got})
     for a, b, c in itertools.product(names, repeat=3):
         assert got[a, b] == got[b, a] and (got[a, b] == 0) == (a == b) and got[a, c] <= got[a, b] + got[b, c]
+
+
+def test_published_means(spark):
+    from cohortfrag.plans import published
+
+    rows = {(r["query"], r.tuples, r.terms): r for r in published.speedup_cube(spark, "").collect()}
+    assert round(rows[None, None, None].mean_speedup, 2) == 4.79 and rows[None, None, None].n_lower_bounds == 35
+    assert [round(rows[None, n, None].mean_speedup, 2) for n in (20_000, 200_000, 2_000_000)] == [2.24, 9.66, 2.46]
+    assert sum(d / o < 1 for _, _, _, o, d, _ in published.cells()) == 3
