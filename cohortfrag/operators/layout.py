@@ -37,8 +37,18 @@ def place(sizes: DataFrame, n_sites: int, *, policy: str = "modulo", replicas: i
     return copies.select("fragment_id", F.pmod(F.col("site") + F.col("replica"), F.lit(n_sites)).cast("int").alias("site"), "replica")
 
 
-def write(df: DataFrame, path: str, *, key: str, files_per_fragment: int = 1) -> DataFrame:
-    """Store by fragment_id as a directory, spread by key inside large fragments; returns the stored table."""
+#: Fragments up to which each is a directory; more are kept in files sorted by fragment, pruned by their statistics.
+MAX_DIRECTORIES = 200
+
+
+def write(df: DataFrame, path: str, *, key: str, files_per_fragment: int = 1, n_fragments: int | None = None) -> DataFrame:
+    """Store by fragment_id as a directory, spread by key inside large fragments; returns the stored table.
+
+    With more than ``MAX_DIRECTORIES`` fragments, range partitions sorted by fragment: a few large files, not many small ones.
+    """
+    if n_fragments is not None and n_fragments > MAX_DIRECTORIES:
+        df.repartitionByRange("fragment_id", key).sortWithinPartitions("fragment_id", key).write.parquet(path)
+        return df.sparkSession.read.schema(df.schema).parquet(path)
     spread = F.pmod(F.xxhash64(key), F.lit(files_per_fragment))
     df.repartition("fragment_id", spread).sortWithinPartitions("fragment_id", key).write.partitionBy("fragment_id").parquet(path)
     schema = df.select(*[c for c in df.columns if c != "fragment_id"], "fragment_id").schema
@@ -96,7 +106,8 @@ def load(spark: SparkSession, base: dict[str, DataFrame], positions: DataFrame,
     for name in ("profile", "therapy"):
         out[name] = fragments.derived(base[name], member, key)
     if store:
-        out = {name: write(df, new_path(spark, f"layout-{name}"), key=key) for name, df in out.items()}
+        n = assignment.agg(F.count_distinct("cluster_id")).first()[0]
+        out = {name: write(df, new_path(spark, f"layout-{name}"), key=key, n_fragments=n) for name, df in out.items()}
     report["load_s"] = time.perf_counter() - begin
     return Dataset(out["condition"], out["profile"], out["therapy"], assignment, positions, alpha, base, report)
 

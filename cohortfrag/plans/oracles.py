@@ -160,7 +160,7 @@ ORACLES: dict[str, str] = {
     + " UNION ALL ".join(
         f"SELECT '{q}' AS query, " + " + ".join([f"(SELECT c FROM n WHERE fragment_id = (SELECT cluster_id FROM {s}))" for s in terms] + [f"(SELECT c FROM {x} WHERE fragment_id = (SELECT cluster_id FROM s1))" for x in sec])
         + f" AS ours, {len(terms)} * (SELECT count(*) FROM condition)" + "".join(f" + (SELECT count(*) FROM {t})" for t in (["profile"] if "np" in sec else []) + (["therapy"] if "nt" in sec else []))
-        + f" AS default_rows, {2 if q == 'q2' else 1}::BIGINT AS fragments"
+        + f" AS default_rows, {2 if q == 'q2' else 1} AS fragments"
         for q, terms, sec in (("q1", ("s1",), ("np",)), ("q2", ("s1", "s3"), ("np",)), ("q3", ("s1",), ("nt",)), ("q4", ("s1",), ("np", "nt")), ("q5", ("s1", "s2"), ("nt",)))
     ),
     "precision_recall": _with(_PART_CODES, _ACTIVE, _clusters("terms", ALPHA)) + f"SELECT a.term, count(*) FILTER (WHERE a.cluster_id = b.cluster_id AND {_len('a.term', 'b.term')} <= {radius(ALPHA)})::BIGINT AS hit, count(*) FILTER (WHERE a.cluster_id = b.cluster_id) AS in_cluster, count(*) FILTER (WHERE {_len('a.term', 'b.term')} <= {radius(ALPHA)}) AS in_ball FROM assignment a, assignment b GROUP BY a.term",
@@ -200,5 +200,33 @@ ORACLES["term_sweep"] = _with(_CATALOG, _TABLES, "ranks AS (SELECT term, row_num
     f"""c{n} AS (SELECT person_id, b.term FROM condition c JOIN ranks a ON a.term = c.term JOIN ranks b ON b.r = a.r % {n}), t{n} AS (SELECT DISTINCT term, term AS number FROM c{n}), """ + _clusters(f"t{n}", ALPHA, name=f"a{n}", loop=f"k{n}")
     for n in (50, 100, 500))) + " UNION ALL ".join(
     f"""SELECT {n} AS asked, count(*) AS n_rows, count(DISTINCT c.term) AS terms, count(DISTINCT cluster_id) AS clusters, round(count(DISTINCT (person_id, cluster_id)) / count(DISTINCT person_id), 6) AS copies FROM c{n} c JOIN a{n} a ON a.term = c.term""" for n in (50, 100, 500))
+ORACLES["scan_cube"] = f"SELECT query, fragments::VARCHAR AS fragments, round(avg(default_rows / ours), 6) AS mean_speedup, 0::BIGINT AS n_lower_bounds, count(*) AS n_cells FROM ({ORACLES['scanned_rows']}) z GROUP BY CUBE (query, fragments)"
+ORACLES["median_tree_skipping"] = f"SELECT leaf, n_rows FROM ({ORACLES['median_tree']}) z WHERE hi >= 10 AND lo <= 40"
+_DOCS = ", ".join([_rank("d1", "lang", "documents"), _rank("d2", "source", "documents")]) + f""",
+doc AS (SELECT doc_id, 'D00' || {_code('d1.c')} || {_code('d2.c')} AS number FROM documents JOIN d1 ON lang = d1.v JOIN d2 ON source = d2.v)"""
+ORACLES["geo_documents"] = _with(_DOCS, "terms AS (SELECT DISTINCT number AS term, number FROM doc)", _clusters("terms", 0.3)) + """SELECT d.number AS c_term, d.doc_id AS person_id, quality || '/' || toxic AS prescription
+FROM doc d JOIN assignment a ON d.number = a.term JOIN labels l ON l.doc_id = d.doc_id WHERE a.cluster_id = (SELECT cluster_id FROM assignment WHERE term = 'D00.002.001')"""
+_EVENTS = _rank("e1", "event_type", "events") + f""",
+event AS (SELECT event_id, 'E00' || {_code('e1.c')} || {_code('(k // 10 + 1)')} || {_code('(k % 10 + 1)')} AS number FROM (SELECT event_id, event_type, regexp_extract(props, '"k": *([0-9]+)', 1)::INTEGER AS k FROM events) x JOIN e1 ON event_type = e1.v)"""
+_HOST = "regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1)"
+_URLS = f"""host AS (SELECT page_id, {_HOST} AS host, regexp_extract(url, '^[a-z]+://[^/]+/([a-z][a-z])/', 1) AS lang, string_split({_HOST}, '.') AS parts FROM pages),
+level AS (SELECT page_id, parts[-1] AS tld, parts[-2] || '.' || parts[-1] AS domain, host, nullif(lang, '') AS lang FROM host),
+""" + ", ".join(_rank(f"u{i}", c, "level") for i, c in enumerate(("tld", "domain", "host", "lang"))) + f""",
+url AS (SELECT page_id, 'U00' || {_code('u0.c')} || {_code('u1.c')} || {_code('u2.c')} || CASE WHEN l.lang IS NULL THEN '' ELSE {_code('u3.c')} END AS number
+  FROM level l JOIN u0 ON tld = u0.v JOIN u1 ON domain = u1.v JOIN u2 ON l.host = u2.v LEFT JOIN u3 ON l.lang = u3.v)"""
+ORACLES["taxonomy_counts"] = _with(_CATALOG, _GEO, _DOCS, _EVENTS, _URLS) + " UNION ALL ".join(
+    f"SELECT '{name}' AS taxonomy, count(DISTINCT substr(number, 1, 3 + 4 * k)) AS nodes, count(DISTINCT substr(number, 1, 3 + 4 * k)) - 1 AS edges FROM {source}, (SELECT unnest(range(0, 5)) AS k) z WHERE length(number) >= 3 + 4 * k"
+    for name, source in (("catalog", "tree"), ("geo", "geo"), ("event", "event"), ("doc", "doc"), ("url", "url")))
+ORACLES["stream_replay"] = _with(_EVENTS, "terms AS (SELECT DISTINCT number AS term, number FROM event WHERE number IS NOT NULL)", _clusters("terms", ALPHA)) + """SELECT strftime(ts, '%Y-%m-%d %H') AS hour, cluster_id::INTEGER AS fragment_id, count(*) AS n
+FROM event JOIN events USING (event_id) JOIN assignment ON number = term GROUP BY 1, 2"""
+ORACLES["tie_policies"] = _with(*_ds(TIES_ALPHA), f"""near AS (SELECT t.term, h.cluster_id, {_len('t.term', 'h.head')} AS len FROM terms t, (SELECT DISTINCT cluster_id, head FROM assignment) h),
+best AS (SELECT term, cluster_id FROM (SELECT *, min(len) OVER (PARTITION BY term) AS least FROM near) x WHERE len = least),
+tied AS (SELECT term FROM best GROUP BY term HAVING count(*) > 1 ORDER BY md5(term) LIMIT 1),
+allowed AS (SELECT 'own' AS policy, cluster_id FROM assignment JOIN tied USING (term) UNION ALL SELECT 'first', min(cluster_id) FROM best JOIN tied USING (term) UNION ALL SELECT 'union', cluster_id FROM best JOIN tied USING (term))""") + """
+SELECT policy, (SELECT term FROM tied) AS term, count(*) AS returned, round(count(*) FILTER (WHERE term = (SELECT term FROM tied)) / (SELECT count(*) FROM f WHERE term = (SELECT term FROM tied)), 6) AS exact_recall
+FROM f JOIN allowed ON fragment_id = cluster_id GROUP BY policy"""
+ORACLES["profile_similarity"] = f"""WITH s AS (SELECT s_suppkey, s_acctbal, string_split(s_name, '') AS c, 'G00' || {_code('(n_regionkey + 1)')} || {_code('(n_nationkey + 1)')} AS number FROM supplier JOIN nation ON s_nationkey = n_nationkey)
+SELECT a.s_suppkey, round((2.0 / ({_len('a.number', 'b.number')} + 1) + greatest(0.0, 1 - abs(a.s_acctbal - b.s_acctbal) / 10000.0)
+  + (len(list_distinct(list_intersect(a.c, b.c))) / len(a.c) + len(list_distinct(list_intersect(a.c, b.c))) / len(b.c)) / 2) / 4.0, 6) AS sim FROM s a, s b WHERE b.s_suppkey = 0"""
 ORACLES |= published.ORACLES
 ORACLES = {k: v for k, v in ORACLES.items() if v}
