@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from .common import bounded_batches, read, text_columns
 
 Q = 8
-SEGMENT = 120
+SEGMENT = 80
 #: edits allowed: one in so many bytes
 EDIT_SHARE = 12
 LEAST = 40
