@@ -1,8 +1,10 @@
 """Toxic passages by maximum-scoring segment search over token log-odds.
 
-Fit: for each token, the log-odds of the documents that hold it in the toxic against the clean class, with a Dirichlet
-prior proportional to the token's overall share; a token counts with the part of its log-odds that exceeds ``Z`` of its
-standard errors, less a small drift, so that ordinary text has a negative mean score. Scan: one linear pass finds all
+Fit: tokens are words and the first ``PREFIX`` letters of longer words. For each token, the log-odds of the documents that
+hold it in the toxic against the clean class, with a Dirichlet prior proportional to the token's overall share; a token
+counts with the part of its log-odds that exceeds ``Z`` of its standard errors, less a small drift, so that ordinary text
+has a negative mean score. A word scores the better of its own and its beginning's weight where it first stands in
+a text; as weights are learnt from presence, a repeat only drifts. Scan: one linear pass finds all
 maximal scoring segments of a text. Calibration: for a text of n tokens the chance that clean text holds a segment of
 score S is 1 - exp(-K n exp(-lambda S)); lambda is the positive root of E[exp(lambda s)] = 1 over clean tokens, and K is its
 maximum-likelihood value over clean documents. The sum of -ln p over a text's significant segments (its best one
@@ -22,7 +24,7 @@ import math
 import re
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +40,11 @@ VOCABULARY = 100_000
 #: Weight of the Dirichlet prior, as a multiple of the counted tokens.
 PRIOR = 1.0
 #: Standard errors that a token's log-odds must exceed.
-Z = 1.75
+Z = 2.0
+#: Letters of a word's beginning that are a token of their own, marked by ``^``.
+PREFIX = 5
+#: Word weights that a worker remembers at most.
+MEMO = 200_000
 #: Taken from every token's weight; tokens without one have minus this.
 DRIFT = 0.1
 SIGNIFICANT = 0.05
@@ -84,10 +90,28 @@ class Model:
     slope: float
     offset: float
     base: float  # the answer where nothing could be learnt
+    memo: dict[str, float] = field(default_factory=dict, repr=False)
+
+    def weight(self, word: str) -> float:
+        """The better of the word's and its beginning's weight; minus the drift if neither has one."""
+        w = self.memo.get(word)
+        if w is None:
+            if len(self.memo) >= MEMO:
+                self.memo.clear()
+            w = self.weights.get(word, -DRIFT)
+            if len(word) > PREFIX:
+                w = max(w, self.weights.get("^" + word[:PREFIX], -DRIFT))
+            self.memo[word] = w
+        return w
 
     def scores(self, words: list[str]) -> np.ndarray:
-        get = self.weights.get
-        return np.fromiter((get(w, -DRIFT) for w in words), dtype=np.float64, count=len(words))
+        s = np.fromiter(map(self.weight, words), dtype=np.float64, count=len(words))
+        seen = set()
+        for i in np.flatnonzero(s > 0).tolist():
+            if words[i] in seen:
+                s[i] = -DRIFT
+            seen.add(words[i])
+        return s
 
     def p_value(self, score: float, n: int) -> float:
         return -math.expm1(-self.k * n * math.exp(-self.rate * score))
@@ -115,7 +139,8 @@ def _token_counts(train: DataFrame) -> DataFrame:
         for batch in batches:
             counts = (Counter(), Counter())
             for text, label in zip(batch.column(0), batch.column(1), strict=True):
-                counts[label.as_py()].update(set(WORD.findall((text.as_py() or "").lower())))
+                words = set(WORD.findall((text.as_py() or "").lower()))
+                counts[label.as_py()].update(words | {"^" + w[:PREFIX] for w in words if len(w) > PREFIX})
             tokens = list(counts[0] | counts[1])
             yield pa.RecordBatch.from_arrays([pa.array(tokens, pa.string()), pa.array([counts[1][t] for t in tokens], pa.int64()), pa.array([counts[0][t] for t in tokens], pa.int64())], ["token", "toxic", "clean"])
 
@@ -171,12 +196,14 @@ def fit(docs: DataFrame, labels: DataFrame, **names) -> Model:
     odds = F.log((F.col("toxic") + prior) / (nt + strength - F.col("toxic") - prior)) - F.log((F.col("clean") + prior) / (nc + strength - F.col("clean") - prior))
     error = F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior))
     sure = F.signum(odds) * F.greatest(F.lit(0.0), F.abs(odds) - Z * error)
-    top = counts.select("token", "clean", sure.alias("weight")).where("weight <> 0").orderBy(F.abs("weight").desc(), "token").limit(VOCABULARY).collect()
+    top = counts.select("token", sure.alias("weight")).where("weight <> 0").orderBy(F.abs("weight").desc(), "token").limit(VOCABULARY).collect()
     if not any(r.weight > DRIFT for r in top):
         return Model({}, 1.0, 1.0, 0.0, 0.0, base)
-    weights = {r.token: r.weight - DRIFT for r in top}
-    share = np.array([r.clean for r in top]) / nc
-    model = Model(weights, _rate(np.array([*weights.values()]), share, max(0.0, 1 - share.sum())), 1.0, 0.0, 0.0, base)
+    model = Model({r.token: r.weight - DRIFT for r in top}, 1.0, 1.0, 0.0, 0.0, base)
+    scored = _clean_scores(train, model).collect()  # one row for each weight that occurs
+    total = sum(r.n for r in scored)
+    known = [r for r in scored if r.score != -DRIFT]
+    model.rate = _rate(np.array([r.score for r in known]), np.array([r.n for r in known]) / max(1, total), 1 - sum(r.n for r in known) / max(1, total))
     best = _best_segments(train, model).collect()  # three numbers for each of the bounded training rows
     clean = [(r.n, r.score) for r in best if not r.label and r.n]
     model.k = max(1e-12, len(clean) / sum(n * math.exp(-model.rate * s) for n, s in clean)) if clean else 1.0
@@ -185,6 +212,19 @@ def fit(docs: DataFrame, labels: DataFrame, **names) -> Model:
     return model
 
 
+def _clean_scores(train: DataFrame, model: Model) -> DataFrame:
+    """(score, n): how often each word score occurs in clean texts."""
+    shared = train.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            s = [shared.value.scores(WORD.findall((x.as_py() or "").lower())) for x in batch.column(0)]
+            values, n = np.unique(np.concatenate([np.zeros(0), *s]), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(n.astype(np.int64))], ["score", "n"])
+
+    return train.where("label = 0").mapInArrow(run, "score double, n long").groupBy("score").agg(F.sum("n").alias("n"))
+
+
 def _best_segments(train: DataFrame, model: Model) -> DataFrame:
     shared = train.sparkSession.sparkContext.broadcast(model)
 

@@ -62,3 +62,8 @@ def test_corner_cases(spark):
     none = t.fit(df, labels.limit(0))
     assert {r.score for r in t.score_documents(df, none).collect()} == {0.0}
     assert t.score_documents(df.limit(0), model).count() == 0
+
+
+def test_repeats_and_beginnings():
+    m = t.Model({"bad": 2.0, "^awful": 1.0}, 1.0, 0.01, 1.0, -1.0, 0.1)
+    assert m.scores(["bad", "awfully", "bad", "awful", "awfulest", "awfully"]).tolist() == [2.0, 1.0, -t.DRIFT, -t.DRIFT, 1.0, -t.DRIFT]
