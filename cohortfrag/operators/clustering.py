@@ -124,15 +124,18 @@ def _loop(positions: DataFrame, limit: int, height: int, first_head: str | None,
     return state.select("term", "head", "cluster_id", "path_len", from_path_len("path_len").alias("sim"))
 
 
-def farthest_first(positions: DataFrame, alpha: float, *, first_head: str | None = None, tie_rule: str = "newest", rng_seed: int | None = None, max_clusters: int | None = None, engine: str = "kernel", height: int = HEIGHT) -> DataFrame:
+def farthest_first(positions: DataFrame, alpha: float, *, first_head: str | None = None, tie_rule: str = "newest", rng_seed: int | None = None, max_clusters: int | None = None, engine: str = "auto", height: int = HEIGHT) -> DataFrame:
     """(term, head, cluster_id, path_len, sim) for the terms of (term, tree_number); a term may have several numbers.
 
     ``tie_rule``: ``newest`` also pulls terms that are equally near to the new head, ``oldest`` only nearer ones. The first head is
-    the smallest term, ``first_head``, or with ``rng_seed`` random, as are then the choices among equally far terms.
+    the smallest term, ``first_head``, or with ``rng_seed`` random (kernel only), as are then the choices among equally far terms.
+    ``auto`` takes the kernel up to ``KERNEL_TERMS`` positions, which bounds what its one task holds, else the distributed loop.
     """
     if tie_rule not in ("newest", "oldest"):
         raise ValueError("tie_rule is newest or oldest")
     p = positions.where("term is not null and tree_number is not null").select("term", "tree_number").distinct()
+    if engine == "auto":
+        engine = "kernel" if rng_seed is not None or p.limit(KERNEL_TERMS + 1).count() <= KERNEL_TERMS else "dataframe"
     if engine == "dataframe":
         return _loop(p, radius(alpha), height, first_head, tie_rule == "newest", max_clusters)
     return _kernel(p, radius(alpha), height, first_head, tie_rule == "newest", rng_seed, max_clusters)

@@ -292,3 +292,10 @@ def test_published_means(spark):
     assert round(rows[None, None, None].mean_speedup, 2) == 4.79 and rows[None, None, None].n_lower_bounds == 35
     assert [round(rows[None, n, None].mean_speedup, 2) for n in (20_000, 200_000, 2_000_000)] == [2.24, 9.66, 2.46]
     assert sum(d / o < 1 for _, _, _, o, d, _ in published.cells()) == 3
+
+
+def test_large_term_sets_take_the_distributed_engine(spark, medical, monkeypatch):
+    kernel = clustering.farthest_first(medical, 0.2)
+    monkeypatch.setattr(clustering, "KERNEL_TERMS", 2)
+    loop = clustering.farthest_first(medical, 0.2)
+    assert "MapInArrow" not in loop._jdf.queryExecution().toString() and kernel.exceptAll(loop).count() == 0
