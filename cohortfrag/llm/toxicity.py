@@ -24,7 +24,7 @@ import math
 import re
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -82,6 +82,21 @@ def maximal_segments(s: np.ndarray) -> list[Segment]:
     return [Segment(a, b, high - low) for a, b, low, high, _ in held]
 
 
+class _Known(dict):
+    """Weights of the words met so far: the better of the word's and its beginning's weight, minus the drift if neither has one."""
+
+    def __init__(self, weights: dict[str, float]):
+        super().__init__()
+        self.weights = weights
+
+    def __missing__(self, word: str) -> float:
+        w = self.weights.get(word, -DRIFT)
+        if len(word) > PREFIX:
+            w = max(w, self.weights.get("^" + word[:PREFIX], -DRIFT))
+        self[word] = w
+        return w
+
+
 @dataclass
 class Model:
     weights: dict[str, float]
@@ -90,22 +105,15 @@ class Model:
     slope: float
     offset: float
     base: float  # the answer where nothing could be learnt
-    memo: dict[str, float] = field(default_factory=dict, repr=False)
-
-    def weight(self, word: str) -> float:
-        """The better of the word's and its beginning's weight; minus the drift if neither has one."""
-        w = self.memo.get(word)
-        if w is None:
-            if len(self.memo) >= MEMO:
-                self.memo.clear()
-            w = self.weights.get(word, -DRIFT)
-            if len(word) > PREFIX:
-                w = max(w, self.weights.get("^" + word[:PREFIX], -DRIFT))
-            self.memo[word] = w
-        return w
+    known: _Known | None = None
+
+    def __getstate__(self):
+        return self.__dict__ | {"known": None}
 
     def scores(self, words: list[str]) -> np.ndarray:
-        s = np.fromiter(map(self.weight, words), dtype=np.float64, count=len(words))
+        if self.known is None or len(self.known) > MEMO:
+            self.known = _Known(self.weights)
+        s = np.fromiter(map(self.known.__getitem__, words), dtype=np.float64, count=len(words))
         seen = set()
         for i in np.flatnonzero(s > 0).tolist():
             if words[i] in seen:
