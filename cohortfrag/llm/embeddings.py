@@ -4,8 +4,12 @@ A filter is a direction; a vector belongs to each filter that it exceeds a heigh
 codeword for each of two halves of the vector, so B codewords a half make B^2 directions, and list decoding finds all
 that a vector exceeds from its 2 B inner products, sorted, without trying B^2. Vectors meet in the filters that they share;
 each meeting pair is verified by its cosine in double precision. Height and number of filters follow from the number of
-distinct vectors: a cap holds about ``CAP`` of them if they are spread evenly, and a pair at the least cosine is
-expected to share ``SHARED`` filters. Recall was measured against all pairs (see README and the tests).
+distinct vectors: a cap holds about ``CAP`` of them if they are spread evenly. Several codes are used, each after a random
+rotation of its own, so whether a pair meets in one depends on its cosine only, not on where the pair lies or which half
+holds its energy, and codes miss independently. The chance that one code misses a pair at the least cosine is sampled;
+there are as many codes as bring the chance that all miss under ``MISS``, and at least so many that ``SHARED`` filters are
+shared on average. Vectors in no filter are compared with all others, block by block, and so are all vectors of a
+dimension that has at most ``CHUNK`` of them. Recall was measured at the least cosine and against all pairs (see README and the tests).
 
 Copies of a vector are one entry with a weight. A filter with more than ``CHUNK`` entries is split into chunks, and each
 pair of its chunks is a group of its own, so no group has more than 2 ``CHUNK`` rows however dense a region is. A pair that shares
@@ -35,31 +39,66 @@ from .components import connected_components
 LEAST = 0.9
 CAP = 48
 SHARED = 20
+#: Chance that a pair at the least cosine shares no filter, at most.
+MISS = 1e-4
+#: Pairs, each with a code of its own, that the chance of one code is sampled from.
+TRIALS = 8_000
 CHUNK = 512
 SEED = 20_240_229
+#: In place of filters: in none, and the groups of such vectors with the others.
+NONE, REST = -1, -2
 
 
 @dataclass(frozen=True)
 class Plan:
     height: float  # in standard deviations of a random direction's inner product
-    codewords: int  # in each half
+    codewords: int  # in each half of a code
+    codes: int = 1
 
 
-def plan(n: int, least: float = LEAST, cap: int = CAP, shared: int = SHARED) -> Plan:
-    """Height and code size for n distinct vectors."""
+@lru_cache(maxsize=64)
+def plan(n: int, least: float = LEAST, cap: int = CAP, shared: int = SHARED, dim: int = 64) -> Plan:
+    """Height and codes for n distinct vectors."""
     normal = NormalDist()
     height = normal.inv_cdf(1 - min(0.25, cap / max(n, 1)))
     step = 1e-3
     x = np.arange(height, height + 8, step)
     rest = np.array([1 - normal.cdf((height - least * v) / math.sqrt(1 - least * least)) for v in x])
     both = float((np.exp(-x * x / 2) / math.sqrt(2 * math.pi) * rest).sum() * step)
-    return Plan(height, max(4, math.ceil(math.sqrt(shared / both))))
+    # small codes depend less on one lucky codeword; the cube root keeps the inner products few
+    codewords = max(4, math.ceil((shared / both) ** (1 / 3)))
+    missed = miss(dim, height, codewords, least)
+    return Plan(height, codewords, max(math.ceil(shared / both / codewords**2), math.ceil(math.log(MISS) / math.log(missed))))
 
 
-@lru_cache(maxsize=8)
-def codes(dim: int, codewords: int) -> tuple[np.ndarray, np.ndarray]:
-    """Unit codewords of the two halves; the same for everyone who asks."""
+def miss(dim: int, height: float, codewords: int, least: float = LEAST, trials: int = TRIALS) -> float:
+    """Chance that a pair at cosine ``least`` shares no filter of one rotated code: sampled, plus three standard errors."""
     rng = np.random.default_rng([SEED, dim, codewords])
+    half, need, missed = dim // 2, _need(height, dim), 0
+    for _ in range(trials // 50):
+        # a random pair with a fixed code is as good as a fixed pair with a random rotation
+        halves = []
+        for d in (half, dim - half):
+            c = rng.normal(size=(codewords, d))
+            halves.append(c / np.maximum(np.linalg.norm(c, axis=1, keepdims=True), 1e-300))
+        u, w = unit(rng.normal(size=(50, dim))), rng.normal(size=(50, dim))
+        w = unit(w - (w * u).sum(axis=1, keepdims=True) * u)
+        v = least * u + math.sqrt(1 - least * least) * w
+        su, sv = ((z[:, :half] @ halves[0].T, z[:, half:] @ halves[1].T) for z in (u, v))
+        for a, b, c, d in zip(*su, *sv, strict=True):
+            missed += not ((a[:, None] + b >= need) & (c[:, None] + d >= need)).any()
+    share = missed / (trials // 50 * 50)
+    return min(0.999, max(1e-3, share + 3 * math.sqrt(max(share * (1 - share), 1 / trials) / trials)))
+
+
+def _need(height: float, dim: int) -> float:
+    return height / math.sqrt(dim) * math.sqrt(2)
+
+
+@lru_cache(maxsize=512)
+def codes(dim: int, codewords: int, code: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Unit codewords of the two halves; the same for everyone who asks."""
+    rng = np.random.default_rng([SEED, dim, codewords, code])
     halves = []
     for d in (dim // 2, dim - dim // 2):
         c = rng.normal(size=(codewords, d))
@@ -67,35 +106,53 @@ def codes(dim: int, codewords: int) -> tuple[np.ndarray, np.ndarray]:
     return halves[0], halves[1]
 
 
+@lru_cache(maxsize=512)
+def rotation(dim: int, code: int) -> np.ndarray:
+    """A random orthogonal matrix; the same for everyone who asks."""
+    q, r = np.linalg.qr(np.random.default_rng([SEED, dim, code, 1]).normal(size=(dim, dim)))
+    return q * np.sign(np.diag(r))
+
+
 def unit(x: np.ndarray) -> np.ndarray:
     x = x.astype(np.float64)
     x = x / np.maximum(np.abs(x).max(axis=1, keepdims=True), 1e-300)
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def decode(x: np.ndarray, p: Plan) -> list[np.ndarray]:
-    """For each unit vector, the sorted ids of all filters whose height it exceeds."""
-    one, two = codes(x.shape[1], p.codewords)
+def _passed(x: np.ndarray, p: Plan, code: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """(row, filter) of all filters of one code whose height a unit vector exceeds, in order."""
+    one, two = codes(x.shape[1], p.codewords, code)
     half = x.shape[1] // 2
     a, b = x[:, :half] @ one.T, x[:, half:] @ two.T
-    need = p.height / math.sqrt(x.shape[1]) * math.sqrt(2)
-    out = []
-    for s, t in zip(a, b, strict=True):
-        order = np.argsort(-t)
-        n = np.searchsorted(-t[order], s - need, side="right")  # codewords of the second half that are enough with each of the first
-        first = np.flatnonzero(n)
-        n = n[first]
-        at = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        out.append(np.sort(np.repeat(first, n) * p.codewords + order[at]))
-    return out
+    need = _need(p.height, x.shape[1])
+    # codewords of the first half that are enough with the best of the second; few are
+    row, first = np.nonzero(a + b.max(axis=1, keepdims=True) >= need)
+    at, second = np.nonzero(a[row, first][:, None] + b[row] >= need)
+    return row[at], first[at] * p.codewords + second
+
+
+def decode(x: np.ndarray, p: Plan) -> list[np.ndarray]:
+    """For each unit vector, the sorted ids of all filters of the first code, without its rotation, whose height it exceeds."""
+    row, found = _passed(x, p)
+    return np.split(found, np.searchsorted(row, np.arange(1, len(x))))
+
+
+def filters(x: np.ndarray, p: Plan) -> list[np.ndarray]:
+    """For each unit vector, the sorted ids of all filters of all codes; ``NONE`` alone if there is none."""
+    found = [_passed(x @ rotation(x.shape[1], k), p, k) for k in range(p.codes)]
+    row = np.concatenate([r for r, _ in found])
+    ids = np.concatenate([f + k * p.codewords**2 for k, (_, f) in enumerate(found)])
+    order = np.argsort(row, kind="stable")
+    parts = np.split(ids[order], np.searchsorted(row[order], np.arange(1, len(x))))
+    return [f if len(f) else np.array([NONE]) for f in parts]
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
     return np.asarray(column.flatten()).reshape(len(column), -1)
 
 
-def _filters(distinct: DataFrame, p: Plan) -> DataFrame:
-    """(dim, embedding, node, weight, filters) of every distinct vector."""
+def _filters(distinct: DataFrame, plans: dict[int, Plan | None]) -> DataFrame:
+    """(dim, embedding, node, weight, filters) of every distinct vector; without a plan a dimension's vectors are in none."""
     schema = "dim int, embedding array<float>, node long, weight long, filters array<long>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -103,7 +160,8 @@ def _filters(distinct: DataFrame, p: Plan) -> DataFrame:
             sizes = np.asarray(batch.column(0))
             for dim in np.unique(sizes).tolist():
                 part = batch.filter(pa.array(sizes == dim))
-                found = decode(unit(_matrix(part.column(1))), p)
+                p = plans[dim]
+                found = filters(unit(_matrix(part.column(1))), p) if p else [np.array([NONE])] * len(part)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(found, pa.list_(pa.int64()))], [*part.schema.names, "filters"])
 
     return distinct.select("dim", "embedding", "node", "weight").mapInArrow(run, schema)
@@ -156,6 +214,7 @@ def _meet(rows: DataFrame, least: float) -> DataFrame:
     # the row's chunk with each chunk, itself included
     other = sized.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
     grouped = other.select("dim", "f", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"), "c", "node", "weight", "embedding", "filters")
+    grouped = grouped.unionByName(_none_with_rest(rows).select(grouped.columns))
     keys = ["dim", "f", "i", "j"]
 
     def solve(part: pa.Table) -> pa.RecordBatch | None:
@@ -194,6 +253,18 @@ def _meet(rows: DataFrame, least: float) -> DataFrame:
     return grouped.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "node long, links long, root long")
 
 
+def _none_with_rest(rows: DataFrame) -> DataFrame:
+    """Groups of each chunk of vectors in no filter with each chunk of the others; among themselves they share ``NONE``."""
+    none = F.get("filters", F.lit(0)) == NONE
+    size = rows.groupBy("dim").agg(F.count_if(none).alias("n"), F.count_if(~none).alias("m")).where("n > 0 AND m > 0")
+    chunks = lambda n: F.ceil(F.col(n) / CHUNK).cast("int")
+    both = rows.join(F.broadcast(size), "dim").withColumn("f", F.lit(REST).cast("long")).withColumn("n", chunks("n")).withColumn("m", chunks("m"))
+    hashed = lambda k: F.pmod(F.xxhash64("embedding"), F.col(k)).cast("int")
+    left = both.where(none).withColumn("i", hashed("n")).withColumn("c", F.col("i")).withColumn("j", F.explode(F.sequence(F.col("n"), F.expr("n + m - 1"))))
+    right = both.where(~none).withColumn("j", F.col("n") + hashed("m")).withColumn("c", F.col("j")).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
+    return left.unionByName(right)
+
+
 def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str = "embedding", least: float = LEAST, cap: int = CAP, shared: int = SHARED) -> DataFrame:
     """One row a vector: vec_id, n_links, component_id, kept."""
     rows = bounded_batches(vectors).select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<float>").alias("embedding"))
@@ -202,8 +273,9 @@ def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: s
     rows = rows.select("vec_id", "embedding", F.coalesce(ok, F.lit(False)).alias("ok"))
     good = rows.where("ok")
     distinct = materialize(good.groupBy("embedding").agg(F.min("vec_id").alias("node"), F.count("*").alias("weight")).withColumn("dim", F.size("embedding")), "vectors")
-    n = distinct.count()
-    met = materialize(_meet(_filters(distinct, plan(n, least, cap, shared)), least), "links")
+    sizes = distinct.groupBy("dim").agg(F.count("*").alias("n")).collect()  # one row a dimension
+    plans = {r.dim: plan(r.n, least, cap, shared, r.dim) if r.n > CHUNK else None for r in sizes}
+    met = materialize(_meet(materialize(_filters(distinct, plans), "filters"), least), "links")
     links = met.groupBy("node", "root").agg(F.sum("links").alias("links"))
     found = connected_components(links.where("node <> root").select(F.col("node").alias("u"), F.col("root").alias("v")))
     total = met.groupBy("node").agg(F.sum("links").alias("links"))

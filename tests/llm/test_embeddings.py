@@ -76,3 +76,44 @@ def test_query_against_brute_force(spark):
     got = {r.vec_id: (r.n_links, r.component_id) for r in e.op9_embedding_cap_filters(spark, d).collect()}
     assert set(got) == set(want) and all(got[i][0] <= want[i][0] for i in got)
     assert sum(n for n, _ in got.values()) >= 0.9 * sum(n for n, _ in want.values())
+
+
+def threshold_pairs(rng, n, dim=64, energy=None, cosine=0.901):
+    """n pairs at just the least cosine; with ``energy`` all of it is in the first that many components."""
+    u, w = rng.normal(size=(n, dim)), rng.normal(size=(n, dim))
+    if energy:
+        u[:, energy:] = w[:, energy:] = 0
+    u = e.unit(u)
+    w = e.unit(w - (w * u).sum(axis=1, keepdims=True) * u)
+    return np.concatenate([u, cosine * u + math.sqrt(1 - cosine**2) * w]).astype(np.float32)
+
+
+@pytest.mark.parametrize("energy", [None, 32])
+def test_recall_at_the_least_cosine_with_small_caps(spark, energy):
+    x = threshold_pairs(np.random.default_rng(5), 1500, energy=energy)
+    want = brute(list(range(len(x))), x)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = {r.vec_id: r.n_links for r in e.near_duplicates(df, cap=1).collect()}  # caps as narrow as among many more vectors
+    assert all(got[i] <= want[i][0] for i in got)
+    assert sum(got.values()) >= 0.999 * sum(n for n, _ in want.values())
+
+
+def test_recall_does_not_fall_with_the_number_of_vectors():
+    x = threshold_pairs(np.random.default_rng(6), 1000).astype(np.float64)
+    for n in (10_000, 200_000, 1_000_000):
+        f = e.filters(e.unit(x), e.plan(n))
+        assert sum(len(np.intersect1d(f[i], f[1000 + i])) > 0 for i in range(1000)) >= 998
+
+
+@pytest.mark.parametrize("height", [2.6, 9.0])
+def test_vectors_in_no_filter_are_compared_with_all(spark, monkeypatch, height):
+    monkeypatch.setattr(e, "CHUNK", 32)
+    monkeypatch.setattr(e, "plan", lambda *args, **names: e.Plan(height, 12))
+    x = planted(np.random.default_rng(7), 100)
+    x = np.concatenate([x, x[:60] * 1.5])
+    ids, p, want = list(range(len(x))), e.Plan(height, 12), brute(list(range(len(x))), x)
+    bare = [i for i, f in enumerate(e.filters(e.unit(x), p)) if f[0] == e.NONE]
+    assert bare and (height == 9.0) == (len(bare) == len(x))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = {r.vec_id: r.n_links for r in e.near_duplicates(df).collect()}
+    assert all(got[i] <= want[i][0] for i in ids) and all(got[i] == want[i][0] for i in bare)
