@@ -3,12 +3,14 @@
 Fit: tokens are words and the first ``PREFIX`` letters of longer words. For each token, the log-odds of the documents that
 hold it in the toxic against the clean class, with a Dirichlet prior proportional to the token's overall share; a token
 counts with the part of its log-odds that exceeds ``Z`` of its standard errors, less a small drift, so that ordinary text
-has a negative mean score. A word scores the better of its own and its beginning's weight where it first stands in
-a text; as weights are learnt from presence, a repeat only drifts. Scan: one linear pass finds all
+has a negative mean score. A word scores the better of its own and its beginning's weight. As weights are learnt from
+presence, a repeat only drifts, but within one candidate segment only: where the drift has used up all that was scored, the
+next word begins a new candidate and scores in full whatever stood before. Scan: one linear pass finds all
 maximal scoring segments of a text. Calibration: for a text of n tokens the chance that clean text holds a segment of
 score S is 1 - exp(-K n exp(-lambda S)); lambda is the positive root of E[exp(lambda s)] = 1 over clean tokens, and K is its
 maximum-likelihood value over clean documents. The sum of -ln p over a text's significant segments (its best one
-always) becomes a probability by logistic regression.
+always) becomes a probability by logistic regression. All significant segments are found and returned; to the sum
+each adds, best first, the share of its score that comes from words of no better one, as the same words again are no new evidence.
 
 Only the fit reads labels. It takes at most about ``TRAIN_DOCS`` labelled documents, chosen by a hash of the id; token
 counts stay distributed and at most ``VOCABULARY`` token weights come to the driver.
@@ -114,25 +116,41 @@ class Model:
         if self.known is None or len(self.known) > MEMO:
             self.known = _Known(self.weights)
         s = np.fromiter(map(self.known.__getitem__, words), dtype=np.float64, count=len(words))
-        seen = set()
-        for i in np.flatnonzero(s > 0).tolist():
+        hot = np.flatnonzero(s > 0)
+        total = np.concatenate([[0.0], np.cumsum(np.minimum(s, 0))])
+        fall = np.diff(total[hot], prepend=0.0)
+        seen, left = set(), 0.0  # words of the candidate segment, and what is left of their score
+        for i, gain, down in zip(hot.tolist(), s[hot].tolist(), fall.tolist(), strict=True):
+            left += down
+            if left <= 0:
+                seen.clear()
+                left = 0.0
             if words[i] in seen:
                 s[i] = -DRIFT
-            seen.add(words[i])
+                left -= DRIFT
+            else:
+                seen.add(words[i])
+                left += gain
         return s
 
     def p_value(self, score: float, n: int) -> float:
         return -math.expm1(-self.k * n * math.exp(-self.rate * score))
 
     def evidence(self, text: str | None) -> tuple[float, list[tuple[Segment, float]], list[str]]:
-        """-ln p summed over the significant segments and the best one; those segments with their p; the words."""
+        """-ln p summed over the significant segments and the best one by what is new in them; those segments with their p; the words."""
         words = WORD.findall((text or "").lower())
-        found = maximal_segments(self.scores(words))
+        s = self.scores(words)
+        found = maximal_segments(s)
         if not found:
             return 0.0, [], words
         best = max(found, key=lambda x: x.score)
         kept = [(x, p) for x in found if (p := self.p_value(x.score, len(words))) < SIGNIFICANT or x is best]
-        return sum(-math.log(max(p, 1e-300)) for _, p in kept), [x for x in kept if x[1] < SIGNIFICANT], words
+        total, seen = 0.0, set()
+        for x, p in sorted(kept, key=lambda x: -x[0].score):
+            gains = {words[i]: s[i] for i in range(x.start, x.end) if s[i] > 0}
+            total += -math.log(max(p, 1e-300)) * sum(g for w, g in gains.items() if w not in seen) / sum(gains.values())
+            seen |= gains.keys()
+        return float(total), [x for x in kept if x[1] < SIGNIFICANT], words
 
     def probability(self, evidence: float) -> float:
         if not self.weights:

@@ -67,3 +67,16 @@ def test_corner_cases(spark):
 def test_repeats_and_beginnings():
     m = t.Model({"bad": 2.0, "^awful": 1.0}, 1.0, 0.01, 1.0, -1.0, 0.1)
     assert m.scores(["bad", "awfully", "bad", "awful", "awfulest", "awfully"]).tolist() == [2.0, 1.0, -t.DRIFT, -t.DRIFT, 1.0, -t.DRIFT]
+
+
+def test_a_passage_of_words_met_before_is_found():
+    m = t.Model({"bad": 2.0, "vile": 2.0, "awful": 2.0}, 1.0, 0.01, 1.0, -3.0, 0.1)
+    gap, passage = ["day"] * 100, ["bad", "vile", "awful"]
+    twice = gap + passage + gap + passage + gap
+    assert [(x.start, x.end) for x, _ in m.evidence(" ".join(twice))[1]] == [(100, 103), (203, 206)]
+    scattered = gap + ["bad"] + gap + ["vile"] + gap + ["awful"] + gap
+    evidence, found, _ = m.evidence(" ".join(scattered))
+    assert not found and m.probability(evidence) < 0.5
+    evidence, found, _ = m.evidence(" ".join(scattered + passage + gap))
+    assert [(x.start, x.end) for x, _ in found] == [(403, 406)] and m.probability(evidence) >= 0.5
+    assert m.evidence(" ".join(["bad"] * 9))[0] <= m.evidence("bad bad")[0] + 2  # a repeat in one candidate only drifts
