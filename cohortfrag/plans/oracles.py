@@ -118,6 +118,9 @@ ORACLES: dict[str, str] = {
   FROM part JOIN r1 ON p_type = r1.v JOIN r2 ON split_part(p_name, ' ', 2) = r2.v JOIN r3 ON split_part(p_name, ' ', 1) = r3.v JOIN r4 ON p_brand = r4.v)""",
         "few AS (SELECT term FROM (SELECT DISTINCT term FROM pos) z ORDER BY md5(term) LIMIT 60)")
     + f"SELECT x.term AS a, y.term AS b, min({_len('x.number', 'y.number')})::INTEGER AS path_len FROM pos x, pos y WHERE x.term IN (SELECT term FROM few) AND y.term IN (SELECT term FROM few) AND x.term <= y.term GROUP BY 1, 2",
+    "path_len_all_multi": _with(_PART_CODES, f"""pos AS (SELECT DISTINCT 'P00' || {_code('r1.c')} || {_code('r2.c')} || {_code('r3.c')} || {_code('r4.c')} AS number, p_brand || ' ' || p_name AS term
+  FROM part JOIN r1 ON p_type = r1.v JOIN r2 ON split_part(p_name, ' ', 2) = r2.v JOIN r3 ON split_part(p_name, ' ', 1) = r3.v JOIN r4 ON p_brand = r4.v)""")
+    + f"SELECT x.term AS a, y.term AS b, min({_len('x.number', 'y.number')})::INTEGER AS path_len FROM pos x, pos y WHERE x.term <= y.term GROUP BY 1, 2",
     "graph_bfs": _with(_GEO) + f"SELECT s.v AS source, g.number AS node, {_len('s.v', 'g.number')}::INTEGER AS path_len FROM geo g, (SELECT unnest(['G00.001', 'G00.003.008']) AS v) s",
     "merged_graph": _with(_GEO) + f"SELECT s.term AS source, g.term AS node, {_len('s.number', 'g.number')}::INTEGER AS path_len FROM geo g, geo s WHERE s.term = 'NATION_7'",
     "similarity_sparse": _with(_CATALOG) + f"SELECT a, b, path_len::INTEGER AS path_len, 1.0::DOUBLE / (path_len + 1) AS sim FROM (SELECT x.term AS a, y.term AS b, {_len('x.term', 'y.term')} AS path_len FROM active x, active y WHERE x.term <= y.term) z WHERE path_len <= {radius(0.3)}",

@@ -215,6 +215,12 @@ def path_len_multi(spark, folder):
     return similarity.build_table(positions, few).drop("sim")
 
 
+def path_len_all_multi(spark, folder):
+    """All pairs of the terms with several positions, of which path_len_multi holds a subset only."""
+    positions = materialize(taxonomy.catalog_multi(spark, folder), "positions")
+    return similarity.build_table(positions, positions.select("term")).drop("sim")
+
+
 def graph_bfs(spark, folder):
     edges = taxonomy.parent_edges(taxonomy.geo_tree(spark, folder))
     sources = spark.createDataFrame([("G00.001",), ("G00.003.008",)], "source string")
@@ -633,7 +639,7 @@ def rollup_cube(spark, folder):
 
 QUERIES = {
     "geo_answer": geo_answer, "taxonomy_nodes": taxonomy_nodes, "taxonomy_edges": taxonomy_edges, "taxonomy_validate": taxonomy_validate, "taxonomy_counts": taxonomy_counts,
-    "taxonomy_paths": taxonomy_paths, "taxonomy_subtree": taxonomy_subtree, "term_mapping": term_mapping, "path_len_pairs": path_len_pairs, "path_len_multi": path_len_multi,
+    "taxonomy_paths": taxonomy_paths, "taxonomy_subtree": taxonomy_subtree, "term_mapping": term_mapping, "path_len_pairs": path_len_pairs, "path_len_multi": path_len_multi, "path_len_all_multi": path_len_all_multi,
     "graph_bfs": graph_bfs, "merged_graph": merged_graph, "similarity_sparse": similarity_sparse, "clusters_geo": clusters_geo, "clusters_geo_loop": clusters_geo_loop,
     "clusters_geo_table": clusters_geo_table, "clusters_catalog": clusters_catalog(), "clusters_catalog_oldest": clusters_catalog(tie_rule="oldest"), "clusters_catalog_fine": clusters_catalog(TIES_ALPHA),
     "cluster_members": cluster_members, "clusters_audit": clusters_audit, "alpha_sweep": alpha_sweep, "term_subsets": term_subsets, "subtree_cut": subtree_cut,

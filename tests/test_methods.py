@@ -299,3 +299,9 @@ def test_large_term_sets_take_the_distributed_engine(spark, medical, monkeypatch
     monkeypatch.setattr(clustering, "KERNEL_TERMS", 2)
     loop = clustering.farthest_first(medical, 0.2)
     assert "MapInArrow" not in loop._jdf.queryExecution().toString() and kernel.exceptAll(loop).count() == 0
+
+
+def test_path_lengths_of_all_terms_with_several_positions(spark):
+    folder = "/root/testdata/sf0.001"
+    n = taxonomy.catalog_multi(spark, folder).select("term").distinct().count()
+    assert n > 60 and workloads.path_len_all_multi(spark, folder).count() == n * (n + 1) // 2
