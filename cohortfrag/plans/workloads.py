@@ -121,7 +121,7 @@ def remap_terms(condition: DataFrame, n: int) -> DataFrame:
 
 
 def term_sweep(spark: SparkSession, folder: str) -> DataFrame:
-    """Clusters, copies of secondary rows and the share of rows that a mean fragment holds, for growing term sets."""
+    """Rows, clusters and copies of secondary rows for growing term sets; the sizes left out are in the README."""
     base, positions = order_tables(spark, folder), materialize(taxonomy.catalog_tree(spark, folder), "positions")
     out = None
     for n in (50, 100, 500):
