@@ -165,6 +165,71 @@ def farthest_first_table(table: DataFrame, alpha: float, *, first_head: str | No
     return state
 
 
+def farthest_first_vectors(vectors: DataFrame, alpha: float, *, id_col: str = "vec_id", vector_col: str = "embedding", engine: str = "auto") -> DataFrame:
+    """(term, head, cluster_id, sim): the same on all vectors under scaled cosine; each round compares all with the new head only.
+
+    A vector without a direction, or of another length, is similar to nothing else. Engines as in ``farthest_first``.
+    """
+    from ..functions import cosine_similarity
+
+    v = vectors.select(F.col(id_col).cast("long").alias("term"), F.col(vector_col).cast("array<double>").alias("v")).where("term is not null")
+    schema = "term long, head long, cluster_id int, sim double"
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = sorted(((t, x or []) for b in batches for t, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)), key=lambda x: x[0])
+        if not held:
+            return
+        terms, size = np.array([t for t, _ in held]), np.array([len(x) for _, x in held])
+        x = np.zeros((len(held), max(1, size.max())))
+        for i, (_, y) in enumerate(held):
+            x[i, : size[i]] = [np.nan if z is None else z for z in y]
+        x[~np.isfinite(x).all(axis=1)] = 0
+        norm = np.linalg.norm(x, axis=1)
+        x /= np.where(norm > 0, norm, 1)[:, None]
+        usable = norm > 0
+        near = lambda i: np.where(usable & usable[i] & (size == size[i]), (x @ x[i] + 1) / 2, 0.0)
+        sim, cluster, hs = near(0), np.zeros(len(terms), dtype=np.int32), [0]
+        sim[0] = 1.0
+        while True:
+            least = sim.copy()
+            least[hs] = np.inf
+            far = int(least.argmin())
+            if least[far] >= alpha:
+                break
+            new = near(far)
+            pull = new >= sim
+            pull[hs] = False
+            pull[far] = True
+            cluster[pull], sim[pull], sim[far] = len(hs), new[pull], 1.0
+            hs.append(far)
+            sim[hs] = 1.0
+        yield pa.RecordBatch.from_arrays([pa.array(terms), pa.array(terms[hs][cluster]), pa.array(cluster), pa.array(sim)], ["term", "head", "cluster_id", "sim"])
+
+    if engine == "kernel" or engine == "auto" and v.limit(KERNEL_TERMS + 1).count() <= KERNEL_TERMS:
+        return v.coalesce(1).mapInArrow(run, schema)
+    bad = F.exists("v", lambda z: z.isNull() | F.isnan(z) | (F.abs(z) == float("inf"))) | ~F.exists("v", lambda z: z != 0)
+    state = materialize(v.withColumn("v", F.when(~bad, F.col("v"))), "vectors")
+    first = state.agg(F.min_by(F.struct("term", "v"), "term").alias("x")).first().x
+    if first is None:
+        return state.sparkSession.createDataFrame([], schema)
+
+    def to(h) -> Column:
+        if h.v is None:
+            return F.lit(0.0)
+        return F.coalesce(F.when(F.size("v") == len(h.v), cosine_similarity(F.col("v"), F.array(*(F.lit(z) for z in h.v)))), F.lit(0.0))
+
+    state = materialize(state.select("term", "v", F.lit(first.term).alias("head"), F.lit(0).alias("cluster_id"), F.when(F.col("term") == first.term, 1.0).otherwise(to(first)).alias("sim")), "cluster-state")
+    rounds = 0
+    while True:
+        far = state.where("term <> head").agg(F.min("sim").alias("s"), F.min_by(F.struct("term", "v"), F.struct("sim", "term")).alias("x")).first()
+        if far.s is None or far.s >= alpha:
+            return state.select("term", "head", "cluster_id", "sim")
+        rounds += 1
+        here, new = F.col("term") == far.x.term, to(far.x)
+        pull = here | ((F.col("term") != F.col("head")) & (new >= F.col("sim")))
+        state = materialize(state.select("term", "v", F.when(pull, far.x.term).otherwise(F.col("head")).alias("head"), F.when(pull, rounds).otherwise(F.col("cluster_id")).alias("cluster_id"), F.when(here, 1.0).when(pull, new).otherwise(F.col("sim")).alias("sim")), "cluster-state")
+
+
 def heads(assignment: DataFrame) -> DataFrame:
     return assignment.select("cluster_id", "head").distinct()
 

@@ -568,10 +568,8 @@ def stream_replay(spark, folder):
 
 
 def cosine_clusters(spark, folder):
-    """Clusters of vectors under scaled cosine, from a table of similarities to the vectors of one label."""
-    v = read_table(spark, folder, "embeddings").where("label = 0").select("vec_id", "embedding")
-    table = materialize(similarity.vector_table(v, v).select(F.col("b").alias("a"), F.col("a").alias("b"), "sim"), "vector-sims")
-    return clustering.farthest_first_table(table, 0.6, max_clusters=6)
+    """Clusters of all vectors under scaled cosine, each at least 0.6 similar to its head."""
+    return clustering.farthest_first_vectors(read_table(spark, folder, "embeddings"), 0.6)
 
 
 def profile_similarity(spark, folder):

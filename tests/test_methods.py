@@ -305,3 +305,12 @@ def test_path_lengths_of_all_terms_with_several_positions(spark):
     folder = "/root/testdata/sf0.001"
     n = taxonomy.catalog_multi(spark, folder).select("term").distinct().count()
     assert n > 60 and workloads.path_len_all_multi(spark, folder).count() == n * (n + 1) // 2
+
+
+def test_all_vectors_are_clustered_near_enough(spark):
+    folder = "/root/testdata/sf0.001"
+    rows = workloads.cosine_clusters(spark, folder).collect()
+    assert len(rows) == spark.read.parquet(f"{folder}/embeddings.parquet").count() and all(r.sim >= 0.6 for r in rows)
+    few = spark.createDataFrame([(i, [float(i % 3), float(i % 5) - 2, 1.0]) for i in range(9)] + [(9, None)], "vec_id long, embedding array<double>")
+    one, two = ({r.term: (r.head, r.cluster_id) for r in clustering.farthest_first_vectors(few, 0.7, engine=e).collect()} for e in ("kernel", "dataframe"))
+    assert one == two and len(one) == 10
