@@ -20,7 +20,7 @@ def least_edits(pattern: bytes, text: bytes) -> int:
 
 def brute(docs, items):
     parts = d.segments(items)
-    return {(i, s.item) for i, text in docs for s in parts if least_edits(s.data, d.fold(text)) <= s.edits}
+    return {(i, j) for i, text in docs for s in parts if least_edits(s.data, b" " + d.fold(text) + b" ") <= s.edits for j in s.items}
 
 
 WORDS = "the of and tion ing over then rest shall brown fox jumps lazy dog quiet river stone bridge lantern window".split()
@@ -97,3 +97,54 @@ def test_query_against_containment(spark):
     whole = {(i, j) for i, x in docs.items() for j, y in items.items() if y in x}
     assert whole and all(j in got[i] for i, j in whole)
     assert sum(map(bool, got.values())) < 0.1 * len(docs)
+
+
+def test_repetitive_texts_and_common_stems():
+    rng = random.Random(15)
+    stem = "which of the following answers best describes the history of this river " * 2
+    items = [(0, "a" * 400), (1, "b" * 333)] + [(10 + i, stem + text(rng, 12)) for i in range(20)]
+    docs = [(0, "a" * 5000), (1, "a" * 50), (2, stem * 9), (3, "x " * 40 + stem[5:120] + "a" * 90), (4, text(rng, 60)), (5, "ab" * 300)]
+    index = d.Index(d.segments(items))
+    found = index.search_many([d.fold(x) for _, x in docs])
+    assert {(i, m.item) for (i, _), ms in zip(docs, found, strict=True) for m in ms} == brute(docs, items)
+    assert [(m.item, m.start, m.end, m.edits) for m in found[0]] == [(0, 0, 5000, 0)]  # overlapping stretches are one region
+    assert len(index.segments) < 6 + 20 * 6  # the stem's segments are there once
+
+
+def test_memory_is_bounded_for_repeated_letters():
+    import tracemalloc
+
+    index = d.Index(d.segments([(i, chr(97 + i % 3) * (400 + i)) for i in range(50)]))
+    tracemalloc.start()
+    found = index.search(b"a" * 200_000)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert len(found) == 17 and peak < 300e6
+
+
+def test_short_items():
+    items = [(1, "river bank"), (2, "Paris"), (3, "the capital city of X"), (4, "the quick brown fox jumps over a dog"), (5, "..."), (6, "yes")]
+    docs = ["On the River, bank!", "riverbank", "driver banks", "Paris", "paris.", "in paris now", "it is the capitol city of x then", "the capital city of xy", "the quick brown fux jumps over a dog", "the quick brwn fux jumps over a dog", "yes", "oh yes", "", "..."]
+    index = d.Index(d.segments(items), d.whole_texts(items))
+    got = [sorted({m.item for m in ms}) for ms in index.search_many([d.fold(x) for x in docs])]
+    assert got == [[1], [], [], [2], [2], [], [3], [3], [4], [], [6], [], [], []]
+    assert [index.search(d.fold(docs[0]))[0].start, index.search(d.fold(docs[0]))[0].end] == [7, 17]
+
+
+def test_short_items_against_brute_force():
+    rng = random.Random(16)
+    items = [(i, text(rng, rng.randrange(2, 8))) for i in range(30)]
+    docs = [(i, text(rng, 12) + " " + edited(rng, rng.choice(items)[1], rng.randrange(0, 3)) + " " + text(rng, 12)) for i in range(80)]
+    index = d.Index(d.segments(items), d.whole_texts(items))
+    got = {(i, m.item) for (i, _), ms in zip(docs, index.search_many([d.fold(x) for _, x in docs]), strict=True) for m in ms}
+    assert got == brute(docs, items) and len(got) > 30
+
+
+def test_results_do_not_depend_on_the_texts_searched_together():
+    rng = random.Random(17)
+    items = [(i, text(rng, rng.randrange(3, 50))) for i in range(30)]
+    docs = [d.fold(text(rng, rng.randrange(0, 60)) + " " + edited(rng, rng.choice(items)[1], 5)) for _ in range(60)] + [b"", d.fold(items[3][1])]
+    index = d.Index(d.segments(items), d.whole_texts(items))
+    every = index.search_many(docs)
+    assert every == [index.search(x) for x in docs] == index.search_many(docs[::-1])[::-1]
+    assert all(0 <= m.start <= m.end <= len(x) for x, ms in zip(docs, every, strict=True) for m in ms)
