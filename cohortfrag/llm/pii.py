@@ -5,14 +5,17 @@ security numbers, account numbers (IBAN), card numbers, and names after an honor
 put together again with the surrogates in between, so replacements never touch each other or the rest of the text.
 
 Surrogates are keyed and a function of the entity's canonical form (digits only, lower case), so each mention of an entity
-gets the same one, in the mention's own format: separators and the place of digits stay, hexadecimal keeps its length and case,
-a card stays valid or invalid under its check digit, a phone number keeps its country code, a name keeps its gender (from the
-honorific), its script and its honorific, and a surname alone maps as it does after a first name.
+gets the same one, in the mention's own format: separators, capitals and the place of digits stay, hexadecimal keeps its length,
+a card stays valid or invalid under its check digit, a phone number keeps its country code, a name keeps its script and
+its honorific, and with it the gender that it tells. A surname has one surrogate, whatever first name or honorific stands before it, and so
+has a first name: a known one gets another one of its gender and script, any other keeps its ending in -a.
 
-Distinctness: digits and IP addresses go through a keyed Feistel permutation of their own domain, so two entities can never
-meet. Mail addresses, secrets and names are drawn from keyed hashes; a check over all distinct entities finds any two with
-one surrogate, moves all but the first of them to their next draw, and repeats until none meet. The moved ones (as a rule
-none) are joined to the texts that mention them; no text is shuffled otherwise.
+Distinctness holds by construction, without a pass over the corpus: digits and IP addresses go through a keyed Feistel permutation
+of their own domain, letters through two keyed passes, forward and back, that shift each letter within its class (vowels, consonants,
+accented letters, digits, by script) by an amount that the letters before it, or after it, fix. Each pass can be undone letter by letter,
+so no two entities of a type can meet, and the first letter always changes. :func:`collisions` checks that over a corpus.
+
+Names are found only after an honorific from the list below.
 
 Defined results: a null text stays null with no entities; empty texts stay; repeated rows get the same text; an empty table
 gives an empty table; texts are searched whole; other columns are kept by :func:`replace_column`.
@@ -20,12 +23,13 @@ gives an empty table; texts are searched whole; other columns are kept by :func:
 
 from __future__ import annotations
 
+import hashlib
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, read
+from .common import read
 
 KEY = "corpus-surrogates"
 
@@ -37,8 +41,8 @@ HONORIFICS = {
 }
 # First names by script and gender.
 FIRST = {
-    ("latin", "m"): ["Adam", "Boris", "Carl", "David", "Emil", "Felix", "Georg", "Hugo", "Ivan", "Jonas", "Karl", "Leo", "Marco", "Nils", "Oscar", "Paul"],
-    ("latin", "f"): ["Alma", "Berta", "Clara", "Diana", "Elena", "Flora", "Greta", "Hanna", "Irma", "Julia", "Karla", "Laura", "Maria", "Nora", "Olga", "Paula"],
+    ("latin", "m"): ["Adam", "Boris", "Carl", "David", "Emil", "Felix", "Georg", "Hugo", "Ivan", "James", "Jean", "John", "Jonas", "Karl", "Leo", "Marco", "Michael", "Nils", "Oscar", "Paul", "Pierre", "Robert", "Thomas", "William"],
+    ("latin", "f"): ["Alma", "Anna", "Berta", "Clara", "Diana", "Elena", "Elizabeth", "Flora", "Greta", "Hanna", "Irma", "Jennifer", "Julia", "Karla", "Laura", "Linda", "Maria", "Marie", "Mary", "Nora", "Olga", "Paula", "Sarah", "Susan"],
     ("latin", "n"): ["Alex", "Robin", "Kim", "Sascha", "Jo", "Noa", "Sam", "Charlie", "Eden", "Jules", "Lou", "Max", "Nico", "Quinn", "Toni", "Val"],
     ("cyrillic", "m"): ["Антон", "Борис", "Виктор", "Глеб", "Денис", "Егор", "Иван", "Лев"],
     ("cyrillic", "f"): ["Анна", "Вера", "Галина", "Дарья", "Елена", "Ирина", "Лидия", "Нина"],
@@ -47,15 +51,18 @@ FIRST = {
     ("greek", "f"): ["Άννα", "Βασιλική", "Δάφνη", "Ελένη", "Ζωή", "Κλειώ", "Μαρία", "Νίκη"],
     ("greek", "n"): ["Φώτη", "Χάρη", "Άλεξ", "Σταύρη", "Θέμη", "Λάκη", "Μάκη", "Τέρη"],
 }
-# Syllables of surnames by script, 16 each.
-SYLLABLES = {
-    "latin": ["ba", "do", "fe", "gi", "ha", "jo", "ke", "li", "ma", "no", "pe", "ri", "sa", "to", "ve", "wi"],
-    "cyrillic": ["ба", "до", "фе", "ги", "ха", "жо", "ке", "ли", "ма", "но", "пе", "ри", "са", "то", "ве", "зи"],
-    "greek": ["βα", "δο", "φε", "γι", "χα", "ζο", "κε", "λι", "μα", "νο", "πε", "ρι", "σα", "το", "βε", "θι"],
-}
+# Letters that take each other's place.
+NAME_LETTERS = [
+    "aeiouy", "bcdfghjklmnpqrstvwxz", "áàâäãåæéèêëěíìîïóòôöõøœúùûüý", "çñšžčćďľĺňŕřťłđżźśńğşţ",
+    "аеиоуыэюяё", "бвгджзйклмнпрстфхцчшщ", "ьъ", "іїєґў", "αεηιουω", "άέήίόύώ", "βγδζθκλμνξπρστφχψ",
+]
+MAIL_LETTERS = ["abcdefghijklmnopqrstuvwxyz", "0123456789", *NAME_LETTERS[2:]]
+HEX = "0123456789abcdef"
+#: Endings of first names that stay.
+ENDINGS = "aàáаяα"
 
 _ALL = sorted((h for hs in HONORIFICS.values() for h in hs), key=len, reverse=True)
-_NAME = rf"(?<![\p{{L}}\p{{N}}])(?:{'|'.join(_ALL)})\.?[  ]\p{{Lu}}[\p{{L}}'’-]{{1,40}}+(?: \p{{Lu}}[\p{{L}}'’-]{{1,40}}+)?"
+_NAME = rf"(?<![\p{{L}}\p{{N}}])(?:{'|'.join(_ALL)})\.?[  ]\p{{Lu}}[\p{{L}}'’-]{{1,40}}+(?: (?!(?:{'|'.join(_ALL)})(?![\p{{L}}'’-]))\p{{Lu}}[\p{{L}}'’-]{{1,40}}+)?"
 #: Patterns by type, tried in this order at each place.
 PATTERNS = {
     "email": r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}._%+-]++@(?:[\p{L}\p{N}-]{1,63}\.){1,8}\p{L}{2,24}",
@@ -72,7 +79,6 @@ ANY = "|".join(PATTERNS.values())
 GATE = rf"[0-9@]|(?:{'|'.join(_ALL)})\.?[  ]\p{{Lu}}"
 
 DIGIT_TYPES = ("ssn", "phone", "iban", "card")
-DRAWN = ("email", "secret", "name")
 
 
 def kind(m: Column) -> Column:
@@ -151,60 +157,91 @@ def _ip(m: Column, key: str) -> Column:
     return F.transform(F.array(out), lambda x: F.concat_ws(".", F.shiftright(x["l"], 8), x["l"] % 256, F.shiftright(x["r"], 8), x["r"] % 256))[0]
 
 
-def _letters(bits: Column, n: int) -> Column:
-    """n small letters from a long of 60 bits."""
-    return F.concat(*(F.substring(F.lit("abcdefghijklmnopqrstuvwxyz"), (F.call_function("div", bits, F.lit(26**k)) % 26 + 1).cast("int"), F.lit(1)) for k in range(n)))
+#: Letters on either side that fix a letter's shift.
+CONTEXT = 24
+
+
+def _alphabet(ch: Column, t: Column) -> Column:
+    """The letters that ``ch`` may become, itself among them; empty if it stays."""
+    of = lambda groups: reduce(lambda c, g: c.when(F.instr(F.lit(g), ch) > 0, g), groups, F.when(F.lit(False), ""))
+    # letters of no list: those of the same parity in their block of 16 code points
+    code = F.ascii(ch)
+    letter = lambda j: F.decode(F.unhex(F.lpad(F.hex(code.bitwiseAND(F.lit(0xFFF1)) + 2 * j), 4, "0")), "UTF-16BE")
+    block = F.when(ch.rlike(r"^[\p{L}\p{N}]$") & (code > 127) & (code < 0xD800), F.array_join(F.transform(F.sequence(F.lit(0), F.lit(7)), letter), "")).otherwise(F.lit(""))
+    return F.when(t == "secret", F.when(F.instr(F.lit(HEX), ch) > 0, HEX).otherwise(F.lit(""))).when(t == "email", F.coalesce(of(MAIL_LETTERS), block)).otherwise(F.coalesce(of(NAME_LETTERS), block))
+
+
+def _shifted(letter: Column, by: Column) -> Column:
+    n = F.length(letter["a"])
+    return F.when(n > 1, F.substring(letter["a"], ((F.instr(letter["a"], letter["c"]) - 1 + by) % n + 1).cast("int"), F.lit(1))).otherwise(letter["c"])
+
+
+def scrambled(text: Column, t: Column, tag: Column, key: str) -> Column:
+    """Keyed one-to-one map of lower-case texts; each letter stays in its class, so the map also keeps the length."""
+
+    def classed(chars: Column) -> Column:
+        last = F.size(chars) - 1
+        a = lambda c, i: F.when((t == "first") & (i == last), F.when(F.instr(F.lit(ENDINGS), c) > 0, "").otherwise(F.translate(_alphabet(c, t), ENDINGS, ""))).otherwise(_alphabet(c, t))
+        return F.transform(chars, lambda c, i: F.struct(c.alias("c"), a(c, i).alias("a")))
 
+    around = lambda x, at, n: F.array_join(F.transform(F.slice(x, at, n), lambda y: y["c"]), "")
+    head = lambda x: F.array_position(F.transform(x, lambda y: F.length(y["a"]) > 1), True).cast("int") - 1
 
-def _script(text: Column) -> Column:
-    return F.when(text.rlike(r"\p{IsCyrillic}"), "cyrillic").when(text.rlike(r"\p{IsGreek}"), "greek").otherwise("latin")
+    def forward(x: Column) -> Column:
+        # the first letter that can change waits for the way back
+        by = lambda i: _number(key, tag, "1", i, around(x["l"], F.greatest(i - CONTEXT, F.lit(0)) + 1, F.least(i, F.lit(CONTEXT))))
+        out = F.transform(x["l"], lambda y, i: F.struct(F.when(i == x["h"], y["c"]).otherwise(_shifted(y, by(i))).alias("c"), y["a"].alias("a")))
+        return F.struct(out.alias("l"), x["h"].alias("h"))
 
+    def back(x: Column) -> Column:
+        by = lambda i: _number(key, tag, "2", F.size(x["l"]) - i, around(x["l"], i + 2, F.lit(CONTEXT)))
+        return F.array_join(F.transform(x["l"], lambda y, i: _shifted(y, F.when(i == x["h"], by(i) % F.greatest(F.length(y["a"]) - 1, F.lit(1)) + 1).otherwise(by(i)))), "")
 
-def _pick(options: list[str], bits: Column) -> Column:
-    return F.element_at(F.array(*map(F.lit, options)), (bits % len(options) + 1).cast("int"))
+    bound = lambda value, f: F.transform(F.array(value), f)[0]
+    letters = bound(F.split(text, ""), classed)
+    return bound(bound(bound(letters, lambda x: F.struct(x.alias("l"), head(x).alias("h"))), forward), back)
 
 
-def _name(canon: Column, key: str, attempt: Column) -> Column:
-    """Surrogate of a canonical name without its honorific, capitals first."""
-    words = F.split(canon, " ")
-    title, last, first = words[0], F.element_at(words, -1), F.when(F.size(words) > 2, words[1])
-    gender = reduce(lambda c, g: c.when(title.isin([h.lower() for h in HONORIFICS[g]]), g), ("m", "f"), F.when(F.lit(False), "")).otherwise("n")
-    script = _script(last)
-    given_bits, last_bits = _number(key, "first", first), _number(key, "last", attempt, last)
-    given = reduce(lambda c, k: c.when((script == k[0]) & (gender == k[1]), _pick(FIRST[k], given_bits)), FIRST, F.when(F.lit(False), ""))
-    syllable = lambda s: F.concat(*(_pick(SYLLABLES[s], F.shiftright(last_bits, 4 * k)) for k in range(6)))
-    surname = F.initcap(reduce(lambda c, s: c.when(script == s, syllable(s)), SYLLABLES, F.when(F.lit(False), "")))
-    return F.concat_ws(" ", F.when(first.isNotNull(), given), surname)
+def first_names(key: str) -> dict[str, str]:
+    """Known first names, lower case, to the next one of their list in a keyed order."""
+    out = {}
+    for names in FIRST.values():
+        order = sorted(names, key=lambda x: hashlib.sha256(f"{key}|{x}".encode()).digest())
+        out |= {a.lower(): b for a, b in zip(order, order[1:] + order[:1], strict=True)}
+    return out
 
 
-def drawn(canon: Column, t: Column, key: str, attempt: Column) -> Column:
-    """Surrogate of a canonical mail address, secret or name; another one for each attempt."""
-    local, domain = _number(key, "local", attempt, canon), _number(key, "domain", F.regexp_extract(canon, "@(.*)$", 1))
-    tail = F.regexp_replace(F.regexp_extract(canon, r"([0-9]*)@", 1), ".", "0")
-    number = F.when(F.length(tail) > 0, F.concat(F.lit("."), F.lpad((_number(key, "tail", attempt, canon) % 100).cast("string"), 2, "0"))).otherwise(F.lit(""))
-    mail = F.concat(_letters(local, 12), number, F.lit("@"), _letters(domain, 8), F.lit(".example.com"))
-    n = F.length(canon)
-    stream = F.array_join(F.transform(F.sequence(F.lit(0), F.floor((n - 1) / 128).cast("int")), lambda i: F.sha2(F.concat_ws("|", F.lit(key), F.lit("secret"), attempt.cast("string"), i.cast("string"), canon), 512)), "")
-    return F.when(t == "email", mail).when(t == "secret", F.substring(stream, F.lit(1), n)).when(t == "name", _name(canon, key, attempt))
+def _cased(old: Column, new: Column, t: Column) -> Column:
+    """``new`` with the capitals of ``old``: letter by letter where letters stay letters and are equally many."""
+    up = lambda c: (c == F.upper(c)) & (c != F.lower(c))
+    one = F.zip_with(F.split(old, ""), F.split(new, ""), lambda a, b: F.when(up(a), F.upper(b)).otherwise(b))
+    return F.when((t != "secret") & (F.length(old) == F.length(new)), F.array_join(one, "")).when(up(old), F.upper(new)).when(t == "secret", new).otherwise(F.initcap(new))
 
 
-def _dressed(m: Column, t: Column, new: Column) -> Column:
-    """A drawn surrogate in the format of the mention."""
-    title = F.regexp_extract(m, r"^(\p{L}+\.?[  ])", 1)
-    letters = F.regexp_replace(m, r"[^\p{L}]", "")
-    capitals = (F.upper(letters) == letters) & (letters != "")
-    return F.when(t == "name", F.concat(title, new)).when(capitals, F.upper(new)).otherwise(new)
+def _letters(m: Column, t: Column, key: str) -> Column:
+    """Surrogate of a mail address, secret or name, in the format of the mention."""
+    title = F.when(t == "name", F.regexp_extract(m, r"^(\p{L}+\.?[  ])", 1)).otherwise(F.lit(""))
+    rest = F.substring(m, F.length(title) + 1, F.length(m))
+    cut = F.when(t == "email", "@").when(t == "name", " ").otherwise(F.lit("\n"))
+    known = F.create_map(*(F.lit(x) for pair in first_names(key).items() for x in pair))
 
+    def part(word: Column, i: Column, words: Column) -> Column:
+        low = F.lower(word)
+        kind_ = F.when(t != "name", t).when((i == 0) & (F.size(words) > 1), "first").otherwise(F.lit("last"))
+        # a mailbox is a matter of its domain
+        tag = F.when((t == "email") & (i == 0), F.concat(F.lit("box|"), F.lower(words[1]))).when(t == "email", "domain").otherwise(kind_)
+        walk = F.aggregate(F.sequence(F.lit(1), F.lit(6)), low, lambda now, k: F.when((k == 1) | ((kind_ == "first") & F.map_contains_key(known, now)), scrambled(now, kind_, tag, key)).otherwise(now))
+        new = F.when((kind_ == "first") & F.map_contains_key(known, low), F.lower(F.element_at(known, low))).otherwise(walk)
+        return _cased(word, new, t)
 
-def surrogate(m: Column, key: str, moved: Column | None = None) -> Column:
-    """Surrogate of a mention; ``moved`` maps type and canonical form to an attempt other than the first."""
+    parts = F.transform(F.array(F.split(rest, cut)), lambda words: F.transform(words, lambda w, i: part(w, i, words)))[0]
+    return F.concat(title, F.call_function("array_join", parts, cut), F.when(t == "email", ".example.com").otherwise(F.lit("")))
 
-    def of(x: Column) -> Column:
-        t, canon = x["t"], x["c"]
-        attempt = F.lit(0) if moved is None else F.coalesce(F.element_at(moved, F.concat_ws("|", t, canon)), F.lit(0))
-        return F.when(t.isin(*DIGIT_TYPES), _digits(x["m"], t, key)).when(t == "ip", _ip(x["m"], key)).otherwise(_dressed(x["m"], t, drawn(canon, t, key, attempt)))
 
-    return F.transform(F.transform(F.array(m), lambda x: F.struct(x.alias("m"), kind(x).alias("t"), canonical(x, kind(x)).alias("c"))), of)[0]
+def surrogate(m: Column, key: str = KEY) -> Column:
+    """Surrogate of a mention."""
+    of = lambda x: F.when(x["t"].isin(*DIGIT_TYPES), _digits(x["m"], x["t"], key)).when(x["t"] == "ip", _ip(x["m"], key)).otherwise(_letters(x["m"], x["t"], key))
+    return F.transform(F.transform(F.array(m), lambda x: F.struct(x.alias("m"), kind(x).alias("t"))), of)[0]
 
 
 def mentions(text: Column) -> Column:
@@ -212,30 +249,23 @@ def mentions(text: Column) -> Column:
     return F.coalesce(F.when(text.rlike(GATE), F.regexp_extract_all(text, F.lit(ANY), F.lit(0))), F.array().cast("array<string>"))
 
 
-def entities(docs: DataFrame, *, text_col: str = "text") -> DataFrame:
-    """Distinct (type, canon) over all texts, for the types whose surrogates are drawn."""
-    found = docs.select(F.explode(F.array_distinct(mentions(F.col(text_col).cast("string")))).alias("m"))
-    typed = found.select("m", kind(F.col("m")).alias("type")).where(F.col("type").isin(*DRAWN))
-    return typed.select("type", canonical(F.col("m"), F.col("type")).alias("canon")).distinct()
+def entities(docs: DataFrame, *, text_col: str = "text", key: str = KEY) -> DataFrame:
+    """Distinct (type, canon, surrogate) over all texts; the surrogate in its canonical form."""
+    found = docs.select(F.explode(F.array_distinct(mentions(F.col(text_col).cast("string")))).alias("m")).distinct()
+    typed = found.select("m", kind(F.col("m")).alias("type"), surrogate(F.col("m"), key).alias("s"))
+    return typed.select("type", canonical(F.col("m"), F.col("type")).alias("canon"), canonical(F.col("s"), F.col("type")).alias("surrogate")).distinct()
 
 
-def moved_entities(found: DataFrame, key: str = KEY) -> DataFrame | None:
-    """(type, canon, attempt) of the entities whose first draw meets another's; None if none do."""
-    now = materialize(found.select("type", "canon", F.lit(0).alias("attempt")), "entities")
-    while True:
-        made = now.withColumn("new", drawn(F.col("canon"), F.col("type"), key, F.col("attempt")))
-        # names are alike in the parts that they share, so one surrogate for two of them shows in the whole name
-        clash = made.groupBy("type", "new").agg(F.count("*").alias("n"), F.min("canon").alias("first")).where("n > 1")
-        move = materialize(made.join(clash.select("type", "new", "first"), ["type", "new"]).where("canon <> first").select("type", "canon"), "clashes")
-        if move.isEmpty():
-            out = now.where("attempt > 0")
-            return None if out.isEmpty() else out
-        now = materialize(now.join(move.withColumn("again", F.lit(1)), ["type", "canon"], "left").select("type", "canon", (F.col("attempt") + F.coalesce("again", F.lit(0))).alias("attempt")), "entities")
+def collisions(found: DataFrame) -> DataFrame:
+    """(type, surrogate, entities) of :func:`entities` rows where entities share a surrogate, or one has several: none, by construction."""
+    meet = found.groupBy("type", "surrogate").agg(F.count_distinct("canon").alias("entities")).where("entities > 1")
+    split = found.groupBy("type", "canon").agg(F.min("surrogate").alias("surrogate"), F.count_distinct("surrogate").alias("entities")).where("entities > 1")
+    return meet.unionByName(split.select("type", "surrogate", "entities"))
 
 
-def replaced(text: Column, found: Column, key: str = KEY, moved: Column | None = None) -> Column:
+def replaced(text: Column, found: Column, key: str = KEY) -> Column:
     """The text with surrogates for its mentions; the same text where there are none."""
-    new = F.concat(F.transform(found, lambda m: surrogate(m, key, moved)), F.array(F.lit("")))
+    new = F.concat(F.transform(found, lambda m: surrogate(m, key)), F.array(F.lit("")))
     whole = F.array_join(F.flatten(F.zip_with(F.split(text, ANY, -1), new, lambda p, s: F.array(p, s))), "")
     return F.when(F.size(found) > 0, whole).otherwise(text)
 
@@ -252,20 +282,9 @@ def replace_column(docs: DataFrame, *, text_col: str = "text", key: str = KEY, c
 
     ``count_col`` adds a column with the number of mentions.
     """
-    moved = moved_entities(entities(docs, text_col=text_col), key)
-    text, at, mark = F.col(text_col).cast("string"), _free(docs, "_mentions"), _free(docs, "_mark")
+    text, at = F.col(text_col).cast("string"), _free(docs, "_mentions")
     # a column of its own: the pattern then runs once for all that need its matches
-    out = docs.withColumn(at, mentions(text))
-    attempts = None
-    if moved is not None:
-        # texts that mention a moved entity get its attempt by a join on the text's hash and length
-        out = out.withColumn(mark, F.struct(F.xxhash64(text).alias("h"), F.length(text).alias("n")))
-        m = F.col("m")
-        found = out.select(mark, F.explode(F.array_distinct(at)).alias("m")).select(mark, kind(m).alias("type"), canonical(m, kind(m)).alias("canon"))
-        by_text = found.join(moved, ["type", "canon"]).select(mark, F.concat_ws("|", "type", "canon").alias("k"), "attempt").distinct().groupBy(mark).agg(F.map_from_entries(F.collect_list(F.struct("k", "attempt"))).alias(_free(docs, "_moved")))
-        out = out.join(by_text, mark, "left")
-        attempts = F.coalesce(F.col(_free(docs, "_moved")), F.create_map().cast("map<string,int>"))
-    out = out.withColumn(text_col, replaced(text, F.col(at), key, attempts))
+    out = docs.withColumn(at, mentions(text)).withColumn(text_col, replaced(text, F.col(at), key))
     return out.select(*docs.columns, *([F.size(at).alias(count_col)] if count_col else []))
 
 

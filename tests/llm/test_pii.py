@@ -39,7 +39,8 @@ def test_formats_and_coreference(spark):
     x, y = regex.findall("[0-9a-fA-F]{40}", got[3])
     assert x.upper() == y and x != "24be64439e3e49cf46b2d7c90f3602a3d0b907ff"
     m = got[4].split(" ")
-    assert m[0] == m[1] != m[2] and all("@" in w and "mail5" not in w for w in m)
+    assert m[0].lower() == m[1].lower() != m[2] and all(w.endswith(".example.com") and "mail5" not in w.lower() for w in m)
+    assert regex.match(r"[a-z]\.\d\d@[a-z]{4}\d\.[a-z]{7}\.[a-z]{3}\.example\.com$", m[0])
     names = regex.match(r"Mr\. (\w+) (\w+) met Mr\. (\w+), Frau (\w+), Госпожа (\w+) (\w+)$", got[5])
     assert names[2] == names[3] != names[4] and names[1] in pii.FIRST["latin", "m"] and names[5] in pii.FIRST["cyrillic", "f"]
     assert regex.match(r"\p{IsCyrillic}+$", names[6])
@@ -58,18 +59,62 @@ def test_permutations_are_one_to_one(spark):
     assert ips.select(pii.surrogate(F.col("m"), "k").alias("s")).distinct().count() == 5_000
 
 
-def test_clashes_are_moved(spark, monkeypatch):
-    texts = [f"write to user{i}@site.org now" for i in range(40)] + ["user3@site.org and USER3@site.org"]
-    plain = pii.drawn
-
-    def poor(canon, t, key, attempt):  # only eight first draws, then the real ones
-        return F.when(attempt == 0, F.concat(F.lit("same"), F.pmod(F.hash(canon), F.lit(8)).cast("string"), F.lit("@x.example.com"))).otherwise(plain(canon, t, key, attempt))
-
-    monkeypatch.setattr(pii, "drawn", poor)
-    got = run(spark, texts)
-    mails = [regex.search(r"\S+@\S+", x)[0] for x in got[:40]]
-    assert len(set(mails)) == 40 and 1 < sum(m.startswith("same") for m in mails) <= 8
-    assert got[40] == f"{mails[3]} and {mails[3].upper() if mails[3] != mails[3].lower() else mails[3]}"
+def test_one_to_one_on_letters(spark):
+    """Every text of a small class pattern: an image each, and none its own."""
+    df = spark.range(21 * 6 * 21).select(F.concat(*(F.substring(F.lit(a), (F.floor(F.col("id") / d) % len(a) + 1).cast("int"), F.lit(1)) for a, d in (("bcdfghjklmnpqrstvwxz"[:20], 1), ("aeiouy", 20), ("bcdfghjklmnpqrstvwxz"[:20], 120)))).alias("w")).distinct()
+    out = [(r.w, r.s) for r in df.select("w", pii.scrambled(F.col("w"), F.lit("last"), F.lit("last"), "k").alias("s")).collect()]
+    assert len({s for _, s in out}) == len(out) == 2400 and all(w[0] != s[0] for w, s in out)
+    assert {s for _, s in out} == {w for w, _ in out}
+    hexes = spark.range(3000).select(F.lpad(F.lower(F.hex("id")), 32, "0").alias("m"))
+    got = {r.s for r in hexes.select(pii.surrogate(F.col("m"), "k").alias("s")).collect()}
+    assert len(got) == 3000 and all(len(x) == 32 for x in got)
+    mails = spark.range(3000).select(F.concat(F.lit("u"), F.col("id") % 50, F.lit("@d"), F.floor(F.col("id") / 50), F.lit(".org")).alias("m"))
+    assert mails.select(pii.surrogate(F.col("m"), "k").alias("s")).distinct().count() == 3000
+
+
+def test_names_keep_together(spark):
+    """A thousand first names with three honorifics and one surname, and a thousand surnames."""
+    rng = __import__("random").Random(4)
+    word = lambda: "".join(rng.choice("bcdfgklmnprstvz") + rng.choice("aeiou") for _ in range(rng.randrange(1, 4))).capitalize() + rng.choice(["", "n", "s", "a"])
+    firsts = sorted({word() for _ in range(1500)} | {"John", "Tim", "Maria"})[:1000]
+    lasts = sorted({word() for _ in range(1500)})[:1000]
+    titles = ("Dr.", "Mrs.", "Mr.")
+    got = run(spark, [" and ".join(f"{t} {f} Smith" for t in titles) for f in firsts] + [f"Dr. {x}, Mr. Tim {x}, Ms {x.upper()}" for x in lasts] + ["Dr. Smith met Mrs. Smith Mr. Jones"])
+    new_first, surnames = set(), set()
+    for x in got[: len(firsts)]:
+        m = regex.match(r"Dr\. (\w+) (\w+) and Mrs\. (\w+) (\w+) and Mr\. (\w+) (\w+)$", x)
+        assert m and m[1] == m[3] == m[5]
+        new_first.add(m[1])
+        surnames |= {m[2], m[4], m[6]}
+    assert len(new_first) == len(firsts) and len(surnames) == 1 and "Smith" not in surnames
+    new_last = set()
+    for x in got[len(firsts) : -1]:
+        m = regex.match(r"Dr\. (\w+), Mr\. (\w+) (\w+), Ms (\w+)$", x)
+        assert m and m[1] == m[3] == m[4].capitalize()
+        new_last.add(m[1])
+    assert len(new_last) == len(lasts)
+    (smith,) = surnames
+    assert regex.match(rf"Dr\. {smith} met Mrs\. {smith} Mr\. \w+$", got[-1]) and "Jones" not in got[-1]
+
+
+def test_known_first_names_keep_their_gender():
+    names = pii.first_names("k")
+    of = {x.lower(): k for k, v in pii.FIRST.items() for x in v}
+    assert len(of) == sum(map(len, pii.FIRST.values())) == len(names) == len(set(names.values()))
+    assert all(of[a] == of[b.lower()] and a != b.lower() for a, b in names.items())
+
+
+def test_letters_of_other_scripts(spark):
+    got = run(spark, ["Mr. Հակոբյան, Frau Müller, Mr. O'Brien-Łukasz, Κύριος Παπαδόπουλος, Mrs. McDonald"])[0]
+    assert not regex.search("Հակոբյան|Müller|Brien|Łukasz|Παπαδόπουλος|McDonald", got)
+    assert regex.match(r"Mr\. \p{L}{8}, Frau \p{Lu}\p{Ll}{5}, Mr\. \p{Lu}'\p{Lu}\p{Ll}{4}-\p{Lu}\p{Ll}{5}, Κύριος \p{IsGreek}{12}, Mrs\. \p{Lu}\p{Ll}\p{Lu}\p{Ll}{5}$", got), got
+
+
+def test_no_collisions_on_given_table(spark):
+    found = pii.entities(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+    assert found.count() > 50 and pii.collisions(found).count() == 0
+    twice = spark.createDataFrame([("name", "a", "x"), ("name", "b", "x"), ("ip", "c", "y"), ("ip", "c", "z")], "type string, canon string, surrogate string")
+    assert {(r.type, r.entities) for r in pii.collisions(twice).collect()} == {("name", 2), ("ip", 2)}
 
 
 @pytest.mark.parametrize("sf", ["sf0.01"])
@@ -88,7 +133,7 @@ def test_given_table_against_brute_force(spark, sf):
             gap = x[at : m.start()]
             assert rest.startswith(gap)
             rest, at = rest[len(gap) :], m.end()
-            new = ANY.match(rest) if "@" not in m[0] else regex.match(r"[a-z]+(?:\.\d+)?@[a-z]{8}\.example\.com", rest, flags=regex.I)
+            new = ANY.match(rest) if "@" not in m[0] else regex.match(r"[\w.%+-]+@[\w.-]+?\.example\.com(?!\.\w)", rest)
             assert new, (m[0], rest[:60])
             images.setdefault(regex.sub(r"\W", "", m[0].lower()), set()).add(regex.sub(r"\W", "", new[0].lower()))
             assert new[0] != m[0]
