@@ -6,39 +6,46 @@ of the masks at its hash positions, so one lookup answers for all languages at o
 counted by language; a language whose filter is a share f full answers yes by chance with f^HASHES, so its count is
 corrected to (hits - n f^H) / (1 - f^H). The largest corrected count decides.
 
-Fit: only text and non-null lang of rows that are not held out, of at most about ``TRAIN_DOCS`` such rows chosen by hash of
-the id. n-gram counts stay distributed; at most ``PER_LANGUAGE`` n-gram hashes of each language come to the driver.
-At most 64 languages fit one mask word; the fit raises an error beyond that.
-
-Defined results: ``und`` with score 0 for null texts, texts without a letter, and if nothing could be learnt. Ties go to
-the language that is first in order. A text with letters but without any learned n-gram gets the first most frequent
-learned language with score 0. Texts are read whole; an empty table gives an empty table.
+Fit: only text and non-null lang of rows that are not held out, of at most about ``TRAIN_DOCS`` such rows a language, chosen by hash
+of the id, so a rare language is learnt from all that there is. n-gram counts stay distributed. An n-gram is typical of a language if its
+share there, times the part of its shares over all languages that is this one's, reaches ``TYPICAL``; the shares of a language sum
+to 1, so at most 1 / ``TYPICAL`` of its n-grams come to the driver, whatever the input. Masks have as many 64-bit words as the languages need.
+
+Defined results: ``und`` with score 0 for null texts, texts without a letter (digits, numerals and fractions are none), and if nothing
+could be learnt. Ties go to the language that is first in order. A text with letters but without any learned n-gram gets the first
+most frequent learned language with score 0. Texts are read whole; an empty table gives an empty table.
 """
 
 from __future__ import annotations
 
 import re
+import sys
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, held_out, materialize, pieces, read, sampled, segment_sums, text_columns
+from .common import bounded_batches, held_out, materialize, pieces, read, segment_sums, text_columns
 
-TRAIN_DOCS = 20_000
-PER_LANGUAGE = 4_000
+#: labelled rows of each language that the fit takes at most (expected number)
+TRAIN_DOCS = 10_000
+#: least weight of an n-gram among those of a language, which sum to 1 at most
+TYPICAL = 2e-5
 #: lengths of n-grams, in characters; a word's ends count as a space
 LENGTHS = (2, 3, 4)
-TABLE_BITS = 18
+#: bits of a filter for each n-gram in it
+ROOM = 16
 HASHES = 2
 UND = "und"
 
 # Fixed odd multipliers of the hash.
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], dtype=np.uint64)
-_NOT_LETTER = re.compile(r"[\W\d_]+")
+#: numerals and fractions, which are word characters to the pattern but no letters
+_NUMERALS = "".join(c for c in map(chr, range(0x80, sys.maxunicode + 1)) if c.isnumeric() and not c.isalpha() and not c.isdecimal())
+_NOT_LETTER = re.compile(rf"[\W\d_{_NUMERALS}]+")
 
 
 def gram_hashes(texts: list[str]) -> tuple[list[np.ndarray], np.ndarray]:
@@ -70,35 +77,38 @@ def gram_hashes(texts: list[str]) -> tuple[list[np.ndarray], np.ndarray]:
 @dataclass
 class Filters:
     languages: list[str]
-    table: np.ndarray  # masks by position, the least unsigned type that holds all languages
+    tables: list[np.ndarray]  # masks by position, for each 64 languages; the least unsigned type that holds them
     chance: np.ndarray  # by language, the chance of a false yes
     default: str
 
-    def masks(self, grams: np.ndarray) -> np.ndarray:
-        """For each n-gram hash the languages whose filters hold it, as a bitmask."""
-        shift = np.uint64(64 - TABLE_BITS)
-        m = self.table[(grams >> shift).astype(np.intp)]
-        for k in range(1, HASHES):
-            m = m & self.table[((grams * _MIX[k]) >> shift).astype(np.intp)]
-        return m
+    def masks(self, grams: np.ndarray) -> list[np.ndarray]:
+        """For each n-gram hash the languages whose filters hold it, as bitmasks of 64 languages each."""
+        out = []
+        for table in self.tables:
+            shift = np.uint64(65 - len(table).bit_length())
+            m = table[(grams >> shift).astype(np.intp)]
+            for k in range(1, HASHES):
+                m = m & table[((grams * _MIX[k]) >> shift).astype(np.intp)]
+            out.append(m)
+        return out
 
     def predict(self, texts: list[str]) -> list[tuple[str, float]]:
         if not self.languages:
             return [(UND, 0.0)] * len(texts)
-        n_lang = len(self.languages)
-        hits, total = np.zeros((len(texts), n_lang)), np.zeros(len(texts))
+        hits, total = np.zeros((len(texts), len(self.languages))), np.zeros(len(texts))
         grams, lengths = gram_hashes(texts)
         for g in grams:
             there = g != 0
-            m = np.where(there, self.masks(g), 0)
             total += segment_sums(there, lengths)
-            for j in range(n_lang):
-                hits[:, j] += segment_sums((m >> m.dtype.type(j)) & m.dtype.type(1), lengths)
+            for w, m in enumerate(self.masks(g)):
+                m = np.where(there, m, 0)
+                for j in range(min(64, len(self.languages) - 64 * w)):
+                    hits[:, 64 * w + j] += segment_sums((m >> m.dtype.type(j)) & m.dtype.type(1), lengths)
         right = np.maximum(0.0, (hits - total[:, None] * self.chance) / (1 - self.chance))
         best, top, rest = right.argmax(axis=1), right.max(axis=1), right.sum(axis=1)
         out = []
-        for i in range(len(texts)):
-            if not total[i]:
+        for i, text in enumerate(texts):
+            if not has_letter(text):
                 out.append((UND, 0.0))
             elif not top[i]:
                 out.append((self.default, 0.0))
@@ -107,29 +117,42 @@ class Filters:
         return out
 
 
+_LETTER = re.compile(rf"[^\W\d_{_NUMERALS}]")
+
+
 def has_letter(text: str | None) -> bool:
-    return bool(text) and any(map(str.isalpha, text))
+    return bool(text) and _LETTER.search(text) is not None
 
 
 def build(top: list[tuple[str, int]], sizes: dict[str, int]) -> Filters:
     """Filters from (language, signed n-gram hash) rows and the number of training rows by language."""
-    languages = sorted({x for x, _ in top})
-    if len(languages) > 64:
-        raise ValueError("a mask word holds at most 64 languages")
-    kind = next(t for t, width in ((np.uint8, 8), (np.uint16, 16), (np.uint32, 32), (np.uint64, 64)) if len(languages) <= width)
-    table, shift = np.zeros(1 << TABLE_BITS, dtype=kind), np.uint64(64 - TABLE_BITS)
-    for j, lang in enumerate(languages):
-        g = np.array([x for y, x in top if y == lang], dtype=np.int64).view(np.uint64)
-        for k in range(HASHES):
-            np.bitwise_or.at(table, ((g * _MIX[k] if k else g) >> shift).astype(np.intp), kind(1 << j))
-    fill = np.array([((table >> kind(j)) & kind(1)).mean() for j in range(len(languages))])
-    return Filters(languages, table, fill**HASHES, max(sorted(sizes), key=sizes.get) if sizes else UND)
+    held: dict[str, list[int]] = {}
+    for lang, gram in top:
+        held.setdefault(lang, []).append(gram)
+    languages = sorted(held)
+    bits = max(18, (ROOM * max(map(len, held.values()), default=1)).bit_length())
+    shift = np.uint64(64 - bits)
+    tables, fill = [], []
+    for w in range(0, len(languages), 64):
+        part = languages[w : w + 64]
+        kind = next(t for t, width in ((np.uint8, 8), (np.uint16, 16), (np.uint32, 32), (np.uint64, 64)) if len(part) <= width)
+        table = np.zeros(1 << bits, dtype=kind)
+        for j, lang in enumerate(part):
+            g = np.array(held[lang], dtype=np.int64).view(np.uint64)
+            for k in range(HASHES):
+                np.bitwise_or.at(table, ((g * _MIX[k] if k else g) >> shift).astype(np.intp), kind(1 << j))
+        fill += [((table >> kind(j)) & kind(1)).mean() for j in range(len(part))]
+        tables.append(table)
+    return Filters(languages, tables, np.array(fill) ** HASHES, max(sorted(sizes), key=sizes.get) if sizes else UND)
 
 
 def fit(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", bound: int = TRAIN_DOCS) -> Filters:
     rows = bounded_batches(docs).select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
     rows = rows.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    train = sampled(rows, bound, F.coalesce(F.col("doc_id").cast("string"), F.col("text"))).select("lang", "text")
+    # a row's chance to be taken follows from its language's number of rows: one number a language
+    number = materialize(rows.groupBy("lang").agg(F.count("*").alias("rows")), "languages")
+    hashed = F.pmod(F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.col("text")), F.lit(17)), F.lit(1 << 40))
+    train = rows.join(number, "lang").where(hashed < F.col("rows").cast("double") ** -1 * float(bound << 40)).select("lang", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -139,19 +162,15 @@ def fit(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang
                 for start, part in pieces([x for x, y in zip(texts, langs, strict=True) if y == lang]):
                     g = np.concatenate(gram_hashes(part)[0])
                     g, n = np.unique(g[g != 0], return_counts=True)
-                    rows = len(part)
-                    yield pa.RecordBatch.from_arrays([pa.array([lang] * (len(g) + 1)), pa.array(np.append(g.view(np.int64), 0)), pa.array(np.append(n, rows))], ["lang", "gram", "n"])
+                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g), pa.string()), pa.array(g.view(np.int64)), pa.array(n.astype(np.int64))], ["lang", "gram", "n"])
 
     counts = materialize(train.mapInArrow(run, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")), "grams")
-    sizes = {r.lang: r.n for r in counts.where("gram = 0").collect()}  # one row a language
-    grams = counts.where("gram <> 0")
-    # typical n-grams: the most frequent of each language, those first that it has more of than the others do
-    per = grams.groupBy("lang").agg(F.sum("n").alias("total"))
-    share = grams.join(F.broadcast(per), "lang").select("lang", "gram", (F.col("n") / F.col("total")).alias("share"), "n")
+    sizes = {r.lang: r["rows"] for r in number.collect()}  # one row a language
+    # typical n-grams: the frequent ones of each language that it has more of than the others do
+    per = counts.groupBy("lang").agg(F.sum("n").alias("total"))
+    share = counts.join(per, "lang").select("lang", "gram", (F.col("n") / F.col("total")).alias("share"))
     others = share.groupBy("gram").agg(F.sum("share").alias("all"))
-    weight = share.join(others, "gram").where("n > 1 or share > 1e-5").select("lang", "gram", (F.col("share") * F.col("share") / F.col("all")).alias("w"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.col("w").desc(), "gram"))
-    top = weight.withColumn("rank", rank).where(F.col("rank") <= PER_LANGUAGE).select("lang", "gram").collect()
+    top = share.join(others, "gram").where(F.col("share") * F.col("share") / F.col("all") >= TYPICAL).select("lang", "gram").collect()
     return build([(r.lang, r.gram) for r in top], sizes)
 
 
@@ -164,9 +183,8 @@ def identify(docs: DataFrame, filters: Filters, *, id_col: str = "doc_id", text_
             texts = batch.column(1).to_pylist()
             langs, scores = [], []
             for start, part in pieces(texts):
-                for text, (lang, score) in zip(part, shared.value.predict(part), strict=True):
-                    ok = lang != UND or not has_letter(text)
-                    langs.append(lang if ok else shared.value.default)
+                for lang, score in shared.value.predict(part):
+                    langs.append(lang)
                     scores.append(score)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 

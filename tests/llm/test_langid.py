@@ -12,8 +12,8 @@ def test_filter_answers_all_languages_and_has_no_false_no():
     a = a[a != 0]
     half = a[::2]
     f = g.build([("x", int(v)) for v in a.view(np.int64)] + [("y", int(v)) for v in half.view(np.int64)], {"x": 1, "y": 1})
-    m = f.masks(a)
-    assert (m & 1).all() and (f.masks(half) & 2).all()
+    (m,) = f.masks(a)
+    assert (m & 1).all() and (f.masks(half)[0] & 2).all()
     assert ((m & 2) > 0).mean() < 0.75
 
 
@@ -54,3 +54,55 @@ def test_corner_cases(spark):
     assert rest[3][1] in ("en", "de") and sorted(p for i, p in rest if i == 103) == ["de", "en"]
     assert g.identify(df.limit(0), f).count() == 0
     assert {r.lang_pred for r in g.identify(df, g.fit(df.limit(0))).collect()} == {"und"}
+
+
+def test_no_letters_no_language(spark):
+    df = spark.createDataFrame([(i, "the cat sat on the mat", "en") for i in range(20)], "doc_id long, text string, lang string")
+    f = g.fit(df)
+    for text in ("½ ² ³¼", "Ⅷ", "12 ٣", "_ - !", "\u0301"):
+        assert f.predict([text, "Ⅷ cat½"]) == [("und", 0.0), ("en", 1.0)], text
+    counts = [int((h != 0).sum()) for h in g.gram_hashes(["a²b"])[0]]
+    assert counts == [4, 2, 0]  # two words of one letter each
+
+
+def test_more_languages_than_bits():
+    texts = {f"l{i:03}": "".join(chr(0x4E00 + 7 * i + k) for k in range(6)) for i in range(150)}
+    top = []
+    for lang, text in texts.items():
+        grams = np.unique(np.concatenate(g.gram_hashes([text])[0]))
+        top += [(lang, int(v)) for v in grams[grams != 0].view(np.int64)]
+    f = g.build(top, {x: 1 for x in texts})
+    assert len(f.tables) == 3
+    assert [p for p, _ in f.predict(list(texts.values()))] == list(texts)
+
+
+def test_rare_language_is_learnt(spark):
+    rows = [(i, f"the cat sat on mat {i % 7}", "en") for i in range(3000)] + [(10_000 + i, "und der hund die katze", "de") for i in range(12)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    f = g.fit(df, bound=100)
+    assert f.languages == ["de", "en"] and f.predict(["der hund"])[0][0] == "de"
+
+
+def test_query_against_brute_force(spark):
+    """The prediction again from sets in place of filters: corrected counts differ from exact ones by chance only."""
+    d = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    train = [r for r in docs.collect() if r.lang is not None and r.text is not None and zlib.crc32(str(r.doc_id).encode()) % 5]
+    share, total = {}, {}
+    for r in train:
+        for h in g.gram_hashes([r.text])[0]:
+            for v, n in zip(*np.unique(h[h != 0], return_counts=True), strict=True):
+                share[r.lang, int(v)] = share.get((r.lang, int(v)), 0) + int(n)
+                total[r.lang] = total.get(r.lang, 0) + int(n)
+    every = {}
+    for (lang, v), n in share.items():
+        every[v] = every.get(v, 0.0) + n / total[lang]
+    sets = {lang: {v for (x, v), n in share.items() if x == lang and (n / total[lang]) ** 2 / every[v] >= g.TYPICAL} for lang in total}
+    got = {r.doc_id: r for r in g.op6_language_bitmask(spark, d).collect()}
+    same = 0
+    for r in docs.collect():
+        grams = [int(v) for h in g.gram_hashes([r.text or ""])[0] for v in h[h != 0]]
+        hits = {lang: sum(v in s for v in grams) for lang, s in sets.items()}
+        want = max(sorted(hits), key=hits.get) if g.has_letter(r.text) else "und"
+        same += want == got[r.doc_id].lang_pred
+    assert same >= 0.995 * len(got)
