@@ -11,6 +11,7 @@ there are as many codes as bring the chance that all miss under ``MISS``, and at
 shared on average. Vectors in no filter are compared with all others, block by block, and so are all vectors of a
 dimension that has at most ``CHUNK`` of them. Recall was measured at the least cosine and against all pairs (see README and the tests).
 
+Vectors of doubles stay doubles, others are compared as floats, each in double precision. Vectors of one component are taken by their sign.
 Copies of a vector are one entry with a weight. A filter with more than ``CHUNK`` entries is split into chunks, and each
 pair of its chunks is a group of its own, so no group has more than 2 ``CHUNK`` rows however dense a region is. A pair that shares
 several filters is counted in the least of them only. Groups send on counts and the edges of spanning stars, not pairs.
@@ -32,6 +33,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import bounded_batches, materialize, read
 from .components import connected_components
@@ -153,7 +155,7 @@ def _matrix(column: pa.Array) -> np.ndarray:
 
 def _filters(distinct: DataFrame, plans: dict[int, Plan | None]) -> DataFrame:
     """(dim, embedding, node, weight, filters) of every distinct vector; without a plan a dimension's vectors are in none."""
-    schema = "dim int, embedding array<float>, node long, weight long, filters array<long>"
+    schema = f"dim int, embedding {distinct.schema['embedding'].dataType.simpleString()}, node long, weight long, filters array<int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -161,26 +163,37 @@ def _filters(distinct: DataFrame, plans: dict[int, Plan | None]) -> DataFrame:
             for dim in np.unique(sizes).tolist():
                 part = batch.filter(pa.array(sizes == dim))
                 p = plans[dim]
-                found = filters(unit(_matrix(part.column(1))), p) if p else [np.array([NONE])] * len(part)
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(found, pa.list_(pa.int64()))], [*part.schema.names, "filters"])
+                x = unit(_matrix(part.column(1)))
+                found = filters(x, p) if p else [np.array([NONE])] * len(part)
+                size = np.cumsum([0, *map(len, found)])
+                ids = pa.ListArray.from_arrays(pa.array(size, pa.int32()), pa.array(np.concatenate(found), pa.int32()))
+                yield pa.RecordBatch.from_arrays([*part.columns, ids], [*part.schema.names, "filters"])
 
     return distinct.select("dim", "embedding", "node", "weight").mapInArrow(run, schema)
 
 
-def group_links(within: bool, left: np.ndarray, x: np.ndarray, filters: list[np.ndarray], here: int, weight: np.ndarray, least: float = LEAST) -> tuple[np.ndarray, np.ndarray]:
-    """For one group: each row's linked weight among the pairs that belong here, and the least row of its linked part.
+def close_pairs(within: bool, left: np.ndarray, x: np.ndarray, least: float) -> np.ndarray | None:
+    """Which rows of a group are linked; None if none are.
 
     ``left`` marks the rows of the first chunk; pairs are within it if ``within``, else between it and the other chunk.
     """
-    n = len(x)
-    close = x @ x.T >= least
-    np.fill_diagonal(close, False)
-    if not within:
-        close &= left[:, None] != left[None, :]
+    if within:
+        close = x @ x.T >= least
+        np.fill_diagonal(close, False)
+        return close if close.any() else None
+    part = x[left] @ x[~left].T >= least
+    if not part.any():
+        return None
+    close = np.zeros((len(x), len(x)), dtype=bool)
+    close[np.ix_(left, ~left)] = part
+    return close | close.T
+
+
+def group_links(close: np.ndarray, filters: list[np.ndarray], here: int, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For one group: each row's linked weight among the pairs that belong here, and the least row of its linked part."""
+    n = len(close)
     label = np.arange(n)
     counted = np.zeros(n, dtype=np.int64)
-    if not close.any():
-        return counted, label
     # a pair belongs to the least filter that it shares
     size = np.array([np.searchsorted(f, here) for f in filters])
     earlier = np.concatenate([f[:k] for f, k in zip(filters, size, strict=True)]) if size.sum() else np.zeros(0, np.int64)
@@ -217,22 +230,29 @@ def _meet(rows: DataFrame, least: float) -> DataFrame:
     grouped = grouped.unionByName(_none_with_rest(rows).select(grouped.columns))
     keys = ["dim", "f", "i", "j"]
 
-    def solve(part: pa.Table) -> pa.RecordBatch | None:
-        filters = [np.asarray(f.values) for f in part.column("filters").combine_chunks()] if len(part) > 1 else []
+    def solve(part: pa.RecordBatch | pa.Table) -> pa.RecordBatch | None:
         if len(part) < 2:
             return None
-        node, weight = np.asarray(part.column("node")), np.asarray(part.column("weight"))
-        order = np.argsort(node, kind="stable")
-        x = unit(_matrix(part.column("embedding").combine_chunks()))[order]
+        column = lambda name: c.combine_chunks() if isinstance(c := part.column(name), pa.ChunkedArray) else c
         i, j = part.column("i")[0].as_py(), part.column("j")[0].as_py()
-        left = (np.asarray(part.column("c")) == i)[order]
-        counted, label = group_links(i == j, left, x, [filters[k] for k in order], part.column("f")[0].as_py(), weight[order], least)
-        use = np.flatnonzero((counted > 0) | (label != np.arange(len(order))))
-        node = node[order]
-        return pa.RecordBatch.from_arrays([pa.array(node[use]), pa.array(counted[use]), pa.array(node[label[use]])], ["node", "links", "root"]) if len(use) else None
+        left = np.asarray(column("c")) == i
+        x = unit(_matrix(column("embedding")))
+        close = close_pairs(i == j, left, x, least)
+        if close is None:
+            return None
+        # only linked rows go on, the first node first
+        node = np.asarray(column("node"))
+        rows = np.flatnonzero(close.any(axis=1))
+        rows = rows[np.argsort(node[rows], kind="stable")]
+        node, weight = node[rows], np.asarray(column("weight"))[rows]
+        lists = column("filters")
+        begin, ids = np.asarray(lists.offsets), np.asarray(lists.values)
+        counted, label = group_links(close[np.ix_(rows, rows)], [ids[begin[k] : begin[k + 1]] for k in rows], part.column("f")[0].as_py(), weight)
+        return pa.RecordBatch.from_arrays([pa.array(node), pa.array(counted), pa.array(node[label])], ["node", "links", "root"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
+        joined = lambda parts: parts[0] if len(parts) == 1 else pa.Table.from_batches(parts)
         last = None
         for batch in batches:
             if not len(batch):
@@ -242,12 +262,12 @@ def _meet(rows: DataFrame, least: float) -> DataFrame:
             for a, b in zip(cut, cut[1:], strict=False):
                 now = tuple(k[a])
                 if now != last and held:
-                    if (got := solve(pa.Table.from_batches(held))) is not None:
+                    if (got := solve(joined(held))) is not None:
                         yield got
                     held = []
                 held.append(batch.slice(a, b - a))
                 last = now
-        if held and (got := solve(pa.Table.from_batches(held))) is not None:
+        if held and (got := solve(joined(held))) is not None:
             yield got
 
     return grouped.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "node long, links long, root long")
@@ -258,7 +278,7 @@ def _none_with_rest(rows: DataFrame) -> DataFrame:
     none = F.get("filters", F.lit(0)) == NONE
     size = rows.groupBy("dim").agg(F.count_if(none).alias("n"), F.count_if(~none).alias("m")).where("n > 0 AND m > 0")
     chunks = lambda n: F.ceil(F.col(n) / CHUNK).cast("int")
-    both = rows.join(F.broadcast(size), "dim").withColumn("f", F.lit(REST).cast("long")).withColumn("n", chunks("n")).withColumn("m", chunks("m"))
+    both = rows.join(F.broadcast(size), "dim").withColumn("f", F.lit(REST)).withColumn("n", chunks("n")).withColumn("m", chunks("m"))
     hashed = lambda k: F.pmod(F.xxhash64("embedding"), F.col(k)).cast("int")
     left = both.where(none).withColumn("i", hashed("n")).withColumn("c", F.col("i")).withColumn("j", F.explode(F.sequence(F.col("n"), F.expr("n + m - 1"))))
     right = both.where(~none).withColumn("j", F.col("n") + hashed("m")).withColumn("c", F.col("j")).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
@@ -267,11 +287,13 @@ def _none_with_rest(rows: DataFrame) -> DataFrame:
 
 def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str = "embedding", least: float = LEAST, cap: int = CAP, shared: int = SHARED) -> DataFrame:
     """One row a vector: vec_id, n_links, component_id, kept."""
-    rows = bounded_batches(vectors).select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<float>").alias("embedding"))
+    kind = "array<float>" if vectors.select(vector_col).schema[0].dataType == T.ArrayType(T.FloatType()) else "array<double>"
+    rows = bounded_batches(vectors).select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast(kind).alias("embedding"))
     bad = lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))
-    ok = F.col("vec_id").isNotNull() & F.col("embedding").isNotNull() & ~F.exists("embedding", bad) & F.exists("embedding", lambda x: x != 0) & (F.size("embedding") >= 2)
+    ok = F.col("vec_id").isNotNull() & F.col("embedding").isNotNull() & ~F.exists("embedding", bad) & F.exists("embedding", lambda x: x != 0)
     rows = rows.select("vec_id", "embedding", F.coalesce(ok, F.lit(False)).alias("ok"))
-    good = rows.where("ok")
+    # a single component has two directions only
+    good = rows.where("ok").withColumn("embedding", F.when(F.size("embedding") == 1, F.transform("embedding", lambda x: F.signum(x).cast(kind[6:-1]))).otherwise(F.col("embedding")))
     distinct = materialize(good.groupBy("embedding").agg(F.min("vec_id").alias("node"), F.count("*").alias("weight")).withColumn("dim", F.size("embedding")), "vectors")
     sizes = distinct.groupBy("dim").agg(F.count("*").alias("n")).collect()  # one row a dimension
     plans = {r.dim: plan(r.n, least, cap, shared, r.dim) if r.n > CHUNK else None for r in sizes}

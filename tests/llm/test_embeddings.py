@@ -2,6 +2,7 @@ import math
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from cohortfrag.llm import embeddings as e
 
@@ -117,3 +118,16 @@ def test_vectors_in_no_filter_are_compared_with_all(spark, monkeypatch, height):
     df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
     got = {r.vec_id: r.n_links for r in e.near_duplicates(df).collect()}
     assert all(got[i] <= want[i][0] for i in ids) and all(got[i] == want[i][0] for i in bare)
+
+
+def test_doubles_and_single_components(spark):
+    rows = [(1, [1e200, 1.0]), (2, [2e200, 1.0]), (3, [1e-60, 0.0]), (4, [1e-60, 0.0]), (5, [1.0]), (6, [2.0]), (7, [-3.0]), (8, [0.0]), (9, [-1e-300])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {r.vec_id: (r.n_links, r.component_id) for r in e.near_duplicates(df).collect()}
+    assert got == {1: (3, 1), 2: (3, 1), 3: (3, 1), 4: (3, 1), 5: (1, 5), 6: (1, 5), 7: (1, 7), 8: (0, 8), 9: (1, 7)}
+    many = spark.range(2000).select(F.col("id").alias("vec_id"), F.array((F.col("id") - 700).cast("double")).alias("embedding"))
+    got = e.near_duplicates(many).groupBy("component_id", "n_links").count().collect()
+    assert {(r.component_id, r.n_links, r["count"]) for r in got} == {(0, 699, 700), (700, 0, 1), (701, 1298, 1299)}
+    near = 0.9 + 1e-12
+    pair = spark.createDataFrame([(1, [1.0, 0.0]), (2, [near, math.sqrt(1 - near**2)]), (3, [0.9 - 1e-9, -math.sqrt(1 - (0.9 - 1e-9) ** 2)])], "vec_id long, embedding array<double>")
+    assert {r.vec_id: r.n_links for r in e.near_duplicates(pair).collect()} == {1: 1, 2: 1, 3: 0}
