@@ -1,7 +1,7 @@
 """BPE encoding and decoding with a segment tree over adjacent pair ranks.
 
 A word's symbols are the leaves' left ends: leaf i holds the merge rank of symbol i with the next living symbol, and
-every inner node the least (rank, position) below it. The root is thus the leftmost lowest-rank merge; applying it
+every inner node of the binary tree the least (rank, position) below it. Every word goes through it, short or long. The root is thus the leftmost lowest-rank merge; applying it
 changes at most three leaves, each updated along one path. A word of n symbols costs O(n log n), however long it is.
 
 Behaviour of :func:`encode_documents`: null text counts as empty and gives no ids and the digest of nothing; repeated
@@ -34,8 +34,6 @@ SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 #: Word encodings that a worker remembers at most; the memo is emptied when it is full.
 MEMO = 300_000
-#: Children of a tree node; a word of no more symbols is a root with its leaves.
-WIDE = 64
 _FAR = 1 << 62
 
 
@@ -47,26 +45,29 @@ def byte_letters() -> dict[int, str]:
 
 
 class PairTree:
-    """Least key over the leaves of a tree with up to ``WIDE`` children a node, with point updates along one path."""
+    """Least key over the leaves of a binary tree in one array (the children of node i are 2i and 2i + 1), with point updates."""
 
     def __init__(self, keys: list[int]):
-        self.levels = [keys]
-        while len(keys) > WIDE:
-            keys = [min(keys[i : i + WIDE]) for i in range(0, len(keys), WIDE)]
-            self.levels.append(keys)
+        self.leaves = n = 1 << max(0, len(keys) - 1).bit_length()
+        self.nodes = nodes = [_FAR] * n + keys + [_FAR] * (n - len(keys))
+        for i in range(n - 1, 0, -1):
+            a, b = nodes[2 * i], nodes[2 * i + 1]
+            nodes[i] = a if a < b else b
 
     def root(self) -> int:
-        return min(self.levels[-1])
+        return self.nodes[1]
 
     def put(self, i: int, key: int) -> None:
-        levels = self.levels
-        levels[0][i] = key
-        for low, high in zip(levels, levels[1:]):
-            i //= WIDE
-            key = min(low[i * WIDE : (i + 1) * WIDE])
-            if high[i] == key:
+        nodes = self.nodes
+        i += self.leaves
+        nodes[i] = key
+        while i > 1:
+            other = nodes[i ^ 1]
+            i >>= 1
+            key = key if key < other else other
+            if nodes[i] == key:
                 return
-            high[i] = key
+            nodes[i] = key
 
 
 class _Memo(dict):
@@ -108,42 +109,28 @@ class Bpe:
 
     def merge(self, ids: list[int]) -> list[int]:
         """Apply merges to one word's symbols, lowest rank first and leftmost among equals."""
-        return self._merge_leaves(ids) if len(ids) <= WIDE else self._merge_tree(ids)
-
-    def _merge_leaves(self, ids: list[int]) -> list[int]:
-        """The tree of one node: its leaves in two short lists that close up after each merge."""
-        get = self.merges.get
-        keys = [get(pair, _FAR) for pair in zip(ids, ids[1:])]
-        while keys and (top := min(keys)) != _FAR:
-            i = keys.index(top)
-            ids[i] = top & 0xFFFFFFFF
-            del ids[i + 1], keys[i]
-            if i:
-                keys[i - 1] = get((ids[i - 1], ids[i]), _FAR)
-            if i < len(keys):
-                keys[i] = get((ids[i], ids[i + 1]), _FAR)
-        return ids
-
-    def _merge_tree(self, ids: list[int]) -> list[int]:
         n, get = len(ids), self.merges.get
-        # a leaf's key: rank, then position; the merged id is looked up again when it is applied
-        tree = PairTree([(_FAR if (m := get((ids[i], ids[i + 1]))) is None else (m >> 32 << 32) | i) for i in range(n - 1)])
+        # a leaf's key: rank, then position
+        keys = [(m >> 32 << 32) | i if (m := get(pair)) is not None else _FAR for i, pair in enumerate(zip(ids, ids[1:]))]
+        if not keys or min(keys) == _FAR:
+            return ids
+        tree = PairTree(keys)
+        put, nodes = tree.put, tree.nodes
         after, before = [*range(1, n), -1], [-1, *range(n - 1)]
-        while (top := tree.root()) != _FAR:
+        while (top := nodes[1]) != _FAR:
             i = top & 0xFFFFFFFF
             j = after[i]
-            ids[i] = get((ids[i], ids[j])) & 0xFFFFFFFF
+            new = ids[i] = get((ids[i], ids[j])) & 0xFFFFFFFF
             ids[j] = -1
             k = after[i] = after[j]
             if k >= 0:
                 before[k] = i
-                tree.put(i, _FAR if (m := get((ids[i], ids[k]))) is None else (m >> 32 << 32) | i)
+                put(i, (m >> 32 << 32) | i if (m := get((new, ids[k]))) is not None else _FAR)
+                put(j, _FAR)
             else:
-                tree.put(i, _FAR)
-            if j < n - 1:
-                tree.put(j, _FAR)
+                put(i, _FAR)
             if (p := before[i]) >= 0:
-                tree.put(p, _FAR if (m := get((ids[p], ids[i]))) is None else (m >> 32 << 32) | p)
+                put(p, (m >> 32 << 32) | p if (m := get((ids[p], new))) is not None else _FAR)
         return [x for x in ids if x >= 0]
 
     def word(self, word: str) -> bytes:

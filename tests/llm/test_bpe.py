@@ -46,14 +46,26 @@ def test_tree_is_leftmost_lowest():
         keys[i] = rng.randrange(1000)
         tree.put(i, keys[i])
     assert tree.root() == min(keys)
+    for n in range(1, 20):
+        assert bpe.PairTree(list(range(n, 0, -1))).root() == 1
 
 
-def test_leaves_and_tree_agree(both):
+def plain_merge(own, ids):
+    """The least rank, leftmost first, found by looking at all pairs each time."""
+    while True:
+        best = min(((own.merges[pair] >> 32, i) for i, pair in enumerate(zip(ids, ids[1:])) if pair in own.merges), default=None)
+        if best is None:
+            return ids
+        i = best[1]
+        ids = [*ids[:i], own.merges[ids[i], ids[i + 1]] & 0xFFFFFFFF, *ids[i + 2 :]]
+
+
+def test_tree_against_scan(both):
     own, _ = both
     rng = random.Random(3)
-    for _ in range(200):
-        ids = [own.inner[rng.choice(b"etaonishr")] for _ in range(rng.randrange(2, 60))]
-        assert own._merge_leaves(list(ids)) == own._merge_tree(list(ids))
+    for n in [*range(0, 12)] * 30 + [63, 64, 65, 128, 300]:
+        ids = [own.inner[rng.choice(b"etaonishr")] for _ in range(n)]
+        assert own.merge(list(ids)) == plain_merge(own, ids)
 
 
 def test_documents(spark, both):
