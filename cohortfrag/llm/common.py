@@ -103,3 +103,10 @@ def text_columns(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def concat_lengths(parts: Iterable[bytes]) -> tuple[bytes, np.ndarray]:
     parts = list(parts)
     return b"".join(parts), np.fromiter(map(len, parts), dtype=np.int64, count=len(parts))
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, longer if the table has such a column."""
+    while name.lower() in map(str.lower, df.columns):
+        name += "_"
+    return name

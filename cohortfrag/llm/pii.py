@@ -29,7 +29,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import read
+from .common import free_name, read
 
 KEY = "corpus-surrogates"
 
@@ -270,19 +270,12 @@ def replaced(text: Column, found: Column, key: str = KEY) -> Column:
     return F.when(F.size(found) > 0, whole).otherwise(text)
 
 
-def _free(docs: DataFrame, name: str) -> str:
-    """``name``, longer if the table has such a column."""
-    while name.lower() in map(str.lower, docs.columns):
-        name += "_"
-    return name
-
-
 def replace_column(docs: DataFrame, *, text_col: str = "text", key: str = KEY, count_col: str | None = None) -> DataFrame:
     """``docs`` with surrogates in its text column; all other columns and rows as they are.
 
     ``count_col`` adds a column with the number of mentions.
     """
-    text, at = F.col(text_col).cast("string"), _free(docs, "_mentions")
+    text, at = F.col(text_col).cast("string"), free_name(docs, "_mentions")
     # a column of its own: the pattern then runs once for all that need its matches
     out = docs.withColumn(at, mentions(text)).withColumn(text_col, replaced(text, F.col(at), key))
     return out.select(*docs.columns, *([F.size(at).alias(count_col)] if count_col else []))

@@ -1,11 +1,15 @@
 """SimHash near-dedup through a byte-position inverted index with count filtering.
 
 Fingerprints within 2 bits differ in at most 2 of their 8 bytes, so they share at least 6 positional bytes: that is the
-guaranteed minimum of the count filter. A tally over single positional bytes would need posting lists of N / 256
-entries. The index therefore has one posting list for each choice of 6 positions and their 6 values: a pair meets in a
-list exactly if its tally of shared positional bytes reaches 6, and it meets in C(tally, 6) lists. A list's entries
-differ only in the two bytes left over, so it has at most 65,536 distinct fingerprints whatever the data, and the
-verification looks up the at most 136 neighbours within 2 bits of each entry instead of comparing all pairs.
+guaranteed minimum of the count filter. The index has posting lists of positional bytes; in each list the shared positional
+bytes of its pairs are tallied, pairs that reach the minimum are kept and verified by their bits.
+
+A list of one byte would hold N / 256 entries, so a list's key takes as many of a fingerprint's bytes, ``depth``, as make lists of
+about ``USUAL`` entries among evenly spread fingerprints. A pair that shares 6 of 8 positions is met in the list of its first shared ones:
+the j-th of them is at most position j + 1 (from 0), so C(depth + 2, depth) choices of positions are enough: 3, 6, 10 lists for a
+fingerprint at depth 1, 2, 3. A list of more than ``LONG`` entries, as of texts with much in common, is extended to all six
+positions that a pair shares at least; its entries then differ only in the two bytes left over, so it has at most 65,536
+distinct fingerprints whatever the data, and the verification looks up the at most 136 neighbours within 2 bits of each entry.
 
 Each list sends on the edges of a spanning star for each of its linked parts, never all pairs; copies with one
 fingerprint are a single entry. Components come from :mod:`components`.
@@ -19,15 +23,23 @@ from itertools import combinations, repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, read, text_columns
+from .common import bounded_batches, free_name, materialize, read, text_columns
 from .components import connected_components
 
 SHINGLE = 3
 SEED = 42
 BITS = 2
+BYTES = 8
+#: positional bytes that linked fingerprints share at least
+SHARED = BYTES - BITS
+#: entries of a posting list among evenly spread fingerprints, and of lists that are extended
+USUAL = 32
+LONG = 512
+#: entries whose lists are worked on together
+TOGETHER = 1 << 13
 
 #: bits set in each value of a byte, by bit
 _BYTE_BITS = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
@@ -93,52 +105,102 @@ def _linked_parts(rest: np.ndarray) -> np.ndarray:
         label = new
 
 
-def _list_edges(part: np.ndarray, key: np.ndarray, node: np.ndarray, rest: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Star edges of the posting lists in arrays that are sorted by (part, key)."""
+def _spanning(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Least index of each one's connected part."""
+    label = np.arange(n)
+    while len(a):
+        low = np.minimum(label[a], label[b])
+        new = label.copy()
+        np.minimum.at(new, a, low)
+        np.minimum.at(new, b, low)
+        new = new[new]
+        if (new == label).all():
+            break
+        label = new
+    return label
+
+
+def list_edges(part: np.ndarray, key: np.ndarray, fp: np.ndarray, node: np.ndarray, deepest: int) -> tuple[np.ndarray, np.ndarray]:
+    """Star edges of whole posting lists; parts from ``deepest`` on have keys of all six positions."""
+    order = np.lexsort((node, key, part))
+    part, key, fp, node = part[order], key[order], fp[order].view(np.uint64), node[order]
+    n = len(key)
     new = np.flatnonzero(np.concatenate([[True], (key[1:] != key[:-1]) | (part[1:] != part[:-1])]))
-    size = np.diff(np.append(new, len(key)))
-    us, vs = [], []
-    two = new[size == 2]
-    ok = np.bitwise_count(rest[two] ^ rest[two + 1]) <= BITS
-    us.append(node[two[ok]])
-    vs.append(node[two[ok] + 1])
-    for start, n in zip(new[size > 2].tolist(), size[size > 2].tolist(), strict=True):
-        order = np.argsort(node[start : start + n], kind="stable")
-        ids, values = node[start : start + n][order], rest[start : start + n][order]
-        label = _linked_parts(values)
-        off = np.flatnonzero(label != np.arange(n))
-        us.append(ids[off])
-        vs.append(ids[label[off]])
-    return np.concatenate(us), np.concatenate(vs)
-
-
-def links(distinct: DataFrame) -> DataFrame:
+    size = np.diff(np.append(new, n))
+    end = np.repeat(new + size, size)
+    long = (size > LONG) & (part[new] >= deepest)
+    at = np.flatnonzero(~np.repeat(long, size))
+    firsts, seconds = [], []
+    for d in range(1, int(size[~long].max(initial=1))):
+        at = at[at + d < end[at]]
+        differ = fp[at] ^ fp[at + d]
+        tally = (differ.view(np.uint8).reshape(-1, BYTES) == 0).sum(axis=1)
+        met = np.flatnonzero(tally >= SHARED)
+        met = at[met[np.bitwise_count(differ[met]) <= BITS]]
+        firsts.append(met)
+        seconds.append(met + d)
+    label = _spanning(n, np.concatenate([np.zeros(0, np.int64), *firsts]), np.concatenate([np.zeros(0, np.int64), *seconds]))
+    for a, k in zip(new[long].tolist(), size[long].tolist(), strict=True):
+        left = [p for p in range(BYTES) if p not in POSITIONS[SHARED][part[a] - deepest]]
+        rest = sum((fp[a : a + k] >> np.uint64(8 * p) & np.uint64(255)) << np.uint64(8 * i) for i, p in enumerate(left)).astype(np.int64)
+        label[a : a + k] = a + _linked_parts(rest)
+    off = np.flatnonzero(label != np.arange(n))
+    return node[off], node[label[off]]
+
+
+#: By depth: the choices of positions, one of which holds the first shared positions of any linked pair.
+POSITIONS = {w: [c for c in combinations(range(BYTES), w) if all(p <= j + BITS for j, p in enumerate(c))] for w in range(1, SHARED + 1)}
+
+
+def depth(n: int) -> int:
+    """Bytes of a key among n fingerprints."""
+    return next((w for w in range(1, SHARED) if n <= USUAL * 256**w), SHARED)
+
+
+def postings(distinct: DataFrame, w: int) -> DataFrame:
+    """(part, key, fp, node): every fingerprint in the lists of its bytes at each choice of w positions."""
+    return distinct.select("fp", "node", F.explode(F.array(*_keys(w))).alias("e")).select("e.part", "e.key", "fp", "node")
+
+
+def _keys(w: int, first: int = 0, under: int | None = None) -> list:
+    """Parts and keys of depth w; with ``under`` also the part of that depth that they extend."""
+    out = []
+    for part, c in enumerate(POSITIONS[w]):
+        mask = sum(255 << (8 * p) for p in c)
+        mask = mask - (1 << 64) if mask >= 1 << 63 else mask
+        more = [] if under is None else [F.lit(POSITIONS[under].index(c[:under])).alias("under")]
+        out.append(F.struct(F.lit(first + part).alias("part"), F.col("fp").bitwiseAND(F.lit(mask)).alias("key"), *more))
+    return out
+
+
+def links(distinct: DataFrame, n: int | None = None) -> DataFrame:
     """Spanning edges (u, v) between the nodes of (fp, node), fp distinct, whose fingerprints differ in at most 2 bits."""
-    entries = []
-    for part, (i, j) in enumerate(combinations(range(8), 2)):
-        keep = ~((255 << (8 * i)) | (255 << (8 * j))) & 0xFFFFFFFFFFFFFFFF
-        keep = keep - (1 << 64) if keep >= 1 << 63 else keep
-        rest = F.shiftrightunsigned("fp", 8 * i).bitwiseAND(F.lit(255)) + F.shiftrightunsigned("fp", 8 * j).bitwiseAND(F.lit(255)) * 256
-        entries.append(F.struct(F.lit(part).alias("part"), F.col("fp").bitwiseAND(F.lit(keep)).alias("key"), rest.cast("int").alias("rest")))
-    index = distinct.select("node", F.explode(F.array(*entries)).alias("e")).select("e.part", "e.key", "e.rest", "node")
+    w = depth(distinct.count() if n is None else n)
+    index, deepest = postings(distinct, w), 0
+    if w < SHARED:
+        deepest = len(POSITIONS[w])
+        long = materialize(index.groupBy("part", "key").agg(F.count("*").alias("n")).where(F.col("n") > LONG).select("part", "key"), "long-lists")
+        if not long.isEmpty():
+            held = index.join(long, ["part", "key"], "left_semi")
+            deep = held.select("fp", "node", F.explode(F.filter(F.array(*_keys(SHARED, deepest, w)), lambda e: e["under"] == F.col("part"))).alias("e"))
+            index = index.join(long, ["part", "key"], "left_anti").unionByName(deep.select("e.part", "e.key", "fp", "node"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] | None = None
+        held: list[list[np.ndarray]] = []
+        size = 0
         for batch in batches:
-            now = [batch.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1, 3, 2)]
-            if held is not None:
-                now = [np.concatenate([a, b]) for a, b in zip(held, now, strict=True)]
-            if not len(now[0]):
+            held.append([batch.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in range(4)])
+            size += len(batch)
+            if size < TOGETHER:
                 continue
+            now = [np.concatenate(x) for x in zip(*held, strict=True)]
             # the last list may go on in the next batch
             tail = int(np.flatnonzero(np.concatenate([[True], (now[1][1:] != now[1][:-1]) | (now[0][1:] != now[0][:-1])]))[-1])
-            held = [x[tail:] for x in now]
+            held, size = [[x[tail:] for x in now]], size - tail
             if tail:
-                u, v = _list_edges(*(x[:tail] for x in now))
-                yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
-        if held is not None and len(held[0]):
-            u, v = _list_edges(*held)
-            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in list_edges(*(x[:tail] for x in now), deepest)], ["u", "v"])
+        if size:
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in list_edges(*(np.concatenate(x) for x in zip(*held, strict=True)), deepest)], ["u", "v"])
 
     return index.repartition("part", "key").sortWithinPartitions("part", "key").mapInArrow(run, "u long, v long")
 
@@ -162,11 +224,28 @@ def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     return out.unionByName(rest).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
-    """Rows of ``docs`` whose document is the first of its group; of rows that repeat an id one stays, null ids all stay."""
-    first = near_duplicates(docs).where("doc_id = component_id").select("doc_id").distinct()
-    kept = docs.where("doc_id is not null").join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id is null"))
+def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Rows of ``docs`` with one of each group of linked fingerprints; rows with a null id all stay.
+
+    Here a text is a node by its fingerprint, not by its id, so rows that repeat an id with other texts are not merged. The row
+    that stays has the least id of the group, then the least fingerprint; of rows equal in both, the first by a hash of all columns.
+    """
+
+    @F.pandas_udf("long")
+    def marked(texts):
+        return texts.map(lambda x: fingerprint(bytes(x) if x is not None else None)).astype("uint64").astype("int64")
+
+    at, first, its_id, its_fp = (free_name(docs, x) for x in ("_fp", "_first", "_kept_id", "_kept_fp"))
+    rows = materialize(bounded_batches(docs).withColumn(at, marked(F.col(text_col).cast("string").cast("binary"))), "marked")
+    known = rows.select(F.col(id_col).cast("long").alias("doc_id"), F.col(at).alias("fp")).where("doc_id is not null")
+    nodes = materialize(known.groupBy("fp").agg(F.min("doc_id").alias("doc_id")).withColumn("node", F.col("fp")), "nodes")
+    found = connected_components(links(nodes.select("fp", "node")))
+    kept = nodes.join(found, "node", "left").groupBy(F.coalesce("component", "node").alias("c")).agg(F.min(F.struct("doc_id", "fp")).alias("k")).select(F.col("k.doc_id").alias(its_id), F.col("k.fp").alias(its_fp))
+    same = (F.col(id_col).cast("long") == F.col(its_id)) & (F.col(at) == F.col(its_fp))
+    here = rows.where(F.col(id_col).cast("long").isNotNull()).join(kept, same, "left_semi")
+    order = Window.partitionBy(F.col(id_col).cast("long"), F.col(at)).orderBy(F.xxhash64(*docs.columns), F.col(text_col))
+    here = here.withColumn(first, F.row_number().over(order)).where(F.col(first) == 1)
+    return here.select(*docs.columns).unionByName(rows.where(F.col(id_col).cast("long").isNull()).select(*docs.columns))
 
 
 def op5_simhash_positional_index(spark: SparkSession, sf_dir: str) -> DataFrame:

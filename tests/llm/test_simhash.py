@@ -1,7 +1,9 @@
 import random
 
 import numpy as np
+import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from cohortfrag.llm import simhash
 from cohortfrag.llm.components import connected_components
@@ -61,10 +63,25 @@ def test_linked_parts_large_and_small_agree():
         assert (got == label).all()
 
 
-def test_links_find_all_planted_neighbours(spark):
+def test_first_shared_positions_are_covered():
+    from itertools import combinations
+
+    for shared in combinations(range(8), 6):
+        for w, choices in simhash.POSITIONS.items():
+            assert shared[:w] in choices
+    assert [len(simhash.POSITIONS[w]) for w in range(1, 7)] == [3, 6, 10, 15, 21, 28]
+    assert [simhash.depth(n) for n in (0, 8192, 8193, 2_000_000, 10**9, 10**16)] == [1, 1, 2, 2, 4, 6]
+
+
+@pytest.mark.parametrize("usual, long", [(32, 512), (1, 512), (32, 6), (10**9, 40)])
+def test_links_find_all_planted_neighbours(spark, monkeypatch, usual, long):
+    monkeypatch.setattr(simhash, "USUAL", usual)
+    monkeypatch.setattr(simhash, "LONG", long)
+    monkeypatch.setattr(simhash, "TOGETHER", 50)
     rng = random.Random(9)
     base = [rng.getrandbits(64) for _ in range(60)]
     fps = {f ^ sum(1 << b for b in rng.sample(range(64), k)) for f in base for k in (0, 1, 2, 2, 3)}
+    fps |= {rng.getrandbits(20) for _ in range(300)}  # many share six bytes
     fps = sorted(fps)
     signed = [f - (1 << 64) if f >= 1 << 63 else f for f in fps]
     df = spark.createDataFrame(list(zip(signed, range(len(fps)), strict=True)), "fp long, node long")
@@ -72,7 +89,7 @@ def test_links_find_all_planted_neighbours(spark):
     a = np.array(fps, dtype=np.uint64)
     label = np.arange(len(a))
     near = np.bitwise_count(a[:, None] ^ a[None, :]) <= 2
-    for _ in range(50):
+    for _ in range(400):
         label = np.where(near, label[None, :], len(a)).min(axis=1)
     assert all(got.get(i, i) == label[i] for i in range(len(a)))
 
@@ -91,7 +108,19 @@ def test_corner_cases(spark):
     assert {(d, c) for d, c, _ in got} == {(3, 1), (1, 1), (None, None), (5, 4), (4, 4), (6, 6), (9, 9)} and len(got) == 8
     assert next(f for d, _, f in got if d == 4) == "0" * 16
     assert sorted(str(r.doc_id) for r in simhash.keep_one(df).collect()) == ["1", "4", "6", "9", "None"]
-    assert simhash.near_duplicates(df.limit(0)).count() == 0
+    assert simhash.near_duplicates(df.limit(0)).count() == 0 and simhash.keep_one(df.limit(0)).count() == 0
+
+
+def test_rows_that_repeat_an_id_stay_if_their_texts_differ(spark):
+    rng = random.Random(3)
+    texts = [" ".join(rng.choice("abcdefghij") * rng.randint(1, 4) for _ in range(40)) for _ in range(30)]
+    rows = [(7, x, "a") for x in texts] + [(1000 + i, x, "a") for i, x in enumerate(texts)] + [(7, texts[0], "b")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _fp string")
+    got = simhash.keep_one(df)
+    assert got.columns == df.columns
+    assert sorted((r.doc_id, r.text) for r in got.collect()) == sorted((7, x) for x in set(texts))
+    again = simhash.keep_one(df.orderBy(F.desc("text")).repartition(5)).collect()
+    assert sorted(map(tuple, again)) == sorted(map(tuple, got.collect()))
 
 
 def test_query_against_brute_force(spark):
