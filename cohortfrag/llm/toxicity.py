@@ -13,7 +13,9 @@ always) becomes a probability by logistic regression. All significant segments a
 each adds, best first, the share of its score that comes from words of no better one, as the same words again are no new evidence.
 
 Only the fit reads labels. It takes at most about ``TRAIN_DOCS`` labelled documents, chosen by a hash of the id; token
-counts stay distributed and at most ``VOCABULARY`` token weights come to the driver.
+counts stay distributed, and the weights that come to the driver are those of tokens of these documents that are sure. Calibration
+never scores a text with weights that it gave itself: the documents are in ``FOLDS`` parts by hash, each scored with the weights of
+the others (with fewer than ``FEW`` toxic ones, where parts would tell little, with those of all).
 
 Defined results: a null text is an empty one and gets the score of a text without evidence; repeated labels of a
 document count as toxic if any does; labels that are null are not used; without toxic or without clean training rows every text
@@ -24,21 +26,22 @@ from __future__ import annotations
 
 import math
 import re
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import bounded_batches, held_out, materialize, read, sampled, text_columns
 
 #: Labelled documents that the fit takes at most (expected number).
 TRAIN_DOCS = 50_000
-#: Token weights that come to the driver at most, the largest first.
-VOCABULARY = 100_000
+#: Parts for calibration, and toxic training documents from which on there are any.
+FOLDS = 4
+FEW = 16
 #: Weight of the Dirichlet prior, as a multiple of the counted tokens.
 PRIOR = 1.0
 #: Standard errors that a token's log-odds must exceed.
@@ -159,18 +162,44 @@ class Model:
 
 
 def _token_counts(train: DataFrame) -> DataFrame:
-    """(token, toxic, clean): documents of each class that hold the token; one partial row for each batch and token."""
+    """(token, toxic, clean): by part, documents of each class that hold the token; one partial row for each batch and token."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            counts = (Counter(), Counter())
-            for text, label in zip(batch.column(0), batch.column(1), strict=True):
+            counts: dict[str, list[int]] = {}
+            for text, label, fold in zip(batch.column(0), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 words = set(WORD.findall((text.as_py() or "").lower()))
-                counts[label.as_py()].update(words | {"^" + w[:PREFIX] for w in words if len(w) > PREFIX})
-            tokens = list(counts[0] | counts[1])
-            yield pa.RecordBatch.from_arrays([pa.array(tokens, pa.string()), pa.array([counts[1][t] for t in tokens], pa.int64()), pa.array([counts[0][t] for t in tokens], pa.int64())], ["token", "toxic", "clean"])
+                for t in words | {"^" + w[:PREFIX] for w in words if len(w) > PREFIX}:
+                    counts.setdefault(t, [0] * (2 * FOLDS))[FOLDS * label + fold] += 1
+            n = np.array(list(counts.values()), dtype=np.int64).reshape(-1, 2 * FOLDS)
+            yield pa.RecordBatch.from_arrays([pa.array(counts, pa.string()), *map(pa.array, n.T)], ["token", *names])
 
-    return train.select("text", "label").mapInArrow(run, "token string, toxic long, clean long").groupBy("token").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    names = [f"{kind}{k}" for kind in ("clean", "toxic") for k in range(FOLDS)]
+    found = train.select("text", "label", "fold").mapInArrow(run, "token string, " + ", ".join(f"{x} long" for x in names)).groupBy("token").agg(*(F.sum(x).alias(x) for x in names))
+    return found.select("token", *(F.array(*(f"{kind}{k}" for k in range(FOLDS))).alias(kind) for kind in ("toxic", "clean")))
+
+
+def _sum(parts: Column, without: int | None) -> Column:
+    return reduce(lambda a, b: a + b, (parts[k] for k in range(FOLDS) if k != without))
+
+
+def _weights(counts: DataFrame) -> list[dict[str, float]]:
+    """Token weights of all documents, then of all but each part."""
+    sides = [None, *range(FOLDS)]
+    totals = counts.agg(*(F.coalesce(F.sum(_sum(F.col(kind), k)), F.lit(0)).alias(f"{kind}{i}") for i, k in enumerate(sides) for kind in ("toxic", "clean"))).first()
+    each = F.array(*(F.struct(_sum(F.col("toxic"), k).alias("t"), _sum(F.col("clean"), k).alias("c"), F.lit(totals[f"toxic{i}"]).alias("nt"), F.lit(totals[f"clean{i}"]).alias("nc")) for i, k in enumerate(sides)))
+
+    def weight(x: Column) -> Column:
+        prior = F.lit(PRIOR) * (x["t"] + x["c"])
+        strength = F.lit(PRIOR) * (x["nt"] + x["nc"])
+        odds = F.log((x["t"] + prior) / (x["nt"] + strength - x["t"] - prior)) - F.log((x["c"] + prior) / (x["nc"] + strength - x["c"] - prior))
+        error = F.sqrt(1 / (x["t"] + prior) + 1 / (x["c"] + prior))
+        sure = F.signum(odds) * F.greatest(F.lit(0.0), F.abs(odds) - Z * error)
+        # a token that the part's others do not have, or a class that they do not have, tells nothing
+        return F.when((x["t"] + x["c"] > 0) & (x["nt"] > 0) & (x["nc"] > 0), sure).otherwise(0.0)
+
+    rows = counts.select("token", F.transform(each, weight).alias("w")).where(F.exists("w", lambda w: w != 0)).collect()
+    return [{r.token: r.w[i] - DRIFT for r in rows if r.w[i]} for i in range(len(sides))]
 
 
 def _rate(weights: np.ndarray, share: np.ndarray, rest: float) -> float:
@@ -200,78 +229,75 @@ def _logistic(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", bound: int = TRAIN_DOCS) -> DataFrame:
-    """(text, label) of at most about ``bound`` labelled documents that are not held out."""
+    """(text, label, fold) of at most about ``bound`` labelled documents that are not held out."""
     rows = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).cast("int").alias("label")).where(F.col("doc_id").isNotNull() & F.col("label").isin(0, 1) & ~held_out(F.col("doc_id")))
     chosen = sampled(rows.groupBy("doc_id").agg(F.max("label").alias("label")), bound, F.col("doc_id"))
     # the bound on the rows bounds what is broadcast
-    return text_columns(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id").select("text", "label")
+    fold = F.pmod(F.xxhash64(F.col("doc_id").cast("long"), F.lit(23)), F.lit(FOLDS)).cast("int").alias("fold")
+    return text_columns(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id").select("text", "label", fold)
 
 
 def fit(docs: DataFrame, labels: DataFrame, **names) -> Model:
     train = materialize(training_rows(docs, labels, **names), "toxic-train")
     sizes = {r.label: r.n for r in train.groupBy("label").agg(F.count("*").alias("n")).collect()}
     base = sizes.get(1, 0) / max(1, sum(sizes.values()))
+    nothing = Model({}, 1.0, 1.0, 0.0, 0.0, base)
     if not sizes.get(0) or not sizes.get(1):
-        return Model({}, 1.0, 1.0, 0.0, 0.0, base)
-    counts = materialize(_token_counts(train), "toxic-counts")
-    nt, nc = counts.agg(F.coalesce(F.sum("toxic"), F.lit(0)), F.coalesce(F.sum("clean"), F.lit(0))).first()
-    if not nt or not nc:
-        return Model({}, 1.0, 1.0, 0.0, 0.0, base)
-    strength = PRIOR * (nt + nc)
-    prior = F.lit(PRIOR) * (F.col("toxic") + F.col("clean"))
-    odds = F.log((F.col("toxic") + prior) / (nt + strength - F.col("toxic") - prior)) - F.log((F.col("clean") + prior) / (nc + strength - F.col("clean") - prior))
-    error = F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior))
-    sure = F.signum(odds) * F.greatest(F.lit(0.0), F.abs(odds) - Z * error)
-    top = counts.select("token", sure.alias("weight")).where("weight <> 0").orderBy(F.abs("weight").desc(), "token").limit(VOCABULARY).collect()
-    if not any(r.weight > DRIFT for r in top):
-        return Model({}, 1.0, 1.0, 0.0, 0.0, base)
-    model = Model({r.token: r.weight - DRIFT for r in top}, 1.0, 1.0, 0.0, 0.0, base)
-    scored = _clean_scores(train, model).collect()  # one row for each weight that occurs
+        return nothing
+    weights = _weights(materialize(_token_counts(train), "toxic-counts"))
+    if not any(w > 0 for w in weights[0].values()):
+        return nothing
+    model = Model(weights[0], 1.0, 1.0, 0.0, 0.0, base)
+    others = [Model(w, 1.0, 1.0, 0.0, 0.0, base) for w in weights[1:]] if sizes[1] >= FEW else [model] * FOLDS
+    scored = _clean_scores(train, others).collect()  # one row for each weight that occurs
     total = sum(r.n for r in scored)
     known = [r for r in scored if r.score != -DRIFT]
-    model.rate = _rate(np.array([r.score for r in known]), np.array([r.n for r in known]) / max(1, total), 1 - sum(r.n for r in known) / max(1, total))
-    best = _best_segments(train, model).collect()  # three numbers for each of the bounded training rows
+    rate = _rate(np.array([r.score for r in known]), np.array([r.n for r in known]) / max(1, total), 1 - sum(r.n for r in known) / max(1, total))
+    best = _best_segments(train, others).collect()  # three numbers for each of the bounded training rows
     clean = [(r.n, r.score) for r in best if not r.label and r.n]
-    model.k = max(1e-12, len(clean) / sum(n * math.exp(-model.rate * s) for n, s in clean)) if clean else 1.0
-    rows = _evidence(train, model).collect()
+    k = max(1e-12, len(clean) / sum(n * math.exp(-rate * s) for n, s in clean)) if clean else 1.0
+    for m in (model, *others):
+        m.rate, m.k = rate, k
+    rows = _evidence(train, others).collect()
     model.slope, model.offset = _logistic(np.array([r.evidence for r in rows]), np.array([r.label for r in rows], dtype=float))
     return model
 
 
-def _clean_scores(train: DataFrame, model: Model) -> DataFrame:
-    """(score, n): how often each word score occurs in clean texts."""
-    shared = train.sparkSession.sparkContext.broadcast(model)
+def _clean_scores(train: DataFrame, models: list[Model]) -> DataFrame:
+    """(score, n): how often each word score occurs in clean texts, each scored with its part's model."""
+    shared = train.sparkSession.sparkContext.broadcast(models)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            s = [shared.value.scores(WORD.findall((x.as_py() or "").lower())) for x in batch.column(0)]
+            s = [shared.value[k].scores(WORD.findall((x.as_py() or "").lower())) for x, k in zip(batch.column(0), batch.column(2).to_pylist(), strict=True)]
             values, n = np.unique(np.concatenate([np.zeros(0), *s]), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(n.astype(np.int64))], ["score", "n"])
 
     return train.where("label = 0").mapInArrow(run, "score double, n long").groupBy("score").agg(F.sum("n").alias("n"))
 
 
-def _best_segments(train: DataFrame, model: Model) -> DataFrame:
-    shared = train.sparkSession.sparkContext.broadcast(model)
+def _best_segments(train: DataFrame, models: list[Model]) -> DataFrame:
+    shared = train.sparkSession.sparkContext.broadcast(models)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             n, best = [], []
-            for text in batch.column(0):
+            for text, k in zip(batch.column(0), batch.column(2).to_pylist(), strict=True):
                 words = WORD.findall((text.as_py() or "").lower())
                 n.append(len(words))
-                best.append(max((x.score for x in maximal_segments(shared.value.scores(words))), default=0.0))
+                best.append(max((x.score for x in maximal_segments(shared.value[k].scores(words))), default=0.0))
             yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(n, pa.int64()), pa.array(best, pa.float64())], ["label", "n", "score"])
 
     return train.mapInArrow(run, "label int, n long, score double")
 
 
-def _evidence(train: DataFrame, model: Model) -> DataFrame:
-    shared = train.sparkSession.sparkContext.broadcast(model)
+def _evidence(train: DataFrame, models: list[Model]) -> DataFrame:
+    shared = train.sparkSession.sparkContext.broadcast(models)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array([shared.value.evidence(x.as_py())[0] for x in batch.column(0)], pa.float64())], ["label", "evidence"])
+            found = [shared.value[k].evidence(x.as_py())[0] for x, k in zip(batch.column(0), batch.column(2).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(found, pa.float64())], ["label", "evidence"])
 
     return train.mapInArrow(run, "label int, evidence double")
 

@@ -80,3 +80,41 @@ def test_a_passage_of_words_met_before_is_found():
     evidence, found, _ = m.evidence(" ".join(scattered + passage + gap))
     assert [(x.start, x.end) for x, _ in found] == [(403, 406)] and m.probability(evidence) >= 0.5
     assert m.evidence(" ".join(["bad"] * 9))[0] <= m.evidence("bad bad")[0] + 2  # a repeat in one candidate only drifts
+
+
+def test_query_against_its_parts(spark):
+    """The query's scores again from plain functions on the driver: weights from counted documents, segments from their definition."""
+    import math
+
+    d = "/root/testdata/sf0.001"
+    docs = {r.doc_id: r.text for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
+    labels = {r.doc_id: r.toxic for r in spark.read.parquet(f"{d}/labels.parquet").collect()}
+    train = {i: y for i, y in labels.items() if i in docs and zlib.crc32(str(i).encode()) % 5}
+    tokens = {i: {x for w in t.WORD.findall(docs[i].lower()) for x in ({w, "^" + w[: t.PREFIX]} if len(w) > t.PREFIX else {w})} for i in train}
+    count = {}
+    for i, y in train.items():
+        for w in tokens[i]:
+            count.setdefault(w, [0, 0])[y] += 1
+    nc, nt = (sum(c[k] for c in count.values()) for k in (0, 1))
+    want = {}
+    for w, (c, y) in count.items():
+        p = t.PRIOR * (c + y)
+        odds = math.log((y + p) / (nt + t.PRIOR * (nt + nc) - y - p)) - math.log((c + p) / (nc + t.PRIOR * (nt + nc) - c - p))
+        sure = abs(odds) - t.Z * math.sqrt(1 / (y + p) + 1 / (c + p))
+        if sure > 0:
+            want[w] = math.copysign(sure, odds) - t.DRIFT
+    table = spark.read.parquet(f"{d}/documents.parquet")
+    model = t.fit(table, spark.read.parquet(f"{d}/labels.parquet"))
+    assert model.weights.keys() == want.keys() and all(abs(model.weights[w] - want[w]) < 1e-9 for w in want)
+    got = {r.doc_id: r for r in t.op8_toxicity_max_segments(spark, d).collect()}
+    for i, text in docs.items():
+        words = t.WORD.findall(text.lower())
+        if len(words) > 60:
+            continue
+        s = model.scores(words)
+        found = [(a, b, float(s[a:b].sum())) for a, b in slow_segments([round(v, 9) for v in s.tolist()])]
+        kept = [x for x in found if model.p_value(x[2], len(words)) < t.SIGNIFICANT]
+        assert got[i].n_segments == len(kept)
+        if len(found) == 1:
+            p = model.probability(-math.log(max(model.p_value(found[0][2], len(words)), 1e-300)))
+            assert abs(got[i].score - p) < 1e-6
