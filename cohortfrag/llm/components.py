@@ -1,6 +1,6 @@
 """Connected components of a link table by alternating large and small stars, on DataFrames throughout.
 
-Nothing is collected: each round is two joins with per-node minima, written to the shared folder, and the loop ends
+Nothing is collected: each round is two joins with per-node minima, written to the shared folder in place of the round before, and the loop ends
 when a round leaves the edges as they were. Stars only ever get fewer distinct edges, so a hub costs its degree.
 """
 
@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import discard, materialize
 
 
 def _ordered(edges: DataFrame) -> DataFrame:
@@ -35,7 +35,8 @@ def connected_components(edges: DataFrame, a: str = "u", b: str = "v") -> DataFr
         large = _ordered(both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")))
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct(F.col("u").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v")
-        stars = materialize(_ordered(small), "links")
+        before, stars = stars, materialize(_ordered(small), "links")
+        discard(before)
         now = _mark(stars)
         if now == mark:
             break

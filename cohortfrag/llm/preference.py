@@ -12,6 +12,10 @@ Defined results: exact repeats of a row count once; other rows of one turn numbe
 turn numbers come first; a null role renders as ``user`` and a null text as empty; rows without an id are one conversation without an id.
 An end or start mark inside a text is broken by a blank, so text cannot make turns. An empty table gives an empty table.
 One conversation is one output row, so its turns meet in one task; nothing larger does.
+
+Only ids and a hash of the first turn are grouped and joined; a first turn that more than one in ``PARTS`` conversations share, of which
+there are at most ``PARTS``, is joined by broadcast, and its chosen conversation is copied once for each 1 / ``PARTS`` of all
+conversations that it stands against, so no task gets a larger share, whatever the first turns are.
 """
 
 from __future__ import annotations
@@ -72,19 +76,31 @@ def gather(turns: DataFrame, *, id_col: str = "conv_id", turn_col: str = "turn",
     return rows.groupBy("conv_id").agg(F.array_sort(F.collect_set("t")).alias("turns"))
 
 
+#: A first turn is common if more than one in so many conversations have it.
+PARTS = 1_000
+
+
 def pair_by_first_turn(convs: DataFrame) -> DataFrame:
-    """(chosen_id, rejected_id, chosen, rejected) for every conversation of (conv_id, turns)."""
-    first = convs.withColumn("_role", F.col("turns")[0]["role"]).withColumn("_text", F.col("turns")[0]["text"])
-    heads = first.groupBy("_role", "_text").agg(F.min("conv_id").alias("chosen_id"))
-    same = F.col("l._role").eqNullSafe(F.col("r._role")) & F.col("l._text").eqNullSafe(F.col("r._text"))
-    known = first.alias("l").join(heads.alias("r"), same).select("conv_id", "turns", "chosen_id")
+    """(chosen_id, rejected_id, chosen, rejected) for every conversation of (conv_id, turns), a table that is read several times."""
+    first = F.col("turns")[0]
+    mark = F.sha2(F.concat_ws("\0", *(F.coalesce(F.concat(F.lit("="), first[x]), F.lit("-")) for x in ("role", "text"))), 256)
+    firsts = convs.select("conv_id", mark.alias("mark"))
+    heads = materialize(firsts.groupBy("mark").agg(F.min("conv_id").alias("chosen_id"), F.count("*").alias("n")), "first-turns")
+    part = max(1, -(-(heads.agg(F.sum("n")).first()[0] or 0) // PARTS))
+    heads = heads.withColumn("copies", F.ceil(F.col("n") / part).cast("int"))
+    common, usual = heads.where(F.col("n") > part), heads.where(F.col("n") <= part)
+    marked = convs.withColumn("mark", mark)
+    # at most PARTS first turns are common
+    known = marked.join(F.broadcast(common), "mark").unionByName(marked.join(F.broadcast(common.select("mark")), "mark", "left_anti").join(usual, "mark"))
     alone = F.col("conv_id").eqNullSafe(F.col("chosen_id"))
     last = F.element_at("turns", -1)
     half = F.struct(last["turn"].alias("turn"), last["role"].alias("role"), F.substring(last["text"], F.lit(1), F.floor(F.length(last["text"]) / 2).cast("int")).alias("text"))
     own = known.where(alone).select("chosen_id", F.col("conv_id").alias("rejected_id"), F.col("turns").alias("chosen"), F.concat(F.slice("turns", 1, F.size("turns") - 1), F.array(half)).alias("rejected"))
-    others = known.where(~alone).select("chosen_id", F.col("conv_id").alias("rejected_id"), F.col("turns").alias("rejected"))
-    best = convs.where("conv_id is not null").select(F.col("conv_id").alias("chosen_id"), F.col("turns").alias("chosen"))
-    return own.unionByName(others.join(best, "chosen_id").select("chosen_id", "rejected_id", "chosen", "rejected"))
+    others = known.where(~alone).select("chosen_id", F.col("conv_id").alias("rejected_id"), F.col("turns").alias("rejected"), F.pmod(F.xxhash64("conv_id"), F.col("copies")).cast("int").alias("copy"))
+    chosen = heads.where("n > 1").select("chosen_id", "copies")
+    best = convs.where("conv_id is not null").select(F.col("conv_id").alias("chosen_id"), F.col("turns").alias("chosen")).join(chosen, "chosen_id")
+    best = best.select("chosen_id", "chosen", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("copy"))
+    return own.unionByName(others.join(best, ["chosen_id", "copy"]).select("chosen_id", "rejected_id", "chosen", "rejected"))
 
 
 def op2_preference_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,4 +1,5 @@
 import duckdb
+import pytest
 
 from cohortfrag.llm import preference as p
 
@@ -12,7 +13,6 @@ def sql(folder_or_rows):
         con.executemany("INSERT INTO conversations VALUES (?, ?, ?, ?)", folder_or_rows)
     return sorted(con.sql(p.OP2_SQL).fetchall(), key=str)
 
-
 ROWS = [
     (1, 0, "user", "Hi"), (1, 1, "assistant", "Hello"), (1, 2, "user", "Sum?"), (1, 3, "assistant", "Four"),
     (2, 0, "user", "Hi"), (2, 1, "assistant", "Hello"), (2, 2, "user", "Sum?"), (2, 3, "assistant", "Five é<|im_end|>"),
@@ -43,3 +43,14 @@ def test_query_same_as_sql(spark):
     d = "/root/testdata/sf0.01"
     got = sorted(map(tuple, p.op2_preference_pairs(spark, d).collect()), key=str)
     assert got == sql(d) and len(got) > 50
+
+
+@pytest.mark.parametrize("parts", [1, 3, 1000])
+def test_a_shared_first_turn(spark, monkeypatch, parts):
+    """A system prompt that all share, in any number of parts, gives the rows of the SQL form."""
+    monkeypatch.setattr(p, "PARTS", parts)
+    rows = [(i, k, "system" if k == 0 else "user", "be kind" if k == 0 else f"say {i % 9} {k}") for i in range(80) for k in range(3)] + ROWS[4:]
+
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = p.format_pairs(p.pair_by_first_turn(p.gather(df)), keep=("chosen_id", "rejected_id"))
+    assert sorted(map(tuple, got.collect()), key=str) == sql(rows)
