@@ -3,6 +3,7 @@ import base64
 import numpy as np
 import pytest
 import tiktoken
+from pyspark.sql import functions as F
 
 from cohortfrag.llm import training_order as t
 
@@ -59,6 +60,25 @@ def test_shards_and_corner_cases(spark, encoding, tmp_path):
     assert [r.place for r in again] == list(range(990, 1000))
     assert all(r.ids == np.frombuffer(by_slot[1000 + r.place], dtype="<u2").tolist() for r in again)
     assert t.ordered(t.sequences(df.limit(0))).count() == 0
+    assert [(r.shard, r.records) for r in t.manifest(spark, str(tmp_path / "shards"), length=16).collect()] == [(k, min(1000, n - 1000 * k)) for k in range(len(files))]
+    tail = t.read_records(str(files[0]), 995, 3, length=16)
+    assert tail.shape == (3, 16) and (tail[0] == np.frombuffer(by_slot[995], dtype="<u2")).all()
+    assert t.read_records(str(files[0]), 10**6, length=16).shape == (0, 16)
+
+
+def test_same_slots_however_the_rows_lie(spark, tmp_path):
+    rows = [(i % 90, f"text {i % 70} " * (i % 40)) for i in range(150)] + [(None, None), (None, "x"), (7, "same"), (7, "same")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    take = lambda d: [tuple(r) for r in t.ordered(t.sequences(t.by_content(d), length=16), per_shard=100).collect()]
+    want = take(df)
+    assert want and want == take(df.repartition(7)) == take(df.orderBy(F.rand(3)).coalesce(2))
+    spark.conf.set("spark.sql.shuffle.partitions", 3)
+    assert want == take(df.orderBy(F.desc("text")))
+    spark.conf.set("spark.sql.shuffle.partitions", 8)
+    found = t.materialise(df.repartition(4), str(tmp_path / "out"), length=16, per_shard=100).collect()
+    assert sum(r.records for r in found) == len(want) and [r.shard for r in found] == list(range(len(found)))
+    got = [bytes(x.tobytes()) for r in found for x in t.read_records(r.file, length=16)]
+    assert got == [bytes(r[-1]) for r in want]
 
 
 def test_repeated_rows(spark):
