@@ -1,4 +1,4 @@
-"""Tree numbers: a root number of ``ROOT`` characters, then ``WIDTH`` characters for each level (a dot and three digits).
+"""Tree numbers: a root number of ``ROOT`` characters, then ``WIDTH`` characters for each level (a dot and three digits, or a letter and two signs past 999).
 
 The number of a parent is the number without its last level, so ancestors, depths and shortest paths are string
 prefixes: no graph walk is needed on a tree.
@@ -38,9 +38,23 @@ def path_numbers(number: Column | str) -> Column:
     return F.transform(F.sequence(F.lit(0), depth(n)), lambda k: F.substring(n, F.lit(1), ROOT + WIDTH * k))
 
 
+#: Numbers that are written in digits, and the largest one that a level can hold.
+DIGITS = 10 ** (WIDTH - 1)
+MOST = DIGITS + 26 * 36 * 36 - 1
+
+
 def level_code(value: Column | str) -> Column:
-    """A level from a small positive integer: a dot and three digits."""
-    return F.concat(F.lit("."), F.lpad(_c(value).cast("string"), WIDTH - 1, "0"))
+    """A level from an integer up to ``MOST``: a dot and three digits, or above 999 a letter and two of 36 signs, in order.
+
+    Null stays null; a negative or larger number raises an error when it is met, so no two numbers share a code.
+    """
+    n = _c(value).cast("long")
+    more = n - DIGITS
+    sign = F.lpad(F.conv((more % 1296).cast("string"), 10, 36), 2, "0")
+    wide = F.concat(F.char(F.lit(65) + F.floor(more / 1296)), sign)
+    wrong = F.raise_error(F.concat(F.lit("a level holds numbers from 0 to "), F.lit(str(MOST)), F.lit(", not "), n.cast("string")))
+    code = F.when(n.between(0, DIGITS - 1), F.lpad(n.cast("string"), WIDTH - 1, "0")).when(n.between(DIGITS, MOST), wide).when(n.isNull(), F.lit(None)).otherwise(wrong)
+    return F.concat(F.lit("."), code)
 
 
 def common_levels(a: Column | str, b: Column | str, height: int = HEIGHT) -> Column:

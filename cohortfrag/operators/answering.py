@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import random
+import hashlib
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from ..functions import from_path_len, radius, tree_path_len
 from ..functions.numbers import HEIGHT
 from .layout import Dataset
+from .similarity import nearest_heads
 
 KEY = "person_id"
 
@@ -30,35 +31,58 @@ class CohortQuery:
     distinct_pairs: bool = False
 
 
+def _numbers(ds: Dataset, terms: tuple[str, ...]) -> list[str]:
+    """Tree numbers of all the terms; a term without one is refused."""
+    rows = ds.positions.where(F.col("term").isin(list(terms))).select("term", "tree_number").distinct().collect()
+    if missing := set(terms) - {r.term for r in rows}:
+        raise ValueError(f"{sorted(missing)[0]} is not in the taxonomy")
+    return sorted({r.tree_number for r in rows})
+
+
+def _nearest(number: Column | str, to: list[str], height: int) -> Column:
+    lens = [tree_path_len(number, F.lit(n), height) for n in to]
+    return F.least(*lens) if len(lens) > 1 else lens[0]
+
+
 def head_lengths(ds: Dataset, term: str, height: int = HEIGHT) -> DataFrame:
     """(cluster_id, head, path_len, sim) of one term to every head; the term need not be in the active domain."""
-    numbers = [r.tree_number for r in ds.positions.where(F.col("term") == F.lit(term)).select("tree_number").distinct().collect()]
-    if not numbers:
-        raise ValueError(f"{term} is not in the taxonomy")
+    to = _nearest("tree_number", _numbers(ds, (term,)), height)
     heads = ds.assignment.select("cluster_id", F.col("head").alias("term")).distinct().join(ds.positions, "term")
-    to = F.least(*(tree_path_len("tree_number", F.lit(n), height) for n in numbers)) if len(numbers) > 1 else tree_path_len("tree_number", F.lit(numbers[0]), height)
     return heads.groupBy("cluster_id", F.col("term").alias("head")).agg(F.min(to).alias("path_len")).withColumn("sim", from_path_len("path_len"))
 
 
+def drawn(seed: int, term: str, n: int) -> int:
+    """A draw below n that follows from seed and term only."""
+    return int(hashlib.md5(f"{seed}/{term}".encode()).hexdigest()[:8], 16) % n
+
+
 def locate(ds: Dataset, term: str, *, tie_policy: str = "own", rng_seed: int = 0) -> list[int]:
     """Fragments that answer for a term. ``own``: its own cluster if it is in the active domain, else the first best; ``first``:
-    the first best head; ``random``: one of the best heads; ``union``: all of them."""
-    if tie_policy == "own":
-        own = ds.assignment.where(F.col("term") == F.lit(term)).select("cluster_id").first()
-        if own is not None:
-            return [own.cluster_id]
-    best = head_lengths(ds, term)
-    least = best.agg(F.min("path_len").alias("least"))
-    ids = sorted(r.cluster_id for r in best.join(F.broadcast(least), F.col("path_len") == F.col("least")).select("cluster_id").collect())
+    the first best head; ``random``: one of the best heads, by seed; ``union``: all of them."""
+    if tie_policy not in ("own", "first", "random", "union"):
+        raise ValueError("tie_policy is own, first, random or union")
+    if tie_policy == "own" and (own := ds.cluster_of(term)) is not None:
+        return [own]
+    best = [(r.path_len, r.cluster_id) for r in head_lengths(ds, term).select("cluster_id", "path_len").collect()]  # one row a cluster
+    least = min(best)[0]
+    ids = sorted(c for n, c in best if n == least)
     if tie_policy == "union":
         return ids
-    return [random.Random(f"{rng_seed}/{term}").choice(ids)] if tie_policy == "random" else ids[:1]
+    return [ids[drawn(rng_seed, term, len(ids))]] if tie_policy == "random" else ids[:1]
 
 
 def _ball(ds: Dataset, term: str) -> list[int]:
-    """Fragments that can hold a term at least alpha-similar to ``term``: heads within twice the radius. One position a term is needed."""
+    """Fragments that can hold a term at least alpha-similar to ``term``.
+
+    On a tree these are the ones whose heads are within twice the radius. Where terms have several positions path lengths are no
+    metric and that bound does not hold, so the near terms themselves are looked up and their clusters taken.
+    """
     r = radius(ds.alpha)
-    return sorted(x.cluster_id for x in head_lengths(ds, term).where(F.col("path_len") <= 2 * r).select("cluster_id").collect())
+    if ds.single_position:
+        rows = head_lengths(ds, term).where(F.col("path_len") <= 2 * r)
+    else:
+        rows = term_sims(ds, term).where(F.col("path_len") <= r).join(ds.assignment.select(F.col("term").alias("_t"), "cluster_id"), "_t")
+    return sorted(x.cluster_id for x in rows.select("cluster_id").distinct().collect())
 
 
 def _conditions(ds: Dataset, q: CohortQuery, pick) -> dict[str, DataFrame]:
@@ -89,25 +113,42 @@ def _joined(q: CohortQuery, conditions: dict[str, DataFrame], secondaries: dict[
     return out.select(*(q.select or out.columns))
 
 
+def _in_fragments(ds: Dataset, name: str, ids: list[int], owner: DataFrame | None) -> DataFrame:
+    """A secondary's rows for the persons of some fragments, each once.
+
+    Stored as copies, the fragments' directories are read; of several, a person's rows come from the first that has the person
+    (``owner``), as each has all of them. Stored once with its fragments, rows are kept by that array.
+    """
+    rows = getattr(ds, name)
+    if ds.membership:
+        return rows.where(F.arrays_overlap("fragments", F.array(*map(F.lit, ids)))).drop("fragments")
+    rows = rows.where(F.col("fragment_id").isin(ids))
+    return rows.drop("fragment_id") if owner is None else rows.join(owner, [KEY, "fragment_id"], "left_semi").drop("fragment_id")
+
+
 def answer(ds: Dataset, q: CohortQuery, *, tie_policy: str = "own", rng_seed: int = 0, scope: str = "cluster", rank: bool = False, min_sim: float | None = None, limit: int | None = None) -> DataFrame:
     """The related rows of a query. Every input is filtered to literal fragments, so directories are pruned.
 
     Secondaries come from the fragments of the first condition: its persons' rows are all there. ``scope="ball"`` reads every
-    fragment that can hold an alpha-similar term. ``rank`` adds ``sim`` of the first condition's term and orders by it.
+    fragment that can hold an alpha-similar term. ``rank`` adds ``sim``, the greatest similarity of the first condition's row to any of its
+    terms, and orders by it; ``min_sim`` keeps the rows that are that similar. ``limit`` rows are returned at most, the first ones if ranked.
     """
+    if scope not in ("cluster", "ball"):
+        raise ValueError("scope is cluster or ball")
     at = {alias: sorted({f for t in terms for f in (_ball(ds, t) if scope == "ball" else locate(ds, t, tie_policy=tie_policy, rng_seed=rng_seed))}) for alias, terms in q.similar.items()}
     conditions = _conditions(ds, q, lambda alias, terms: ds.condition.where(F.col("fragment_id").isin(at[alias])))
-    first = at[next(iter(q.similar))]
-    local = {}
-    for name in q.secondaries:
-        rows = getattr(ds, name).where(F.col("fragment_id").isin(first))
-        # several fragments may hold copies of one secondary row; the base table has each once
-        local[name] = rows.drop("fragment_id") if len(first) == 1 else ds.base[name].join(conditions[next(iter(q.similar))].select(KEY).distinct(), KEY, "left_semi")
-    if not rank and min_sim is None:
-        return _joined(q, conditions, local)
     alias, terms = next(iter(q.similar.items()))
+    first = at[alias]
+    owner = None
+    if len(first) > 1 and not ds.membership:
+        owner = ds.condition.where(F.col("fragment_id").isin(first)).groupBy(KEY).agg(F.min("fragment_id").alias("fragment_id"))
+    local = {name: _in_fragments(ds, name, first, owner) for name in q.secondaries}
+    if not rank and min_sim is None:
+        out = _joined(q, conditions, local)
+        return out if limit is None else out.limit(limit)
     base = CohortQuery(q.similar, q.secondaries, (), q.residual, q.distinct_pairs)
-    out = _joined(base, conditions, local).join(F.broadcast(term_sims(ds, terms[0])), F.col(f"{alias}_term") == F.col("_t"))
+    sims = term_sims(ds, *terms)
+    out = _joined(base, conditions, local).join(F.broadcast(sims) if ds.route is not None else sims, F.col(f"{alias}_term") == F.col("_t"))
     if min_sim is not None:
         out = out.where(F.col("path_len") <= radius(min_sim))
     out = out.select(*(q.select or [c for c in out.columns if c not in ("_t", "path_len", "sim")]), "sim")
@@ -116,14 +157,10 @@ def answer(ds: Dataset, q: CohortQuery, *, tie_policy: str = "own", rng_seed: in
     return out if limit is None else out.limit(limit)
 
 
-def term_sims(ds: Dataset, term: str, height: int = HEIGHT) -> DataFrame:
-    """(_t, path_len, sim) of every active term to one term."""
-    numbers = [r.tree_number for r in ds.positions.where(F.col("term") == F.lit(term)).select("tree_number").distinct().collect()]
-    if not numbers:
-        raise ValueError(f"{term} is not in the taxonomy")
-    lens = [tree_path_len("tree_number", F.lit(n), height) for n in numbers]
+def term_sims(ds: Dataset, *terms: str, height: int = HEIGHT) -> DataFrame:
+    """(_t, path_len, sim) of every active term to the nearest of some terms."""
+    least = _nearest("tree_number", _numbers(ds, terms), height)
     active = ds.assignment.select("term").join(ds.positions, "term")
-    least = F.least(*lens) if len(lens) > 1 else lens[0]
     return active.groupBy(F.col("term").alias("_t")).agg(F.min(least).alias("path_len")).withColumn("sim", from_path_len("path_len"))
 
 
@@ -155,12 +192,7 @@ def explain_rewrite(ds: Dataset, q: CohortQuery, *, tie_policy: str = "own") ->
     return {"fragments": at, "heads": {a: [ds.heads.get(f) for f in fs] for a, fs in at.items()}, "sql": sql}
 
 
-def locate_all(positions: DataFrame, assignment: DataFrame, height: int = HEIGHT) -> DataFrame:
-    """(term, cluster_id, path_len, ties) for every term of the taxonomy: its first best head and how many heads tie.
-
-    The heads (one row a cluster) are the broadcast side; each term keeps one row through the aggregation.
-    """
-    heads = assignment.select("cluster_id", F.col("head").alias("term")).distinct().join(positions, "term").select("cluster_id", F.col("tree_number").alias("_h"))
-    each = positions.join(F.broadcast(heads)).groupBy("term", "cluster_id").agg(F.min(tree_path_len("tree_number", "_h", height)).alias("d"))
-    best = each.groupBy("term").agg(F.min(F.struct("d", "cluster_id")).alias("b"), F.collect_list("d").alias("_all"))
-    return best.select("term", "b.cluster_id", F.col("b.d").alias("path_len"), F.size(F.filter("_all", lambda d: d == F.col("b.d"))).alias("ties"))
+def locate_all(positions: DataFrame, assignment: DataFrame) -> DataFrame:
+    """(term, cluster_id, path_len, ties) for every term of the taxonomy: its first best head and how many heads tie."""
+    heads = assignment.select("cluster_id", F.col("head").alias("term")).distinct().join(positions, "term")
+    return nearest_heads(positions, heads.select("cluster_id", "tree_number"))

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import radius
 from .answering import CohortQuery, _conditions, _joined, term_sims
 from .layout import Dataset
 
-#: Terms up to which a widened condition is an IN list; longer ones become a broadcast semi-join.
+#: Terms up to which a widened condition is an IN list; longer ones become a semi-join.
 IN_LIST = 200
 
 
@@ -29,10 +31,10 @@ def with_site(df: DataFrame, n_sites: int, key: str | None = "person_id") -> Dat
     return df.withColumn("site", F.pmod(F.xxhash64(*by), F.lit(n_sites)).cast("int"))
 
 
-def cluster_terms(ds: Dataset, terms: tuple[str, ...]) -> list[str]:
-    """All terms of the clusters that hold the given terms."""
-    own = ds.assignment.where(F.col("term").isin(list(terms))).select("cluster_id").distinct()
-    return [r.term for r in ds.assignment.join(F.broadcast(own), "cluster_id", "left_semi").select("term").collect()]
+def cluster_terms(ds: Dataset, terms: tuple[str, ...]) -> DataFrame:
+    """(term) of the clusters that hold the given terms."""
+    ids = sorted({c for t in terms if (c := ds.cluster_of(t)) is not None})
+    return ds.assignment.where(F.col("cluster_id").isin(ids)).select("term")
 
 
 def _base(ds: Dataset, q: CohortQuery, pick, tables: dict[str, DataFrame] | None = None) -> DataFrame:
@@ -45,9 +47,9 @@ def answer_in_list(ds: Dataset, q: CohortQuery, tables: dict[str, DataFrame] | N
 
     def pick(rows: DataFrame, alias: str, terms: tuple[str, ...]) -> DataFrame:
         wide = cluster_terms(ds, terms)
-        if len(wide) <= IN_LIST:
-            return rows.where(F.col("term").isin(wide))
-        return rows.join(F.broadcast(ds.assignment.sparkSession.createDataFrame([(t,) for t in wide], "term string")), "term", "left_semi")
+        few = [r.term for r in wide.limit(IN_LIST + 1).collect()]
+        # a long list is a semi-join with the cluster's part of the assignment; the engine broadcasts it if it is small
+        return rows.where(F.col("term").isin(few)) if len(few) <= IN_LIST else rows.join(wide, "term", "left_semi")
 
     return _base(ds, q, pick, tables)
 
@@ -60,11 +62,8 @@ def answer_ball(ds: Dataset, q: CohortQuery) -> DataFrame:
     """Every row whose term is at least alpha-similar, without clusters: the truth that a fragment approximates."""
 
     def pick(rows: DataFrame, alias: str, terms: tuple[str, ...]) -> DataFrame:
-        near = None
-        for t in terms:
-            one = term_sims(ds, t).where(F.col("path_len") <= radius(ds.alpha)).select(F.col("_t").alias("term"))
-            near = one if near is None else near.unionByName(one)
-        return rows.join(F.broadcast(near.distinct()), "term", "left_semi")
+        near = term_sims(ds, *terms).where(F.col("path_len") <= radius(ds.alpha)).select(F.col("_t").alias("term"))
+        return rows.join(near, "term", "left_semi")
 
     return _base(ds, q, pick)
 
@@ -88,12 +87,21 @@ def median_tree_blocks(laid: DataFrame, attribute: str, low: float, high: float)
     return ranges.where((F.col("hi") >= low) & (F.col("lo") <= high)).select("leaf", "n_rows")
 
 
-def reference_layout(root: DataFrame, root_key: str, chain: list[tuple[DataFrame, str, str]], n_parts: int) -> list[DataFrame]:
-    """Root by hash of its key; each relation follows the rows that it references, once for each partition that they are in.
+def by_hash(key: str) -> Column:
+    return F.xxhash64(key)
+
+
+def by_value(key: str) -> Column:
+    """An integer key itself, for partitions by its remainder."""
+    return F.col(key).cast("long")
+
+
+def reference_layout(root: DataFrame, root_key: str, chain: list[tuple[DataFrame, str, str]], n_parts: int, *, by: Callable[[str], Column] = by_hash) -> list[DataFrame]:
+    """Root by hash of its key (``part``); each relation follows the rows that it references, once for each partition that they are in.
 
     A chain step is (relation, its column, the column of the relation before it).
     """
-    part = F.pmod(F.xxhash64(root_key), F.lit(n_parts)).cast("int")
+    part = F.pmod(by(root_key), F.lit(n_parts)).cast("int")
     out = [root.withColumn("part", part)]
     for relation, column, before in chain:
         where = out[-1].select(F.col(before).alias("_k"), F.col("part").alias("_p")).distinct()
@@ -101,7 +109,7 @@ def reference_layout(root: DataFrame, root_key: str, chain: list[tuple[DataFrame
     return out
 
 
-def single_key_chain(relations: list[tuple[DataFrame, str]], n_sites: int) -> list[DataFrame]:
+def single_key_chain(relations: list[tuple[DataFrame, str]], n_sites: int, *, by: Callable[[str], Column] = by_hash) -> list[DataFrame]:
     """Each relation on sites by its one affinity key: a chain over different keys cannot all be local."""
-    return [with_site(df, n_sites, key) for df, key in relations]
+    return [df.withColumn("site", F.pmod(by(key), F.lit(n_sites)).cast("int")) for df, key in relations]
 

@@ -20,9 +20,11 @@ from pyspark.sql import functions as F
 
 from ..functions import from_path_len, radius, tree_path_len
 from ..functions.numbers import HEIGHT, ROOT, WIDTH
-from ..sources import materialize
+from ..sources import discard, materialize
+from .similarity import build_table, nearest_heads, term_path_len
 
 KERNEL_TERMS = 200_000
+DECIMALS = 12
 SCHEMA = "term string, head string, cluster_id int, path_len int, sim double"
 
 
@@ -101,17 +103,21 @@ def _to_head(numbers: Column, head: list[str], height: int) -> Column:
     return F.array_min(F.flatten(F.transform(numbers, lambda x: F.array(*(tree_path_len(x, F.lit(h), height) for h in head)))))
 
 
-def _loop(positions: DataFrame, limit: int, height: int, first_head: str | None, newest: bool, max_clusters: int | None) -> DataFrame:
-    """Distributed state; each round is one aggregate that brings one row to the driver, and a narrow update."""
-    state = materialize(positions.groupBy("term").agg(F.collect_set("tree_number").alias("numbers")), "cluster-state")
-    first = state.where(F.col("term") == first_head).first() if first_head is not None else state.agg(F.min_by(F.struct("term", "numbers"), "term").alias("x")).first().x
+def _loop(positions: DataFrame, limit: int, height: int, first_head: str | None, newest: bool, max_clusters: int | None, rng_seed: int | None = None) -> DataFrame:
+    """Distributed state; each round is one aggregate that brings one row to the driver, and a narrow update.
+
+    With a seed, the first head and the choices among equally far terms follow a hash of seed, round and term.
+    """
+    order = lambda n: F.struct(F.xxhash64(F.lit(rng_seed), F.lit(n), "term"), F.col("term")) if rng_seed is not None else F.struct("term")
+    state = kept = materialize(positions.groupBy("term").agg(F.collect_set("tree_number").alias("numbers")), "cluster-state")
+    first = state.where(F.col("term") == first_head).first() if first_head is not None else state.agg(F.min_by(F.struct("term", "numbers"), order(0)).alias("x")).first().x
     if first is None:
         return state.sparkSession.createDataFrame([], SCHEMA)
     state = state.select("term", "numbers", F.lit(first.term).alias("head"), F.lit(0).alias("cluster_id"), _to_head(F.col("numbers"), first.numbers, height).alias("path_len"))
     rounds = 0
     while rounds + 1 < (max_clusters or 1 << 30):
         # the farthest term, the first in order among equals
-        far = state.agg(F.max("path_len").alias("n"), F.min_by(F.struct("term", "numbers"), F.struct(-F.col("path_len"), F.col("term"))).alias("x")).first()
+        far = state.agg(F.max("path_len").alias("n"), F.min_by(F.struct("term", "numbers"), F.struct(-F.col("path_len"), order(rounds + 1))).alias("x")).first()
         if far.n <= limit or far.n == 0:
             break
         rounds += 1
@@ -120,7 +126,9 @@ def _loop(positions: DataFrame, limit: int, height: int, first_head: str | None,
         pull = ((F.col("term") != F.col("head")) & near) | (F.col("term") == far.x.term)
         state = state.select("term", "numbers", F.when(pull, far.x.term).otherwise(F.col("head")).alias("head"), F.when(pull, rounds).otherwise(F.col("cluster_id")).alias("cluster_id"), F.when(pull, new).otherwise(F.col("path_len")).alias("path_len"))
         if rounds % 4 == 0:
-            state = materialize(state, "cluster-state")
+            before, kept = kept, materialize(state, "cluster-state")
+            state = kept
+            discard(before)
     return state.select("term", "head", "cluster_id", "path_len", from_path_len("path_len").alias("sim"))
 
 
@@ -128,16 +136,16 @@ def farthest_first(positions: DataFrame, alpha: float, *, first_head: str | None
     """(term, head, cluster_id, path_len, sim) for the terms of (term, tree_number); a term may have several numbers.
 
     ``tie_rule``: ``newest`` also pulls terms that are equally near to the new head, ``oldest`` only nearer ones. The first head is
-    the smallest term, ``first_head``, or with ``rng_seed`` random (kernel only), as are then the choices among equally far terms.
+    the smallest term, ``first_head``, or with ``rng_seed`` random, as are then the choices among equally far terms (each engine has its own).
     ``auto`` takes the kernel up to ``KERNEL_TERMS`` positions, which bounds what its one task holds, else the distributed loop.
     """
     if tie_rule not in ("newest", "oldest"):
         raise ValueError("tie_rule is newest or oldest")
     p = positions.where("term is not null and tree_number is not null").select("term", "tree_number").distinct()
     if engine == "auto":
-        engine = "kernel" if rng_seed is not None or p.limit(KERNEL_TERMS + 1).count() <= KERNEL_TERMS else "dataframe"
+        engine = "kernel" if p.limit(KERNEL_TERMS + 1).count() <= KERNEL_TERMS else "dataframe"
     if engine == "dataframe":
-        return _loop(p, radius(alpha), height, first_head, tie_rule == "newest", max_clusters)
+        return _loop(p, radius(alpha), height, first_head, tie_rule == "newest", max_clusters, rng_seed)
     return _kernel(p, radius(alpha), height, first_head, tie_rule == "newest", rng_seed, max_clusters)
 
 
@@ -168,7 +176,8 @@ def farthest_first_table(table: DataFrame, alpha: float, *, first_head: str | No
 def farthest_first_vectors(vectors: DataFrame, alpha: float, *, id_col: str = "vec_id", vector_col: str = "embedding", engine: str = "auto") -> DataFrame:
     """(term, head, cluster_id, sim): the same on all vectors under scaled cosine; each round compares all with the new head only.
 
-    A vector without a direction, or of another length, is similar to nothing else. Engines as in ``farthest_first``.
+    A vector without a direction, or of another length, is similar to nothing else. Similarities count to ``DECIMALS`` decimals, so the
+    order in which a product is summed decides nothing. Engines as in ``farthest_first``.
     """
     from ..functions import cosine_similarity
 
@@ -187,7 +196,7 @@ def farthest_first_vectors(vectors: DataFrame, alpha: float, *, id_col: str = "v
         norm = np.linalg.norm(x, axis=1)
         x /= np.where(norm > 0, norm, 1)[:, None]
         usable = norm > 0
-        near = lambda i: np.where(usable & usable[i] & (size == size[i]), (x @ x[i] + 1) / 2, 0.0)
+        near = lambda i: np.where(usable & usable[i] & (size == size[i]), np.round((x @ x[i] + 1) / 2, DECIMALS), 0.0)
         sim, cluster, hs = near(0), np.zeros(len(terms), dtype=np.int32), [0]
         sim[0] = 1.0
         while True:
@@ -216,7 +225,7 @@ def farthest_first_vectors(vectors: DataFrame, alpha: float, *, id_col: str = "v
     def to(h) -> Column:
         if h.v is None:
             return F.lit(0.0)
-        return F.coalesce(F.when(F.size("v") == len(h.v), cosine_similarity(F.col("v"), F.array(*(F.lit(z) for z in h.v)))), F.lit(0.0))
+        return F.coalesce(F.when(F.size("v") == len(h.v), F.round(cosine_similarity(F.col("v"), F.array(*(F.lit(z) for z in h.v))), DECIMALS)), F.lit(0.0))
 
     state = materialize(state.select("term", "v", F.lit(first.term).alias("head"), F.lit(0).alias("cluster_id"), F.when(F.col("term") == first.term, 1.0).otherwise(to(first)).alias("sim")), "cluster-state")
     rounds = 0
@@ -240,19 +249,24 @@ def members(assignment: DataFrame) -> DataFrame:
 
 
 def audit(assignment: DataFrame, positions: DataFrame, alpha: float, *, height: int = HEIGHT) -> DataFrame:
-    """(check, violations): every term once, similar enough, no head nearer than its own, heads apart, heads at home."""
+    """(check, violations): every term once, similar enough, no head nearer than its own, heads apart, heads at home.
+
+    Terms and heads meet at common ancestors, so no check compares every term with every head.
+    """
     r = radius(alpha)
     numbers = positions.groupBy("term").agg(F.collect_set("tree_number").alias("numbers"))
-    h = assignment.where("term = head").join(numbers, "term").select(F.col("term").alias("other"), F.col("numbers").alias("_h"))
-    least = F.array_min(F.flatten(F.transform("numbers", lambda x: F.transform("_h", lambda y: tree_path_len(x, y, height)))))
-    each = assignment.join(numbers, "term").join(F.broadcast(h)).select("term", "head", "path_len", "other", least.alias("d"))
+    at_home = assignment.where("term = head").select("term", "cluster_id").join(positions, "term")
+    nearest = nearest_heads(positions, at_home.select("cluster_id", "tree_number")).select("term", F.col("path_len").alias("d"))
+    own = term_path_len(positions, assignment.select("term", "head", "path_len").withColumnRenamed("path_len", "_said"), a="term", b="head", height=height)
+    close = build_table(at_home.select("term", "tree_number"), at_home, min_sim=alpha) if r < 1 << 30 else None
     count = lambda df, name: df.agg(F.count("*").alias("violations")).select(F.lit(name).alias("check"), "violations")
     out = count(numbers.join(assignment, "term", "left_anti"), "not_covered")
     out = out.unionByName(count(assignment.groupBy("term").count().where("count > 1"), "assigned_twice"))
     out = out.unionByName(count(assignment.where(F.col("path_len") > r), "too_far"))
-    out = out.unionByName(count(each.where("d < path_len"), "nearer_head"))
-    out = out.unionByName(count(each.where("other = head and d <> path_len"), "wrong_length"))
-    out = out.unionByName(count(each.where((F.col("term") == F.col("head")) & (F.col("other") < F.col("term")) & (F.col("d") <= r)), "heads_too_near"))
+    out = out.unionByName(count(assignment.join(nearest, "term").where("d < path_len"), "nearer_head"))
+    out = out.unionByName(count(own.where("path_len <> _said"), "wrong_length"))
+    if close is not None:
+        out = out.unionByName(count(close.where("a <> b"), "heads_too_near"))
     return out.unionByName(count(assignment.select("head").distinct().join(assignment.where("term = head").select("head"), "head", "left_anti"), "head_not_at_home"))
 
 
@@ -260,22 +274,20 @@ def insert_terms(assignment: DataFrame, old: DataFrame, new: DataFrame, alpha: f
     """``assignment`` with the terms of ``new`` (term, tree_number): to the nearest head if similar enough, else split off among
     themselves by farthest-first. ``rebalance`` also moves old terms to new heads that are nearer."""
     r = radius(alpha)
-    fresh = new.join(assignment, "term", "left_anti")
-    numbers = lambda df: df.groupBy("term").agg(F.collect_set("tree_number").alias("numbers"))
-    least = F.array_min(F.flatten(F.transform("numbers", lambda x: F.transform("_h", lambda y: tree_path_len(x, y, height)))))
-    h = assignment.where("term = head").join(numbers(old), "term").select(F.col("term").alias("head"), "cluster_id", F.col("numbers").alias("_h"))
-    near = numbers(fresh).join(F.broadcast(h)).withColumn("d", least)
-    best = materialize(near.groupBy("term").agg(F.min_by(F.struct("head", "cluster_id", "d"), F.struct("d", "cluster_id")).alias("b")).select("term", "b.head", "b.cluster_id", F.col("b.d").cast("int").alias("path_len")), "nearest")
+    fresh = new.join(assignment, "term", "left_anti").select("term", "tree_number")
+    h = assignment.where("term = head").join(old.select("term", "tree_number"), "term").select("cluster_id", "tree_number")
+    best = nearest_heads(fresh, h).drop("ties").join(heads(assignment), "cluster_id").select("term", "head", "cluster_id", "path_len")
+    best = materialize(best, "nearest")
     taken = best.where(F.col("path_len") <= r)
     rest = farthest_first(fresh.join(taken, "term", "left_anti"), alpha, height=height)
     top = int(assignment.agg(F.coalesce(F.max("cluster_id"), F.lit(-1))).first()[0])
     split_off = rest.withColumn("cluster_id", F.col("cluster_id") + top + 1)
     base = assignment
     if rebalance:
-        nh = split_off.where("term = head").join(numbers(new), "term").select(F.col("term").alias("_n"), F.col("cluster_id").alias("_c"), F.col("numbers").alias("_h"))
-        moved = assignment.where("term <> head").join(numbers(old), "term").join(F.broadcast(nh)).withColumn("d", least).where("d < path_len")
-        moved = moved.groupBy("term").agg(F.min_by(F.struct("_n", "_c", "d"), F.struct("d", "_c")).alias("b"))
-        base = assignment.join(moved, "term", "left").select("term", F.coalesce("b._n", "head").alias("head"), F.coalesce("b._c", "cluster_id").alias("cluster_id"), F.coalesce("b.d", "path_len").cast("int").alias("path_len"))
+        new_heads = split_off.where("term = head").join(new.select("term", "tree_number"), "term").select("cluster_id", "tree_number")
+        near = nearest_heads(old.select("term", "tree_number"), new_heads).select("term", F.col("cluster_id").alias("_c"), F.col("path_len").alias("_d"))
+        moved = assignment.where("term <> head").join(near, "term").where("_d < path_len").join(heads(split_off).select(F.col("cluster_id").alias("_c"), F.col("head").alias("_n")), "_c").select("term", "_n", "_c", "_d")
+        base = assignment.join(moved, "term", "left").select("term", F.coalesce("_n", "head").alias("head"), F.coalesce("_c", "cluster_id").alias("cluster_id"), F.coalesce("_d", "path_len").cast("int").alias("path_len"))
     out = base.select("term", "head", "cluster_id", "path_len").unionByName(taken).unionByName(split_off.select("term", "head", "cluster_id", "path_len"))
     return out.withColumn("sim", from_path_len("path_len"))
 
@@ -284,8 +296,10 @@ def delete_terms(assignment: DataFrame, positions: DataFrame, gone: DataFrame, a
     """``assignment`` without the terms of ``gone``: members just leave; clusters that lose their head are split anew, each by itself."""
     left = assignment.join(gone.select("term").distinct(), "term", "left_anti")
     broken = materialize(assignment.where("term = head").join(gone.select("term").distinct(), "term", "left_semi").select("cluster_id"), "broken")
-    keep = left.join(F.broadcast(broken), "cluster_id", "left_anti").select("term", "head", "cluster_id", "path_len")
-    loose = left.join(F.broadcast(broken), "cluster_id").select("term", "cluster_id").join(positions.select("term", "tree_number"), "term")
+    keep = left.join(broken, "cluster_id", "left_anti").select("term", "head", "cluster_id", "path_len")
+    loose = materialize(left.join(broken, "cluster_id").select("term", "cluster_id").join(positions.select("term", "tree_number"), "term"), "loose")
+    # a cluster beyond what one task may hold is split by the distributed loop; there is at most one in so many terms
+    large = [r.cluster_id for r in loose.groupBy("cluster_id").count().where(F.col("count") > KERNEL_TERMS).collect()]
     limit = radius(alpha)
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
@@ -297,14 +311,18 @@ def delete_terms(assignment: DataFrame, positions: DataFrame, gone: DataFrame, a
         old = pa.array([key[0].as_py()] * len(terms), pa.int32())
         return pa.table({"term": terms, "head": [terms[hs[c]] for c in cluster], "old": old, "part": cluster.astype(np.int32), "path_len": length.astype(np.int32)})
 
-    again = loose.groupBy("cluster_id").applyInArrow(run, "term string, head string, old int, part int, path_len int")
+    again = loose.where(~F.col("cluster_id").isin(large)).groupBy("cluster_id").applyInArrow(run, "term string, head string, old int, part int, path_len int")
+    for c in large:
+        one = farthest_first(loose.where(F.col("cluster_id") == c), alpha, engine="dataframe", height=height)
+        again = again.unionByName(one.select("term", "head", F.lit(c).alias("old"), F.col("cluster_id").alias("part"), "path_len"))
+    again = materialize(again, "split-again")
     top = int(assignment.agg(F.coalesce(F.max("cluster_id"), F.lit(-1))).first()[0])
     parts = again.groupBy("old").agg(F.max("part").alias("n"))
     # the first part keeps the old id, the others get new ones after all that exist
     from pyspark.sql import Window
 
     shift = parts.withColumn("base", F.coalesce(F.sum("n").over(Window.orderBy("old").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)) + top)
-    named = again.join(F.broadcast(shift.select("old", "base")), "old").select("term", "head", F.when(F.col("part") == 0, F.col("old")).otherwise(F.col("base") + F.col("part")).cast("int").alias("cluster_id"), "path_len")
+    named = again.join(shift.select("old", "base"), "old").select("term", "head", F.when(F.col("part") == 0, F.col("old")).otherwise(F.col("base") + F.col("part")).cast("int").alias("cluster_id"), "path_len")
     return keep.unionByName(named).withColumn("sim", from_path_len("path_len"))
 
 
@@ -313,6 +331,11 @@ def subtree_cut(positions: DataFrame, level: int) -> DataFrame:
     return positions.select("term", F.substring("tree_number", 1, ROOT + WIDTH * level).alias("cluster")).distinct()
 
 
+def label_groups(df: DataFrame, term: str, label: str) -> DataFrame:
+    """(term, cluster): given labels as clusters; terms without a label are left out."""
+    return df.where(F.col(term).isNotNull() & F.col(label).isNotNull()).select(F.col(term).alias("term"), F.col(label).alias("cluster")).distinct()
+
+
 def threshold_components(pairs: DataFrame) -> DataFrame:
     """(term, cluster): single linkage on pairs (a, b) that are similar enough; the least term names the cluster.
 

@@ -82,7 +82,7 @@ def skew(fragmented: DataFrame) -> DataFrame:
 def accuracy(ds: Dataset, term: str, fragment_ids: list[int]) -> DataFrame:
     """Precision and recall of the fragments' rows against the rows whose term is at least alpha-similar to ``term``."""
     near = term_sims(ds, term).select(F.col("_t").alias("term"), (F.col("path_len") <= radius(ds.alpha)).alias("near"))
-    rows = ds.condition.join(F.broadcast(near), "term")
+    rows = ds.condition.join(near, "term")
     got = F.col("fragment_id").isin(fragment_ids)
     count = lambda c: F.sum(c.cast("int"))
     return rows.agg(count(got & F.col("near")).alias("hit"), count(got).alias("returned"), count(F.col("near")).alias("relevant"), count(got & (F.col("term") == F.lit(term))).alias("exact_hit"), count(F.col("term") == F.lit(term)).alias("exact")).select(

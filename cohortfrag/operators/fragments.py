@@ -54,6 +54,21 @@ def derived_chain(fragmented: DataFrame, steps: list[tuple[DataFrame, str, str]]
     return out
 
 
+def modify(fragmented: DataFrame, derived_rows: DataFrame, secondary: DataFrame, assignment: DataFrame, *, key: str, attribute: str, deleted: DataFrame, inserted: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """A primary and a derived fragmentation after rows (key, attribute) were deleted and inserted; an update is one of each.
+
+    Deleted rows go with all their repeats. Only keys that are touched get new copies of their secondary rows; the others' stay as
+    they are stored. New values need a cluster first (see ``clustering.insert_terms``).
+    """
+    columns = fragmented.columns
+    gone = deleted.select(F.col(key).alias("_k"), F.col(attribute).alias("_a")).distinct()
+    left = fragmented.join(gone, F.col(key).eqNullSafe(F.col("_k")) & F.col(attribute).eqNullSafe(F.col("_a")), "left_anti")
+    after = left.unionByName(primary(inserted, attribute, assignment).select(*columns))
+    touched = deleted.select(key).unionByName(inserted.select(key)).distinct()
+    again = derived(secondary.join(touched, key, "left_semi"), after.join(touched, key, "left_semi"), key)
+    return after, derived_rows.join(touched, key, "left_anti").select(*derived_rows.columns).unionByName(again.select(*derived_rows.columns))
+
+
 def reconstruct(fragmented: DataFrame, *, row_id: str | None = None) -> DataFrame:
     """The relation from its fragments; derived fragments give each row back once by their row id."""
     if row_id is not None:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -59,6 +61,13 @@ def hash_sample(df: DataFrame, key: str, share: float, seed: str = "") -> DataFr
     return df.where(F.conv(F.substring(F.md5(F.concat(F.lit(seed), F.col(key).cast("string"))), 1, 8), 16, 10).cast("long") < int(share * (1 << 32)))
 
 
+def stratified_sample(df: DataFrame, key: str, stratum: str, shares: dict[str, float], seed: str = "") -> DataFrame:
+    """Rows whose key's hash is in their stratum's share; strata without a share have none."""
+    hashed = F.conv(F.substring(F.md5(F.concat(F.lit(seed), F.col(key).cast("string"))), 1, 8), 16, 10).cast("long")
+    bound = reduce(lambda c, x: c.when(F.col(stratum) == x[0], int(x[1] * (1 << 32))), shares.items(), F.when(F.lit(False), 0)).otherwise(0)
+    return df.where(hashed < bound)
+
+
 def sessions(df: DataFrame, by: str, time: str, gap_seconds: int) -> DataFrame:
     """(key, begin, end, n) of runs of rows with gaps of at most so many seconds."""
     w = Window.partitionBy(by).orderBy(time)

@@ -43,12 +43,33 @@ def build_table(positions: DataFrame, terms: DataFrame, *, min_sim: float | None
         pairs = left.join(right, F.col("a") <= F.col("b") if symmetric_half else F.lit(True))
         return term_path_len(positions, pairs, height=height).select("a", "b", "path_len", from_path_len("path_len").alias("sim"))
     r = radius(min_sim)
-    climb = positions.join(t, "term").select("term", "tree_number", F.posexplode(F.reverse(path_numbers("tree_number"))).alias("up", "node")).where(F.col("up") <= r)
+    climb = climbed(positions.join(t, "term"), "term").where(F.col("up") <= r)
     meet = climb.select(F.col("term").alias("a"), F.col("up").alias("ua"), "node").join(climb.select(F.col("term").alias("b"), F.col("up").alias("ub"), "node"), "node")
     near = meet.where((F.col("ua") + F.col("ub") <= r) & (F.col("a") <= F.col("b") if symmetric_half else F.lit(True)))
     return near.groupBy("a", "b").agg(F.min(F.col("ua") + F.col("ub")).cast("int").alias("path_len")).withColumn("sim", from_path_len("path_len"))
 
 
+def climbed(positions: DataFrame, *keep: str, number: str = "tree_number") -> DataFrame:
+    """The ``keep`` columns with every ancestor of the number, itself first: (…, up, node), ``up`` edges away.
+
+    The node above all roots is the empty number, so trees with different roots meet there as ``tree_path_len`` has it.
+    """
+    return positions.select(*keep, F.posexplode(F.concat(F.reverse(path_numbers(number)), F.array(F.lit("")))).alias("up", "node"))
+
+
+def nearest_heads(positions: DataFrame, heads: DataFrame) -> DataFrame:
+    """(term, cluster_id, path_len, ties) for the terms of (term, tree_number): the nearest of the heads (cluster_id, tree_number).
+
+    Heads climb first and leave at each node the least way down to one of them; terms climb and meet there by an equi-join. So the
+    work is terms and heads times the height, never their product. Of equally near heads the first cluster is taken, and
+    ``ties`` counts them (one with several positions once for each node where it ties).
+    """
+    down = climbed(heads, "cluster_id").groupBy("node", "up").agg(F.min("cluster_id").alias("cluster_id"), F.count_distinct("cluster_id").alias("n"))
+    best = down.groupBy("node").agg(F.min(F.struct("up", "cluster_id", "n")).alias("b")).select("node", "b.*").withColumnRenamed("up", "down")
+    reach = climbed(positions, "term").join(best, "node").groupBy("term", (F.col("up") + F.col("down")).cast("int").alias("path_len")).agg(F.min("cluster_id").alias("cluster_id"), F.sum("n").alias("ties"))
+    return reach.groupBy("term").agg(F.min(F.struct("path_len", "cluster_id", "ties")).alias("b")).select("term", "b.cluster_id", "b.path_len", F.col("b.ties").cast("int").alias("ties"))
+
+
 def graph_path_len(edges: DataFrame, sources: DataFrame, *, a: str = "child", b: str = "parent", max_hops: int | None = None) -> DataFrame:
     """(source, node, path_len) of every node that a source reaches over undirected edges, by frontier joins.
 

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import depth, level_code, parent_number, path_numbers
-from ..functions.numbers import ROOT
+from ..functions.numbers import MOST, ROOT
 from ..sources import read_table
 
 VIRTUAL_ROOT = "(root)"
@@ -25,22 +25,37 @@ def read_positions(spark: SparkSession, path: str, *, number_col: int = 0, term_
 
 
 def codes(values: DataFrame, name: str) -> DataFrame:
-    """(value, code) with a dense rank from 1; ``values`` is a small distinct set, never a fact table."""
-    return values.select(F.col(name).alias("value")).where("value is not null").distinct().withColumn("code", F.dense_rank().over(Window.orderBy("value")))
+    """(value, code) with a dense rank from 1 over the distinct values of a column.
+
+    A level holds at most ``MOST`` values, so one more than that are ranked at most, in one task of bounded size; the code of
+    the one too many raises an error where it becomes a level (see ``level_code``).
+    """
+    few = values.select(F.col(name).alias("value")).where("value is not null").distinct().limit(MOST + 1)
+    return few.withColumn("code", F.dense_rank().over(Window.orderBy("value")))
 
 
-def from_levels(df: DataFrame, levels: list[str], root: str, *, depth_expr: Column | None = None, number_col: str = "tree_number") -> DataFrame:
-    """``df`` with the tree number of its level columns: each level's distinct values are ranked and joined by broadcast.
+def from_levels(df: DataFrame, levels: list[str], root: str, *, depth_expr: Column | None = None, number_col: str = "tree_number", within: str = "level") -> DataFrame:
+    """``df`` with the tree number of its level columns.
 
+    ``within="level"`` ranks each level's distinct values over the whole table; there are at most ``MOST``, which bounds what is
+    broadcast. ``within="parent"`` ranks the distinct values under each parent number, in as many tasks as there are parents, and joins
+    them on parent and value, so a level may hold any number of values as long as no parent has more than ``MOST``.
     ``depth_expr`` says how many levels a row has (all by default), which makes trees of unequal depth.
     """
+    if within not in ("level", "parent"):
+        raise ValueError("within is level or parent")
     size = F.lit(len(levels)) if depth_expr is None else depth_expr
-    out, number = df, F.lit(root)
+    out = df.withColumn("_number", F.lit(root))
     for k, level in enumerate(levels):
-        rank = codes(df.select(level), level).select(F.col("value").alias(f"_v{k}"), F.col("code").alias(f"_c{k}"))
-        out = out.join(F.broadcast(rank), F.col(level) == F.col(f"_v{k}"), "left")
-        number = F.concat(number, F.when(size > k, level_code(f"_c{k}")).otherwise(F.lit("")))
-    return out.select(*df.columns, number.alias(number_col))
+        if within == "level":
+            rank = codes(df.select(level), level).select(F.col("value").alias("_v"), F.col("code").alias("_c"))
+            out = out.join(F.broadcast(rank), F.col(level) == F.col("_v"), "left")
+        else:
+            pairs = out.where(F.col(level).isNotNull()).select(F.col("_number").alias("_p"), F.col(level).alias("_v")).distinct()
+            rank = pairs.withColumn("_c", F.row_number().over(Window.partitionBy("_p").orderBy("_v")))
+            out = out.join(rank, (F.col("_number") == F.col("_p")) & (F.col(level) == F.col("_v")), "left").drop("_p")
+        out = out.withColumn("_number", F.concat("_number", F.when(size > k, level_code("_c")).otherwise(F.lit("")))).drop("_v", "_c")
+    return out.select(*df.columns, F.col("_number").alias(number_col))
 
 
 def nodes(active: DataFrame, number_col: str = "tree_number") -> DataFrame:
@@ -128,6 +143,13 @@ def catalog_multi(spark: SparkSession, folder: str) -> DataFrame:
     return from_levels(part, ["p_type", "noun", "adjective", "p_brand"], "P00").select("tree_number", F.concat_ws(" ", "p_brand", "p_name").alias("term")).distinct()
 
 
+def customer_codes(spark: SparkSession, folder: str, within: str = "level") -> DataFrame:
+    """(c_custkey, tree_number): region, nation, customer; a level of more than 999 values."""
+    nation = read_table(spark, folder, "nation").select("n_nationkey", "n_name", "n_regionkey")
+    people = read_table(spark, folder, "customer").select("c_custkey", "c_name", "c_nationkey").join(F.broadcast(nation), F.col("c_nationkey") == F.col("n_nationkey"))
+    return from_levels(people, ["n_regionkey", "n_name", "c_name"], "K00", within=within).select("c_custkey", "tree_number")
+
+
 def geo_tree(spark: SparkSession, folder: str) -> DataFrame:
     region, nation = read_table(spark, folder, "region"), read_table(spark, folder, "nation")
     top = F.concat(F.lit("G00"), level_code(F.col("n_regionkey") + 1))

@@ -16,24 +16,57 @@ from ..sources import materialize
 
 
 def fragment_stream(stream: DataFrame, assignment: DataFrame, attribute: str = "term") -> DataFrame:
-    """A stream with the fragment of each row: the assignment is the static, broadcast side."""
-    key = F.broadcast(assignment.select(F.col("term").alias("_term"), "cluster_id"))
+    """A stream with the fragment of each row: the assignment is the static side, broadcast behind a count check."""
+    key = assignment.select(F.col("term").alias("_term"), "cluster_id")
+    if key.count() <= fragments.BROADCAST_TERMS:
+        key = F.broadcast(key)
     return stream.join(key, F.col(attribute) == F.col("_term"), "left").select(*stream.columns, F.coalesce("cluster_id", F.lit(fragments.CATCH_ALL)).alias("fragment_id"))
 
 
 class ClusterState:
-    """The current assignment; batches with unknown terms add to it."""
-
-    def __init__(self, assignment: DataFrame, positions: DataFrame, alpha: float):
-        self.assignment, self.positions, self.alpha = assignment, positions, alpha
-
-    def absorb(self, rows: DataFrame) -> None:
-        new = rows.select("term", "tree_number").where("term is not null and tree_number is not null").distinct().join(self.assignment, "term", "left_anti")
+    """The current assignment and positions; batches with unknown terms add to them.
+
+    Each state is written under ``path`` by the id of the batch that made it. A driver that starts again takes the last one, and a batch
+    that runs again starts from the state before it, so its terms get the clusters that they got the first time.
+    """
+
+    def __init__(self, assignment: DataFrame, positions: DataFrame, alpha: float, path: str):
+        self.spark, self.alpha, self.path = assignment.sparkSession, alpha, path
+        self.schemas = {"assignment": assignment.schema, "positions": positions.select("term", "tree_number").schema}
+        if not self._versions():
+            self._put(-1, assignment, positions.select("term", "tree_number"))
+
+    def _versions(self) -> list[int]:
+        """Batches whose state is whole, in order: the positions are written last."""
+        root = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/positions/batch=*/_SUCCESS")
+        found = root.getFileSystem(self.spark._jsc.hadoopConfiguration()).globStatus(root) or []
+        return sorted(int(f.getPath().getParent().getName().split("=")[1]) for f in found)
+
+    def _put(self, batch: int, assignment: DataFrame, positions: DataFrame) -> None:
+        for name, df in (("assignment", assignment), ("positions", positions)):
+            df.write.mode("overwrite").parquet(f"{self.path}/{name}/batch={batch}")
+
+    def _get(self, name: str, before: int | None = None) -> DataFrame:
+        last = max(v for v in self._versions() if before is None or v < before)
+        return self.spark.read.schema(self.schemas[name]).parquet(f"{self.path}/{name}/batch={last}")
+
+    @property
+    def assignment(self) -> DataFrame:
+        return self._get("assignment")
+
+    @property
+    def positions(self) -> DataFrame:
+        return self._get("positions")
+
+    def absorb(self, rows: DataFrame, batch: int) -> DataFrame:
+        """The assignment with the terms of a batch."""
+        assignment, positions = self._get("assignment", batch), self._get("positions", batch)
+        new = rows.select("term", "tree_number").where("term is not null and tree_number is not null").distinct().join(assignment, "term", "left_anti")
         new = materialize(new, "new-terms")
         if new.isEmpty():
-            return
-        self.assignment = materialize(clustering.insert_terms(self.assignment, self.positions, new, self.alpha), "assignment")
-        self.positions = materialize(self.positions.select("term", "tree_number").unionByName(new).distinct(), "positions")
+            return assignment
+        self._put(batch, clustering.insert_terms(assignment, positions, new, self.alpha), positions.unionByName(new).distinct())
+        return self._get("assignment", batch + 1)
 
 
 def ingest(stream: DataFrame, state: ClusterState, path: str, checkpoint: str, *, transform: Callable[[DataFrame], DataFrame] = lambda x: x) -> StreamingQuery:
@@ -41,8 +74,7 @@ def ingest(stream: DataFrame, state: ClusterState, path: str, checkpoint: str, *
 
     def put(batch: DataFrame, batch_id: int) -> None:
         rows = materialize(transform(batch), "batch")
-        state.absorb(rows)
-        placed = fragments.primary(rows, "term", state.assignment).withColumn("batch", F.lit(batch_id))
+        placed = fragments.primary(rows, "term", state.absorb(rows, batch_id)).withColumn("batch", F.lit(batch_id))
         placed.write.partitionBy("batch", "fragment_id").mode("overwrite").option("partitionOverwriteMode", "dynamic").parquet(path)
 
     return stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

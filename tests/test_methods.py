@@ -249,8 +249,109 @@ def test_measures(spark):
 
 
 def test_copies_budget(spark):
-    with pytest.raises(ValueError, match="copies a row"):
-        layout.load(spark, workloads.customer_tables(spark, GEO), taxonomy.catalog_tree(spark, GEO), 0.15, copies_budget=2)
+    """Above the budget secondaries are stored once with their fragments, and answers are the same."""
+    tables, tree = workloads.customer_tables(spark, GEO), taxonomy.catalog_tree(spark, GEO)
+    arrays, copies = layout.load(spark, tables, tree, 0.15, copies_budget=2), layout.load(spark, tables, tree, 0.15)
+    assert arrays.membership and not copies.membership and arrays.therapy.count() == tables["therapy"].count() < copies.therapy.count()
+    t = workloads.query_terms(copies)
+    for terms in ((t["s1"],), (t["s1"], t["diff"])):
+        q = CohortQuery({"c": terms}, ("profile", "therapy"), ("person_id", "name", "prescription"))
+        d = costs.bag_difference(answering.answer(arrays, q), answering.answer(copies, q)).first()
+        assert d.only_left == d.only_right == 0 and answering.answer(copies, q).count() > 0
+
+
+def test_level_codes_are_distinct_and_refused_past_their_end(spark):
+    from cohortfrag.functions import level_code
+    from cohortfrag.functions.numbers import MOST
+
+    df = spark.range(1, 3000).withColumn("c", level_code("id"))
+    rows = [r.c for r in df.orderBy("id").collect()]
+    assert len(set(rows)) == len(rows) and rows == sorted(rows) and all(len(c) == 4 for c in rows)
+    assert rows[:3] == [".001", ".002", ".003"] and rows[998:1001] == [".999", ".A00", ".A01"]
+    assert spark.range(1).select(level_code(F.lit(MOST)).alias("c"), level_code(F.lit(None).cast("int")).alias("n")).first() == (".ZZZ", None)
+    for wrong in (MOST + 1, -1):
+        with pytest.raises(Exception, match="a level holds numbers"):
+            spark.range(1).select(level_code(F.lit(wrong))).collect()
+    people = spark.range(1001).select(F.format_string("n%04d", "id").alias("a"), (F.col("id") % 3).alias("p"))
+    for within in ("level", "parent"):
+        coded = taxonomy.from_levels(people, ["p", "a"], "X00", within=within)
+        assert coded.select("tree_number").distinct().count() == 1001 == coded.where("length(tree_number) = 11").count()
+    assert taxonomy.from_levels(people, ["p", "a"], "X00", within="parent").where("tree_number like '%.A%'").count() == 0
+
+
+def test_large_fragments_go_over_several_files(spark, tmp_path):
+    df = spark.range(10_000).select(F.col("id").alias("person_id"), F.when(F.col("id") < 7000, 0).otherwise(F.col("id") % 5 + 1).cast("int").alias("fragment_id"))
+    back = layout.write(df, str(tmp_path / "a"), key="person_id", rows_per_file=1000)
+    files = {f: len(list((tmp_path / "a" / f"fragment_id={f}").glob("*.parquet"))) for f in range(6)}
+    assert 4 <= files[0] <= 7 and all(files[f] == 1 for f in range(1, 6)) and back.exceptAll(df).count() == 0 == df.exceptAll(back).count()
+    per_file = back.where("fragment_id = 0").groupBy(F.input_file_name()).count().agg(F.max("count")).first()[0]
+    assert per_file < 3500
+    assert any("fragment_id" in x for x in costs.plan_facts(back.where("fragment_id = 3"))["partition_filters"])
+    many = layout.write(df.withColumn("fragment_id", (F.col("person_id") % 300).cast("int")), str(tmp_path / "b"), key="person_id")
+    assert many.count() == 10_000 and costs.files_read(many.where("fragment_id = 7")) <= 2
+
+
+def test_several_fragments_are_read_and_not_the_base(spark):
+    ds = workloads.dataset(spark, GEO)
+    t = workloads.query_terms(ds)
+    q = CohortQuery({"c": (t["s1"], t["diff"])}, ("profile",), ("c_term", "person_id", "name"))
+    df = answering.answer(ds, q)
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "layout-profile" in plan and "orders.parquet" not in plan
+    d = costs.bag_difference(df, baselines.answer_in_list(ds, q)).first()
+    assert d.only_left == d.only_right == 0
+    assert answering.answer(ds, q, limit=3).count() == 3
+
+
+def test_ranks_take_the_nearest_of_several_terms(spark):
+    ds = workloads.dataset(spark, GEO)
+    t = workloads.query_terms(ds)
+    rows = answering.answer(ds, CohortQuery({"c": (t["s1"], t["diff"])}, (), ("c_term", "person_id")), rank=True).collect()
+    best = {r.c_term: r.sim for r in rows}
+    assert best[t["s1"]] == best[t["diff"]] == 1.0
+    for term, s in best.items():
+        assert abs(s - max(similarity.sim(ds.positions, term, t["s1"]), similarity.sim(ds.positions, term, t["diff"]))) < 1e-12
+    with pytest.raises(ValueError, match="not in the taxonomy"):
+        answering.answer(ds, CohortQuery({"c": (t["s1"], "nothing")}), rank=True)
+
+
+def test_ball_with_several_positions(spark):
+    """Where a term stands in two places a head may be far from a near term; the ball is still whole."""
+    positions = spark.createDataFrame([("a", "T00.001.001.001"), ("x", "T00.001.001"), ("x", "T00.009.001"), ("b", "T00.009.001.001"), ("h", "T00.009.001.001.001"), ("far", "T00.005.001.001")], "term string, tree_number string")
+    people = [(i, term) for i, term in enumerate(["a", "x", "b", "h", "far"] * 3)]
+    base = {"condition": spark.createDataFrame(people, "person_id long, term string"), "profile": spark.createDataFrame([(i, f"n{i}") for i, _ in people], "person_id long, name string"), "therapy": spark.createDataFrame([(i, "t") for i, _ in people], "person_id long, prescription string")}
+    ds = layout.load(spark, base, positions, 0.5)
+    assert not ds.single_position
+    for term in ("a", "x", "b", "h", "far"):
+        q = CohortQuery({"c": (term,)}, ("profile",), ("c_term", "person_id", "name"))
+        got = answering.answer(ds, q, scope="ball", min_sim=0.5).drop("sim")
+        d = costs.bag_difference(got, baselines.answer_ball(ds, q).select(*got.columns)).first()
+        assert d.only_left == d.only_right == 0 and got.count() >= 3
+
+
+def test_nearest_heads_against_all_pairs(spark):
+    numbers = [f"{r}{''.join(f'.{d:03}' for d in ds)}" for r in ("A00", "B00") for ds in [(), (1,), (2,), (1, 1), (1, 2), (2, 1), (1, 1, 1), (2, 1, 4)]]
+    positions = spark.createDataFrame([(f"t{i}", n) for i, n in enumerate(numbers)], "term string, tree_number string")
+    heads = spark.createDataFrame([(0, "A00.001.001"), (1, "A00.002"), (2, "B00.001"), (3, "A00.002.001.004")], "cluster_id int, tree_number string")
+    every = positions.crossJoin(heads.withColumnRenamed("tree_number", "h")).select("term", "cluster_id", tree_path_len("tree_number", "h").alias("d")).collect()
+    got = {r.term: (r.cluster_id, r.path_len, r.ties) for r in similarity.nearest_heads(positions, heads).collect()}
+    for term in {r.term for r in every}:
+        mine = sorted((r.d, r.cluster_id) for r in every if r.term == term)
+        assert got[term] == (mine[0][1], mine[0][0], sum(d == mine[0][0] for d, _ in mine)), term
+    table = {(r.a, r.b): r.path_len for r in similarity.build_table(positions, positions, min_sim=0.3, symmetric_half=False).collect()}
+    full = {(r.a, r.b): r.path_len for r in similarity.build_table(positions, positions, symmetric_half=False).collect()}
+    assert table == {k: v for k, v in full.items() if v <= 2} and any(numbers[int(a[1:])][:3] != numbers[int(b[1:])][:3] for a, b in table)
+
+
+def test_median_tree_and_chain_functions(spark):
+    orders = spark.createDataFrame([(i, i % 7) for i in range(60)], "o int, c int")
+    customers = spark.createDataFrame([(i,) for i in range(7)], "k int")
+    a, b = baselines.reference_layout(customers, "k", [(orders, "c", "k")], 3, by=baselines.by_value)
+    assert b.count() == 60 and b.where("part <> c % 3").count() == 0 and a.where("part <> k % 3").count() == 0
+    hashed = baselines.reference_layout(customers, "k", [(orders, "c", "k")], 3)
+    assert hashed[1].join(hashed[0].withColumnRenamed("part", "p"), F.col("c") == F.col("k")).where("part <> p").count() == 0
+    one, two = baselines.single_key_chain([(orders, "o"), (customers, "k")], 3)
+    assert 0 < one.join(two, (F.col("c") == F.col("k")) & (one.site == two.site)).count() < 60
 
 
 def test_golden_cluster_counts(spark):

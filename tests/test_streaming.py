@@ -16,7 +16,8 @@ def coded(spark):
 def test_ingest_new_terms_and_restart(spark, tmp_path):
     rows = coded(spark)
     old = rows.where("event_id % 3 = 0").select("term", "tree_number").distinct()
-    state = ClusterState(clustering.farthest_first(old, 0.15), old, 0.15)
+    first = clustering.farthest_first(old, 0.15)
+    state = ClusterState(first, old, 0.15, str(tmp_path / "state"))
     source, out = str(tmp_path / "in"), str(tmp_path / "out")
     rows.repartition(3).write.parquet(source)
     stream = lambda: spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(source)
@@ -28,6 +29,14 @@ def test_ingest_new_terms_and_restart(spark, tmp_path):
     ingest(stream(), state, out, str(tmp_path / "check")).awaitTermination()  # nothing new: nothing written again
     assert spark.read.parquet(out).count() == rows.count()
     assert back.groupBy("term").agg(F.count_distinct("fragment_id").alias("n")).where("n > 1").count() == 0
+    # a driver that starts again takes the last state, and a batch that runs again gives its terms the same clusters
+    again = ClusterState(first, old, 0.15, str(tmp_path / "state"))
+    assert again.assignment.exceptAll(state.assignment).count() == 0 and again.assignment.count() == state.assignment.count() > first.count()
+    want = {r.term: r.cluster_id for r in state.assignment.collect()}
+    for batch in range(3):
+        part = spark.read.parquet(out).where(F.col("batch") == batch)
+        got = {r.term: r.cluster_id for r in again.absorb(part, batch).collect()}
+        assert all(want[t] == c for t, c in got.items())
 
 
 def test_windows_same_as_batch(spark, tmp_path):
