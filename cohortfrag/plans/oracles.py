@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from ..functions import radius
 from . import published
-from .workloads import ALPHA, GEO_ALPHA, SITES, TIES_ALPHA
+from .workloads import ALPHA, GEO_ALPHA, SITES, SUBSETS, TIES_ALPHA
 
 
 def _len(a: str, b: str, height: int = 4) -> str:
@@ -50,7 +50,7 @@ def _clusters(terms: str, alpha: float, *, name: str = "assignment", loop: str =
   SELECT k.term, k.number, CASE WHEN {pull} THEN w.term ELSE k.head END, CASE WHEN {pull} THEN k.round + 1 ELSE k.cid END, CASE WHEN {pull} THEN {to} ELSE k.len END, k.round + 1
   FROM {loop} k, (SELECT term, number FROM {loop} WHERE len > {radius(alpha)} AND len > 0 ORDER BY len DESC, term LIMIT 1) w)"""
     return body + f""",
-{name} AS (SELECT term, head, cid AS cluster_id, len AS path_len, 1.0::DOUBLE / (len + 1) AS sim FROM {loop} WHERE round = (SELECT max(round) FROM {loop}))"""
+{name} AS MATERIALIZED (SELECT term, head, cid AS cluster_id, len AS path_len, 1.0::DOUBLE / (len + 1) AS sim FROM {loop} WHERE round = (SELECT max(round) FROM {loop}))"""
 
 
 _ACTIVE = "terms AS (SELECT DISTINCT number AS term, number FROM coded)"
@@ -64,13 +64,13 @@ _CUSTOMER_TABLES = """condition AS (SELECT o_custkey AS person_id, number AS ter
 profile AS (SELECT c_custkey AS person_id, c_name AS name, c_acctbal AS age, c_mktsegment AS address FROM customer),
 therapy AS (SELECT o_custkey AS person_id, o_orderpriority AS prescription FROM orders)"""
 
-_PICK = """big AS (SELECT cluster_id FROM assignment GROUP BY cluster_id HAVING count(*) > 1),
-s1 AS (SELECT term, cluster_id FROM assignment WHERE cluster_id IN (SELECT cluster_id FROM big) ORDER BY md5(term) LIMIT 1),
-s2 AS (SELECT term, cluster_id FROM assignment WHERE cluster_id = (SELECT cluster_id FROM s1) AND term <> (SELECT term FROM s1) ORDER BY md5(term) LIMIT 1),
-s3 AS (SELECT term, cluster_id FROM assignment WHERE cluster_id <> (SELECT cluster_id FROM s1) ORDER BY md5(term) LIMIT 1)"""
+_PICK = """big AS MATERIALIZED (SELECT cluster_id FROM assignment GROUP BY cluster_id HAVING count(*) > 1),
+s1 AS MATERIALIZED (SELECT term, cluster_id FROM assignment JOIN big USING (cluster_id) ORDER BY md5(term) LIMIT 1),
+s2 AS MATERIALIZED (SELECT a.term, a.cluster_id FROM assignment a JOIN s1 ON a.cluster_id = s1.cluster_id AND a.term <> s1.term ORDER BY md5(a.term) LIMIT 1),
+s3 AS MATERIALIZED (SELECT a.term, a.cluster_id FROM assignment a JOIN s1 ON a.cluster_id <> s1.cluster_id ORDER BY md5(a.term) LIMIT 1)"""
 
-_FRAGMENTED = """f AS (SELECT c.person_id, c.term, a.cluster_id AS fragment_id FROM condition c JOIN assignment a ON c.term = a.term),
-member AS (SELECT DISTINCT person_id, fragment_id FROM f)"""
+_FRAGMENTED = """f AS MATERIALIZED (SELECT c.person_id, c.term, a.cluster_id AS fragment_id FROM condition c JOIN assignment a ON c.term = a.term),
+member AS MATERIALIZED (SELECT DISTINCT person_id, fragment_id FROM f)"""
 
 
 def _with(*parts: str) -> str:
@@ -92,13 +92,14 @@ _SELECT = {
 
 def _cohort(q: str, way: str) -> str:
     columns, joins, terms = _SELECT[q]
-    where = {
-        "cluster": lambda s: f"fragment_id = (SELECT cluster_id FROM {s})",
-        "exact": lambda s: f"term = (SELECT term FROM {s})",
-        "ball": lambda s: f"{_len('f.term', f'(SELECT term FROM {s})')} <= {radius(ALPHA)}",
-    }[way]
-    sources = [f"(SELECT person_id FROM f WHERE {where(s)}) c{i}" for i, s in enumerate(terms)]
-    return _with(*_ds(), _PICK) + f"SELECT {columns} FROM {sources[0]} " + " ".join(f"JOIN {s} USING (person_id)" for s in sources[1:]) + f" {joins}"
+    on = {
+        "cluster": "f.fragment_id = s.cluster_id", "exact": "f.term = s.term",
+        "ball": f"{_len('f.term', 's.term')} <= {radius(ALPHA)}",
+    }[way]
+    # one step at a time: each condition's rows, then their join, then the secondaries
+    picked = [f"x{i} AS MATERIALIZED (SELECT f.person_id FROM f JOIN {s} s ON {on})" for i, s in enumerate(terms)]
+    picked.append("met AS MATERIALIZED (SELECT x0.person_id FROM x0" + "".join(f" JOIN x{i} ON x{i}.person_id = x0.person_id" for i in range(1, len(terms))) + ")")
+    return _with(*_ds(), _PICK, *picked) + f"SELECT {columns} FROM met {joins}"
 
 
 def _count(name: str, value: str) -> str:
@@ -131,8 +132,8 @@ ORACLES: dict[str, str] = {
     "clusters_audit": " UNION ALL ".join(_count(n, "0") for n in ("not_covered", "assigned_twice", "too_far", "nearer_head", "wrong_length", "heads_too_near", "head_not_at_home")),
     "alpha_sweep": _with(_PART_CODES, _ACTIVE, *(_clusters("terms", a, name=f"a{i}", loop=f"k{i}") for i, a in enumerate((0.12, 0.15, 0.22, 0.3))))
     + " UNION ALL ".join(f"SELECT {a}::DOUBLE AS alpha, count(DISTINCT cluster_id) AS clusters, count(*) AS terms, min(sim) AS least_sim, round(avg(sim) FILTER (WHERE term <> head), 6) AS mean_sim FROM a{i}" for i, a in enumerate((0.12, 0.15, 0.22, 0.3))),
-    "term_subsets": _with(_PART_CODES, _ACTIVE, "ranked AS (SELECT term, number, row_number() OVER (ORDER BY md5(term)) AS r FROM terms)", *(f"t{n} AS (SELECT term, number FROM ranked WHERE r <= {n}), " + _clusters(f"t{n}", ALPHA, name=f"a{n}", loop=f"k{n}") for n in (100, 500, 1000, 2500)))
-    + " UNION ALL ".join(f"SELECT {n} AS asked, count(*) AS terms, count(DISTINCT cluster_id) AS clusters FROM a{n}" for n in (100, 500, 1000, 2500)),
+    "term_subsets": _with(_PART_CODES, _ACTIVE, "ranked AS (SELECT term, number, row_number() OVER (ORDER BY md5(term)) AS r FROM terms)", *(f"t{n} AS (SELECT term, number FROM ranked WHERE r <= {n}), " + _clusters(f"t{n}", ALPHA, name=f"a{n}", loop=f"k{n}") for n in SUBSETS))
+    + " UNION ALL ".join(f"SELECT {n} AS asked, count(*) AS terms, count(DISTINCT cluster_id) AS clusters FROM a{n}" for n in SUBSETS),
     "subtree_cut": _with(_PART_CODES) + "SELECT substr(term, 1, 11) AS cluster, count(*) AS n FROM active GROUP BY 1",
     "threshold_components": "SELECT n_name AS term, (SELECT min(m.n_name) FROM nation m WHERE m.n_regionkey = n.n_regionkey) AS cluster FROM nation n",
     "incremental_insert": "SELECT * FROM (" + " UNION ALL ".join(_count(n, "0") for n in ("not_covered", "assigned_twice", "too_far", "heads_too_near")) + ") z UNION ALL SELECT * FROM (" + _with(_PART_CODES) + "SELECT 'terms' AS \"check\", count(*) AS violations FROM active) y",
@@ -199,10 +200,6 @@ for _name in ("clusters_geo", "clusters_geo_loop"):
     ORACLES[_name] = _with(_GEO, _NATIONS, _clusters("terms", GEO_ALPHA)) + "SELECT term, head, cluster_id::INTEGER AS cluster_id, path_len::INTEGER AS path_len, sim FROM assignment"
 ORACLES["clusters_geo_table"] = _with(_GEO, _NATIONS, _clusters("terms", GEO_ALPHA)) + "SELECT term, head, cluster_id::INTEGER AS cluster_id, sim FROM assignment"
 ORACLES |= {f"{q}_{way}": _cohort(q, {"exact": "exact", "ball": "ball"}.get(way, "cluster")) for q in _SELECT for way in ("clustered", "hash_in", "round_robin_in", "exact", "ball")}
-ORACLES["term_sweep"] = _with(_CATALOG, _TABLES, "ranks AS (SELECT term, row_number() OVER (ORDER BY md5(term)) - 1 AS r FROM active)", *(
-    f"""c{n} AS (SELECT person_id, b.term FROM condition c JOIN ranks a ON a.term = c.term JOIN ranks b ON b.r = a.r % {n}), t{n} AS (SELECT DISTINCT term, term AS number FROM c{n}), """ + _clusters(f"t{n}", ALPHA, name=f"a{n}", loop=f"k{n}")
-    for n in (50, 100, 500))) + " UNION ALL ".join(
-    f"""SELECT {n} AS asked, count(*) AS n_rows, count(DISTINCT c.term) AS terms, count(DISTINCT cluster_id) AS clusters, round(count(DISTINCT (person_id, cluster_id)) / count(DISTINCT person_id), 6) AS copies FROM c{n} c JOIN a{n} a ON a.term = c.term""" for n in (50, 100, 500))
 ORACLES["scan_cube"] = f"SELECT query, fragments::VARCHAR AS fragments, round(avg(default_rows / ours), 6) AS mean_speedup, 0::BIGINT AS n_lower_bounds, count(*) AS n_cells FROM ({ORACLES['scanned_rows']}) z GROUP BY CUBE (query, fragments)"
 ORACLES["median_tree_skipping"] = f"SELECT leaf, n_rows FROM ({ORACLES['median_tree']}) z WHERE hi >= 10 AND lo <= 40"
 _DOCS = ", ".join([_rank("d1", "lang", "documents"), _rank("d2", "source", "documents")]) + f""",
@@ -225,11 +222,26 @@ FROM event JOIN events USING (event_id) JOIN assignment ON number = term GROUP B
 ORACLES["tie_policies"] = _with(*_ds(TIES_ALPHA), f"""near AS (SELECT t.term, h.cluster_id, {_len('t.term', 'h.head')} AS len FROM terms t, (SELECT DISTINCT cluster_id, head FROM assignment) h),
 best AS (SELECT term, cluster_id FROM (SELECT *, min(len) OVER (PARTITION BY term) AS least FROM near) x WHERE len = least),
 tied AS (SELECT term FROM best GROUP BY term HAVING count(*) > 1 ORDER BY md5(term) LIMIT 1),
-allowed AS (SELECT 'own' AS policy, cluster_id FROM assignment JOIN tied USING (term) UNION ALL SELECT 'first', min(cluster_id) FROM best JOIN tied USING (term) UNION ALL SELECT 'union', cluster_id FROM best JOIN tied USING (term))""") + """
+allowed AS (SELECT 'own' AS policy, cluster_id FROM assignment JOIN tied USING (term) UNION ALL SELECT 'first', min(cluster_id) FROM best JOIN tied USING (term) UNION ALL SELECT 'union', cluster_id FROM best JOIN tied USING (term)
+  UNION ALL SELECT 'random', cluster_id FROM (SELECT term, cluster_id, row_number() OVER (ORDER BY cluster_id) - 1 AS i, count(*) OVER () AS n FROM best JOIN tied USING (term)) z WHERE i = ('0x' || substr(md5('0/' || term), 1, 8))::BIGINT % n)""") + """
 SELECT policy, (SELECT term FROM tied) AS term, count(*) AS returned, round(count(*) FILTER (WHERE term = (SELECT term FROM tied)) / (SELECT count(*) FROM f WHERE term = (SELECT term FROM tied)), 6) AS exact_recall
 FROM f JOIN allowed ON fragment_id = cluster_id GROUP BY policy"""
 ORACLES["profile_similarity"] = f"""WITH s AS (SELECT s_suppkey, s_acctbal, string_split(s_name, '') AS c, 'G00' || {_code('(n_regionkey + 1)')} || {_code('(n_nationkey + 1)')} AS number FROM supplier JOIN nation ON s_nationkey = n_nationkey)
 SELECT a.s_suppkey, round((2.0 / ({_len('a.number', 'b.number')} + 1) + greatest(0.0, 1 - abs(a.s_acctbal - b.s_acctbal) / 10000.0)
   + (len(list_distinct(list_intersect(a.c, b.c))) / len(a.c) + len(list_distinct(list_intersect(a.c, b.c))) / len(b.c)) / 2) / 4.0, 6) AS sim FROM s a, s b WHERE b.s_suppkey = 0"""
+_LEAST = "CASE WHEN l0 <= l1 AND l0 <= l2 AND l0 <= l3 THEN 0 WHEN l1 <= l2 AND l1 <= l3 THEN 1 WHEN l2 <= l3 THEN 2 ELSE 3 END"  # four sites
+ORACLES["placement_balanced"] = _with(*_ds(), "ordered AS MATERIALIZED (SELECT n, row_number() OVER (ORDER BY n DESC, fragment_id) AS k FROM (SELECT fragment_id, count(*) AS n FROM f GROUP BY 1) z)", f"""deal AS (
+  SELECT 0::BIGINT AS k, {", ".join(f"0::BIGINT AS l{i}, 0::BIGINT AS c{i}" for i in range(SITES))}
+  UNION ALL SELECT o.k, {", ".join(f"l{i} + CASE WHEN s = {i} THEN n ELSE 0 END, c{i} + CASE WHEN s = {i} THEN 1 ELSE 0 END" for i in range(SITES))} FROM (SELECT *, {_LEAST} AS s FROM deal) d JOIN ordered o ON o.k = d.k + 1)""",
+    "dealt AS (SELECT * FROM deal ORDER BY k DESC LIMIT 1)") + " UNION ALL ".join(f"SELECT {i} AS site, l{i} AS n_rows, c{i} AS n_fragments FROM dealt WHERE c{i} > 0" for i in range(SITES))
+ORACLES["round_robin_completeness"] = _with(_PART_CODES, _TABLES, f"a AS MATERIALIZED (SELECT person_id, row_number() OVER (PARTITION BY person_id % 7 ORDER BY person_id, term) % {SITES} AS site FROM condition)",
+    f"b AS MATERIALIZED (SELECT person_id, row_number() OVER (PARTITION BY person_id % 7 ORDER BY person_id DESC) % {SITES} AS site FROM therapy)") + """
+SELECT l AS local_rows, n AS all_rows, round(l / n, 6) AS completeness FROM (SELECT count(*) AS n, count(*) FILTER (WHERE a.site = b.site) AS l FROM a JOIN b USING (person_id)) z"""
+_SCALED = "round((list_cosine_similarity(t.e, {0}.e) + 1) / 2, 12)"
+ORACLES["cosine_clusters"] = _with("v AS MATERIALIZED (SELECT vec_id AS term, embedding::DOUBLE[] AS e FROM embeddings)", f"""k AS (
+  SELECT t.term, h.term AS head, 0 AS cid, CASE WHEN t.term = h.term THEN 1.0::DOUBLE ELSE {_SCALED.format('h')} END AS sim, 0 AS round FROM v t, (SELECT * FROM v ORDER BY term LIMIT 1) h
+  UNION ALL SELECT term, CASE WHEN pull THEN w ELSE head END, CASE WHEN pull THEN round + 1 ELSE cid END, CASE WHEN term = w THEN 1.0 WHEN pull THEN new ELSE sim END, round + 1 FROM (
+    SELECT k.*, w.term AS w, {_SCALED.format('x')} AS new, k.term = w.term OR (k.term <> k.head AND {_SCALED.format('x')} >= k.sim) AS pull
+    FROM k JOIN v t ON t.term = k.term, (SELECT term FROM k WHERE term <> head AND sim < 0.6 ORDER BY sim, term LIMIT 1) w JOIN v x ON x.term = w.term) z)""") + "SELECT term, head, cid AS cluster_id, round(sim, 6) AS sim FROM k WHERE round = (SELECT max(round) FROM k)"
 ORACLES |= published.ORACLES
 ORACLES = {k: v for k, v in ORACLES.items() if v}

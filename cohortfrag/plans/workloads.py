@@ -17,6 +17,8 @@ from . import published, sqlfront
 ALPHA = 0.15
 TIES_ALPHA = 0.22
 GEO_ALPHA = 0.25
+#: Sizes of the term sets that are clustered by themselves.
+SUBSETS = (100, 500, 1000, 2500, 4798)
 SITES = 4
 
 _KEPT: dict[tuple, object] = {}
@@ -36,7 +38,7 @@ def order_tables(spark: SparkSession, folder: str) -> dict[str, DataFrame]:
     lines = read_table(spark, folder, "lineitem").select(F.col("l_orderkey").alias("person_id"), "l_partkey")
     orders, customer = read_table(spark, folder, "orders"), read_table(spark, folder, "customer")
     return {
-        "condition": lines.join(F.broadcast(parts), F.col("l_partkey") == F.col("p_partkey")).select("person_id", F.col("tree_number").alias("term")),
+        "condition": lines.join(parts, F.col("l_partkey") == F.col("p_partkey")).select("person_id", F.col("tree_number").alias("term")),
         "profile": orders.join(customer, F.col("o_custkey") == F.col("c_custkey")).select(F.col("o_orderkey").alias("person_id"), F.col("c_name").alias("name"), F.col("o_totalprice").alias("age"), F.col("c_mktsegment").alias("address")),
         "therapy": orders.select(F.col("o_orderkey").alias("person_id"), F.col("o_orderpriority").alias("prescription")),
     }
@@ -47,7 +49,7 @@ def customer_tables(spark: SparkSession, folder: str) -> dict[str, DataFrame]:
     parts = taxonomy.catalog_parts(spark, folder)
     lines, orders = read_table(spark, folder, "lineitem"), read_table(spark, folder, "orders")
     return {
-        "condition": lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).join(F.broadcast(parts), F.col("l_partkey") == F.col("p_partkey")).select(F.col("o_custkey").alias("person_id"), F.col("tree_number").alias("term")),
+        "condition": lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).join(parts, F.col("l_partkey") == F.col("p_partkey")).select(F.col("o_custkey").alias("person_id"), F.col("tree_number").alias("term")),
         "profile": read_table(spark, folder, "customer").select(F.col("c_custkey").alias("person_id"), F.col("c_name").alias("name"), F.col("c_acctbal").alias("age"), F.col("c_mktsegment").alias("address")),
         "therapy": orders.select(F.col("o_custkey").alias("person_id"), F.col("o_orderpriority").alias("prescription")),
     }
@@ -107,35 +109,6 @@ def cohort_queries(ds: Dataset) -> dict[str, CohortQuery]:
     }
 
 
-def remap_terms(condition: DataFrame, n: int) -> DataFrame:
-    """``condition`` with only the first n terms in md5 order: the term of rank k becomes the one of rank k mod n.
-
-    Ranks are taken over the distinct terms, which are few; the rows get theirs by a broadcast join.
-    """
-    from pyspark.sql import Window
-
-    rank = materialize(condition.select("term").distinct().withColumn("k", F.row_number().over(Window.orderBy(F.md5("term"))) - 1), "ranks")
-    to = rank.select(F.col("k").alias("_k"), F.col("term").alias("_to")).where(F.col("_k") < n)
-    pairs = rank.join(to, F.col("k") % n == F.col("_k")).select("term", "_to")
-    return condition.join(F.broadcast(pairs), "term").select("person_id", F.col("_to").alias("term"))
-
-
-def term_sweep(spark: SparkSession, folder: str) -> DataFrame:
-    """Rows, clusters and copies of secondary rows for growing term sets; the sizes left out are in the README."""
-    base, positions = order_tables(spark, folder), materialize(taxonomy.catalog_tree(spark, folder), "positions")
-    out = None
-    for n in (50, 100, 500):
-        condition = remap_terms(base["condition"], n)
-        active = materialize(condition.select("term").distinct(), "terms")
-        assignment = materialize(clustering.farthest_first(positions.join(active, "term", "left_semi"), ALPHA), "assignment")
-        f = fragments.primary(condition, "term", assignment)
-        member = fragments.membership(f, "person_id")
-        one = f.agg(F.count("*").alias("n_rows"), F.count_distinct("term").alias("terms"), F.count_distinct("fragment_id").alias("clusters"), F.count_distinct("person_id").alias("persons"))
-        one = one.crossJoin(member.agg(F.count("*").alias("memberships"))).select(F.lit(n).alias("asked"), "n_rows", "terms", "clusters", F.round(F.col("memberships") / F.col("persons"), 6).alias("copies"))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 def _cohort(name: str, way: str):
     def run(spark: SparkSession, folder: str) -> DataFrame:
         ds = dataset(spark, folder)
@@ -280,7 +253,7 @@ def term_subsets(spark, folder):
     active = _active(spark, folder)
     ranked = materialize(active.withColumn("k", F.row_number().over(Window.orderBy(F.md5("term")))), "ranked-terms")
     out = None
-    for n in (100, 500, 1000, 2500):
+    for n in SUBSETS:
         one = clustering.farthest_first(ranked.where(F.col("k") <= n).drop("k"), ALPHA).agg(F.count("*").alias("terms"), F.count_distinct("cluster_id").alias("clusters")).select(F.lit(n).alias("asked"), "terms", "clusters")
         out = one if out is None else out.unionByName(one)
     return out
@@ -399,7 +372,7 @@ def tie_policies(spark, folder):
     term = answering.locate_all(ds.positions.join(ds.assignment, "term", "left_semi"), ds.assignment).where("ties > 1").orderBy(F.md5("term")).first()
     term = term.term if term is not None else query_terms(ds)["s1"]
     out = None
-    for policy in ("own", "first", "union"):
+    for policy in ("own", "first", "random", "union"):
         ids = answering.locate(ds, term, tie_policy=policy)
         one = costs.accuracy(ds, term, ids).select(F.lit(policy).alias("policy"), "term", "returned", "exact_recall")
         out = one if out is None else out.unionByName(one)
@@ -533,12 +506,11 @@ def median_tree_skipping(spark, folder):
 
 def reference_layout(spark, folder):
     """Customers by key; orders follow their customer and lines their order: rows for each partition."""
-    customer = read_table(spark, folder, "customer").select("c_custkey").withColumn("part", F.pmod("c_custkey", F.lit(SITES)).cast("int"))
+    customer = read_table(spark, folder, "customer").select("c_custkey")
     orders = read_table(spark, folder, "orders").select("o_orderkey", "o_custkey")
     lines = read_table(spark, folder, "lineitem").select("l_orderkey")
-    a = customer.withColumnRenamed("part", "fragment_id")
-    b, c = fragments.derived_chain(a, [(orders, "o_custkey", "c_custkey"), (lines, "l_orderkey", "o_orderkey")])
-    n = lambda df, name: df.groupBy("fragment_id").agg(F.count("*").alias(name))
+    a, b, c = baselines.reference_layout(customer, "c_custkey", [(orders, "o_custkey", "c_custkey"), (lines, "l_orderkey", "o_orderkey")], SITES, by=baselines.by_value)
+    n = lambda df, name: df.groupBy(F.col("part").alias("fragment_id")).agg(F.count("*").alias(name))
     return n(a, "customers").join(n(b, "orders"), "fragment_id").join(n(c, "lines"), "fragment_id")
 
 
@@ -569,7 +541,7 @@ def stream_replay(spark, folder):
 
 def cosine_clusters(spark, folder):
     """Clusters of all vectors under scaled cosine, each at least 0.6 similar to its head."""
-    return clustering.farthest_first_vectors(read_table(spark, folder, "embeddings"), 0.6)
+    return clustering.farthest_first_vectors(read_table(spark, folder, "embeddings"), 0.6).withColumn("sim", F.round("sim", 6))
 
 
 def profile_similarity(spark, folder):
@@ -650,6 +622,6 @@ QUERIES = {
     "shipped_rows": shipped_rows, "median_tree": median_tree, "median_tree_skipping": median_tree_skipping, "reference_layout": reference_layout, "geo_documents": geo_documents,
     "stream_replay": stream_replay, "cosine_clusters": cosine_clusters, "profile_similarity": profile_similarity, "as_of_join": as_of_join, "interval_join": interval_join,
     "range_join": range_join, "top_orders": top_orders, "price_histogram": price_histogram, "event_sessions": event_sessions, "hash_sample": hash_sample, "node_ancestors": node_ancestors,
-    "salted_totals": salted_totals, "rollup_cube": rollup_cube, "term_sweep": term_sweep,
+    "salted_totals": salted_totals, "rollup_cube": rollup_cube,
 } | published.QUERIES | {f"{q}_{way}": _cohort(q, way) for q in ("q1", "q2", "q3", "q4", "q5") for way in ("clustered", "hash_in", "round_robin_in", "exact", "ball")}
 

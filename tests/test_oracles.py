@@ -2,6 +2,7 @@
 
 import datetime
 import math
+import threading
 
 import duckdb
 import pytest
@@ -38,6 +39,20 @@ def test_same_rows(spark, db, name):
     assert got == want
 
 
+@pytest.mark.parametrize("name", sorted(entry.oracle_sql()))
+def test_twins_end_soon(name):
+    """Each SQL twin on larger tables with one thread, cut after ten seconds."""
+    con = duckdb.connect(config={"threads": 1})
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{FOLDER.replace('0.001', '0.01')}/{t}.parquet'")
+    timer = threading.Timer(10, con.interrupt)
+    timer.start()
+    try:
+        con.execute(entry.oracle_sql()[name]).fetchall()
+    finally:
+        timer.cancel()
+
+
 @pytest.mark.parametrize("name", sorted(set(entry.queries()) - set(entry.oracle_sql())))
 def test_runs(spark, name):
     if name.startswith("op") or name == "pipeline":
