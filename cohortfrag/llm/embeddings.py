@@ -12,8 +12,10 @@ shared on average. Vectors in no filter are compared with all others, block by b
 dimension that has at most ``CHUNK`` of them. Recall was measured at the least cosine and against all pairs (see README and the tests).
 
 Vectors of doubles stay doubles, others are compared as floats, each in double precision. Vectors of one component are taken by their sign.
-Copies of a vector are one entry with a weight. A filter with more than ``CHUNK`` entries is split into chunks, and each
-pair of its chunks is a group of its own, so no group has more than 2 ``CHUNK`` rows however dense a region is. A pair that shares
+Copies of a vector are one entry with a weight. Where more than ``CHUNK`` vectors exceed the same filter the most, the first of them leads
+a ball: all within half the angle of ``LEAST`` of it are linked with each other for certain, so they are counted and never compared.
+A filter with more than ``CHUNK`` entries is split into chunks, by ball and within it, and each pair of its chunks that are not
+of one ball is a group of its own, so no group has more than 2 ``CHUNK`` rows, and a dense ball costs its size and not its square. A pair that shares
 several filters is counted in the least of them only. Groups send on counts and the edges of spanning stars, not pairs.
 
 Defined results: a vector that is null, zero, or holds null or non-finite components links with nothing (n_links 0, its own
@@ -149,13 +151,38 @@ def filters(x: np.ndarray, p: Plan) -> list[np.ndarray]:
     return [f if len(f) else np.array([NONE]) for f in parts]
 
 
+def _anchors(x: np.ndarray, p: Plan) -> np.ndarray:
+    one, two = codes(x.shape[1], p.codewords, 0)
+    half = x.shape[1] // 2
+    x = x @ rotation(x.shape[1], 0)
+    return (x[:, :half] @ one.T).argmax(axis=1) * p.codewords + (x[:, half:] @ two.T).argmax(axis=1)
+
+
+def _with_balls(rows: DataFrame, least: float) -> DataFrame:
+    """``rows`` with ``ball``, the leader of the ball that a vector is in, else -1."""
+    dense = rows.where(F.col("anchor") != NONE).groupBy("dim", "anchor").agg(F.count("*").alias("n"), F.min_by(F.struct("node", "embedding"), "node").alias("leader")).where(F.col("n") > CHUNK)
+    # at most one in CHUNK vectors leads
+    leaders = materialize(dense.select("dim", "anchor", "leader"), "leaders")
+    if leaders.isEmpty():
+        return rows.withColumn("ball", F.lit(-1).cast("long"))
+    x, y = (F.transform(c, lambda v: v.cast("double")) for c in ("embedding", "leader.embedding"))
+    # largest component 1, so that no square leaves its range
+    unit_ = lambda v: F.transform(F.array(v), lambda w: F.transform(w, lambda z: z / F.array_max(F.transform(w, F.abs))))[0]
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda u, w: u * w), F.lit(0.0), lambda s, z: s + z)
+    met = rows.join(leaders, ["dim", "anchor"], "left").withColumn("_x", unit_(x)).withColumn("_y", unit_(y))
+    cosine = dot(F.col("_x"), F.col("_y")) / F.sqrt(dot(F.col("_x"), F.col("_x")) * dot(F.col("_y"), F.col("_y")))
+    inside = cosine >= math.cos(math.acos(least) / 2) + 1e-9 if least > -1 else F.lit(True)
+    return met.select(*rows.columns, F.when(inside, F.col("leader.node")).otherwise(-1).alias("ball"))
+
+
 def _matrix(column: pa.Array) -> np.ndarray:
     return np.asarray(column.flatten()).reshape(len(column), -1)
 
 
 def _filters(distinct: DataFrame, plans: dict[int, Plan | None]) -> DataFrame:
     """(dim, embedding, node, weight, filters) of every distinct vector; without a plan a dimension's vectors are in none."""
-    schema = f"dim int, embedding {distinct.schema['embedding'].dataType.simpleString()}, node long, weight long, filters array<int>"
+    # the anchor is the filter of the first code that a vector exceeds the most
+    schema = f"anchor int, dim int, embedding {distinct.schema['embedding'].dataType.simpleString()}, node long, weight long, filters array<int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -165,23 +192,28 @@ def _filters(distinct: DataFrame, plans: dict[int, Plan | None]) -> DataFrame:
                 p = plans[dim]
                 x = unit(_matrix(part.column(1)))
                 found = filters(x, p) if p else [np.array([NONE])] * len(part)
+                anchor = _anchors(x, p) if p else np.full(len(part), NONE)
                 size = np.cumsum([0, *map(len, found)])
                 ids = pa.ListArray.from_arrays(pa.array(size, pa.int32()), pa.array(np.concatenate(found), pa.int32()))
-                yield pa.RecordBatch.from_arrays([*part.columns, ids], [*part.schema.names, "filters"])
+                yield pa.RecordBatch.from_arrays([pa.array(anchor, pa.int32()), *part.columns, ids], ["anchor", *part.schema.names, "filters"])
 
     return distinct.select("dim", "embedding", "node", "weight").mapInArrow(run, schema)
 
 
-def close_pairs(within: bool, left: np.ndarray, x: np.ndarray, least: float) -> np.ndarray | None:
-    """Which rows of a group are linked; None if none are.
+def close_pairs(within: bool, left: np.ndarray, x: np.ndarray, ball: np.ndarray, least: float) -> np.ndarray | None:
+    """Which rows of a group are linked, other than by their ball; None if none are.
 
     ``left`` marks the rows of the first chunk; pairs are within it if ``within``, else between it and the other chunk.
     """
     if within:
         close = x @ x.T >= least
         np.fill_diagonal(close, False)
+        if (ball >= 0).any():
+            close &= (ball[:, None] != ball[None, :]) | (ball[:, None] < 0)
         return close if close.any() else None
     part = x[left] @ x[~left].T >= least
+    if (ball >= 0).any():
+        part &= (ball[left][:, None] != ball[~left][None, :]) | (ball[left][:, None] < 0)
     if not part.any():
         return None
     close = np.zeros((len(x), len(x)), dtype=bool)
@@ -221,12 +253,19 @@ def group_links(close: np.ndarray, filters: list[np.ndarray], here: int, weight:
 
 def _meet(rows: DataFrame, least: float) -> DataFrame:
     """(node, links, root) from the groups: linked weight counted there, and the first node of the row's linked part."""
-    entry = rows.select("dim", "embedding", "node", "weight", "filters", F.explode("filters").alias("f"))
-    size = entry.groupBy("dim", "f").agg(F.count("*").alias("n")).where("n > 1")
-    sized = entry.join(size, ["dim", "f"]).withColumn("k", F.ceil(F.col("n") / CHUNK).cast("int")).withColumn("c", F.pmod(F.xxhash64("embedding"), F.col("k")).cast("int"))
-    # the row's chunk with each chunk, itself included
-    other = sized.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-    grouped = other.select("dim", "f", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"), "c", "node", "weight", "embedding", "filters")
+    entry = rows.select("dim", "embedding", "node", "weight", "ball", "filters", F.explode("filters").alias("f"))
+    size = entry.groupBy("dim", "f", "ball").agg(F.count("*").alias("n"))
+    # the chunks of a filter: one if it is small, else those of its balls one after the other; an entry a ball
+    parts = size.groupBy("dim", "f").agg(F.sum("n").alias("n"), F.sort_array(F.collect_list(F.struct("ball", F.ceil(F.col("n") / CHUNK).cast("int").alias("k")))).alias("parts")).where("n > 1")
+    small = F.col("n") <= CHUNK
+    own = F.array_position(F.transform("parts", lambda p: p["ball"]), F.col("ball")).cast("int")
+    count = lambda upto: F.aggregate(F.slice("parts", 1, upto), F.lit(0), lambda s, p: s + p["k"])
+    sized = entry.join(parts, ["dim", "f"]).withColumn("a", F.when(small, 0).otherwise(count(own - 1))).withColumn("b", F.when(small, 1).otherwise(count(own))).withColumn("all", F.when(small, 1).otherwise(count(F.size("parts"))))
+    sized = sized.withColumn("c", F.col("a") + F.pmod(F.xxhash64("embedding"), F.col("b") - F.col("a")).cast("int"))
+    # the row's chunk with each chunk, itself included, but not with those of its own ball
+    others = F.filter(F.sequence(F.lit(0), F.col("all") - 1), lambda o: small | (F.col("ball") < 0) | (o < F.col("a")) | (o >= F.col("b")))
+    other = sized.withColumn("o", F.explode(others))
+    grouped = other.select("dim", "f", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"), "c", "node", "weight", "ball", "embedding", "filters")
     grouped = grouped.unionByName(_none_with_rest(rows).select(grouped.columns))
     keys = ["dim", "f", "i", "j"]
 
@@ -237,7 +276,7 @@ def _meet(rows: DataFrame, least: float) -> DataFrame:
         i, j = part.column("i")[0].as_py(), part.column("j")[0].as_py()
         left = np.asarray(column("c")) == i
         x = unit(_matrix(column("embedding")))
-        close = close_pairs(i == j, left, x, least)
+        close = close_pairs(i == j, left, x, np.asarray(column("ball")), least)
         if close is None:
             return None
         # only linked rows go on, the first node first
@@ -297,10 +336,14 @@ def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: s
     distinct = materialize(good.groupBy("embedding").agg(F.min("vec_id").alias("node"), F.count("*").alias("weight")).withColumn("dim", F.size("embedding")), "vectors")
     sizes = distinct.groupBy("dim").agg(F.count("*").alias("n")).collect()  # one row a dimension
     plans = {r.dim: plan(r.n, least, cap, shared, r.dim) if r.n > CHUNK else None for r in sizes}
-    met = materialize(_meet(materialize(_filters(distinct, plans), "filters"), least), "links")
-    links = met.groupBy("node", "root").agg(F.sum("links").alias("links"))
-    found = connected_components(links.where("node <> root").select(F.col("node").alias("u"), F.col("root").alias("v")))
-    total = met.groupBy("node").agg(F.sum("links").alias("links"))
+    placed = materialize(_with_balls(materialize(_filters(distinct, plans), "filters"), least), "balls")
+    met = materialize(_meet(placed, least), "links")
+    # members of a ball are linked with each other: counted by weight, joined by a star
+    member = placed.where("ball >= 0").select("node", "weight", "ball")
+    inner = member.join(member.groupBy("ball").agg(F.sum("weight").alias("w")), "ball").select("node", (F.col("w") - F.col("weight")).alias("links"))
+    edges = met.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(member.select(F.col("node").alias("u"), F.col("ball").alias("v")))
+    found = connected_components(edges.where("u <> v").distinct())
+    total = met.select("node", "links").unionByName(inner).groupBy("node").agg(F.sum("links").alias("links"))
     label = distinct.select("embedding", "node", "weight").join(total, "node", "left").join(found, "node", "left")
     label = label.select("embedding", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component", "node").alias("component_id"))
     out = good.select("vec_id", "embedding").join(label, "embedding").select("vec_id", "n_links", "component_id")

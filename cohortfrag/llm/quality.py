@@ -5,7 +5,8 @@ Ten labellers vote good, bad or nothing on each text. The vote patterns are coun
 P(vote | class); not to vote says nothing about the class. EM begins with doubt for each
 vote of bad and gives each pattern its posterior.
 A logistic scorer on hashed character-shape n-grams then learns the posteriors of at most about ``TRAIN_DOCS`` documents,
-chosen by a hash of the id; it generalises over what the labellers see and scores every text.
+chosen by a hash of the id; it generalises over what the labellers see and scores every text. The bound is on the rows that a classifier of
+``DIMS`` weights is fitted on, about five a weight; ``bound`` raises it (the README has the agreement with given labels for twice as many).
 
 Defined results: a null text is an empty one; empty texts get the score of the features of an empty text (the offset
 only) and the votes that empty text gets; with no rows the scorer answers 0.5. Repeated rows count each. Texts are whole.

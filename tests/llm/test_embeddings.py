@@ -131,3 +131,36 @@ def test_doubles_and_single_components(spark):
     near = 0.9 + 1e-12
     pair = spark.createDataFrame([(1, [1.0, 0.0]), (2, [near, math.sqrt(1 - near**2)]), (3, [0.9 - 1e-9, -math.sqrt(1 - (0.9 - 1e-9) ** 2)])], "vec_id long, embedding array<double>")
     assert {r.vec_id: r.n_links for r in e.near_duplicates(pair).collect()} == {1: 1, 2: 1, 3: 0}
+
+
+@pytest.mark.parametrize("chunk", [32, 512])
+def test_dense_balls_are_counted_and_not_compared(spark, monkeypatch, chunk):
+    """A third of the vectors in two tight balls and a loose one: the links of brute force, and groups that grow with the balls' size."""
+    monkeypatch.setattr(e, "CHUNK", chunk)
+    rng = np.random.default_rng(8)
+    center = rng.normal(size=(3, 64))
+    noise = lambda c, n, s: c + rng.normal(size=(n, 64)) * np.linalg.norm(c) / 8 * s
+    x = np.concatenate([rng.normal(size=(900, 64)), noise(center[0], 700, 0.08), noise(center[1], 80, 0.15), noise(center[2], 80, 0.35), noise(center[0], 60, 0.3)])
+    x = np.concatenate([x, x[895:905]]).astype(np.float32)
+    ids = list(range(len(x)))
+    want = brute(ids, x)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = {r.vec_id: (r.n_links, r.component_id) for r in e.near_duplicates(df).collect()}
+    assert all(got[i][0] <= want[i][0] for i in ids) and sum(n for n, _ in got.values()) >= 0.999 * sum(n for n, _ in want.values())
+    assert sum(got[i][1] == want[i][1] for i in ids) >= 0.999 * len(ids)
+
+
+def test_balls_hold_linked_vectors_only(spark, monkeypatch):
+    monkeypatch.setattr(e, "CHUNK", 16)
+    rng = np.random.default_rng(9)
+    c = rng.normal(size=64)
+    x = np.concatenate([c + rng.normal(size=(400, 64)) * np.linalg.norm(c) / 8 * s for s in (0.05, 0.2, 0.4)]).astype(np.float32)
+    df = spark.createDataFrame([(i, v.tolist(), 1, 64) for i, v in enumerate(x)], "node long, embedding array<float>, weight long, dim int")
+    rows = e._with_balls(e._filters(df, {64: e.plan(1200)}), 0.9).select("node", "ball").collect()
+    balls = {}
+    for r in rows:
+        balls.setdefault(r.ball, []).append(r.node)
+    balls.pop(-1, None)
+    assert sum(map(len, balls.values())) > 300
+    u = e.unit(x)
+    assert all((u[m] @ u[m].T >= 0.9).all() for m in balls.values())
