@@ -18,7 +18,6 @@ most frequent learned language with score 0. Texts are read whole; an empty tabl
 
 from __future__ import annotations
 
-import re
 import sys
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -43,9 +42,8 @@ UND = "und"
 
 # Fixed odd multipliers of the hash.
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], dtype=np.uint64)
-#: numerals and fractions, which are word characters to the pattern but no letters
-_NUMERALS = "".join(c for c in map(chr, range(0x80, sys.maxunicode + 1)) if c.isnumeric() and not c.isalpha() and not c.isdecimal())
-_NOT_LETTER = re.compile(rf"[\W\d_{_NUMERALS}]+")
+#: by code point, whether it is a letter; numerals and fractions are none
+_IS_LETTER = np.fromiter(map(str.isalpha, map(chr, range(sys.maxunicode + 1))), dtype=bool, count=sys.maxunicode + 1)
 
 
 def gram_hashes(texts: list[str]) -> tuple[list[np.ndarray], np.ndarray]:
@@ -53,9 +51,15 @@ def gram_hashes(texts: list[str]) -> tuple[list[np.ndarray], np.ndarray]:
 
     The arrays run over all texts; n-grams that cross from one text into the next are left out by a mask of value 0.
     """
-    cleaned = [f" {_NOT_LETTER.sub(' ', x.lower()).strip()} " for x in texts]
-    lengths = np.fromiter(map(len, cleaned), dtype=np.int64, count=len(cleaned))
-    code = np.frombuffer("".join(cleaned).encode("utf-32-le", "replace"), dtype="<u4").astype(np.uint64)
+    spaced = [f" {x.lower()} " for x in texts]
+    lengths = np.fromiter(map(len, spaced), dtype=np.int64, count=len(spaced))
+    code = np.frombuffer("".join(spaced).encode("utf-32-le", "replace"), dtype="<u4")
+    space = ~_IS_LETTER[code]
+    # one space for a run of other characters; a text begins with one of its own
+    keep = ~(space & np.concatenate([[False], space[:-1]]))
+    keep[(np.cumsum(lengths) - lengths)[: len(lengths)]] = True
+    lengths = segment_sums(keep, lengths)
+    code = np.where(space, np.uint64(32), code.astype(np.uint64))[keep]
     space = code == 32
     out, h = [], code * _MIX[0]
     for n in range(2, max(LENGTHS) + 1):
@@ -117,11 +121,8 @@ class Filters:
         return out
 
 
-_LETTER = re.compile(rf"[^\W\d_{_NUMERALS}]")
-
-
 def has_letter(text: str | None) -> bool:
-    return bool(text) and _LETTER.search(text) is not None
+    return bool(text) and any(map(str.isalpha, text))
 
 
 def build(top: list[tuple[str, int]], sizes: dict[str, int]) -> Filters:
