@@ -165,14 +165,24 @@ def _with_balls(rows: DataFrame, least: float) -> DataFrame:
     leaders = materialize(dense.select("dim", "anchor", "leader"), "leaders")
     if leaders.isEmpty():
         return rows.withColumn("ball", F.lit(-1).cast("long"))
-    x, y = (F.transform(c, lambda v: v.cast("double")) for c in ("embedding", "leader.embedding"))
-    # largest component 1, so that no square leaves its range
-    unit_ = lambda v: F.transform(F.array(v), lambda w: F.transform(w, lambda z: z / F.array_max(F.transform(w, F.abs))))[0]
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda u, w: u * w), F.lit(0.0), lambda s, z: s + z)
-    met = rows.join(leaders, ["dim", "anchor"], "left").withColumn("_x", unit_(x)).withColumn("_y", unit_(y))
-    cosine = dot(F.col("_x"), F.col("_y")) / F.sqrt(dot(F.col("_x"), F.col("_x")) * dot(F.col("_y"), F.col("_y")))
-    inside = cosine >= math.cos(math.acos(least) / 2) + 1e-9 if least > -1 else F.lit(True)
-    return met.select(*rows.columns, F.when(inside, F.col("leader.node")).otherwise(-1).alias("ball"))
+    inside = math.cos(math.acos(max(-1.0, least)) / 2) + 1e-9
+    columns = ["dim", "embedding", "node", "weight", "filters"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sizes = np.asarray(batch.column(0))
+            for dim in np.unique(sizes).tolist():
+                part = batch.filter(pa.array(sizes == dim))
+                x, y = unit(_matrix(part.column(1))), unit(_matrix(part.column(6)))
+                ball = np.where((x * y).sum(axis=1) >= inside, np.asarray(part.column(5)), -1)
+                yield pa.RecordBatch.from_arrays([*part.columns[:5], pa.array(ball, pa.int64())], [*columns, "ball"])
+
+    # only rows whose anchor is dense are looked at; the others are in no ball
+    met = rows.join(leaders, ["dim", "anchor"], "left")
+    kind = rows.schema["embedding"].dataType.simpleString()
+    schema = f"dim int, embedding {kind}, node long, weight long, filters array<int>, ball long"
+    near = met.where("leader is not null").select(*columns, F.col("leader.node").alias("lead"), F.col("leader.embedding").alias("other")).mapInArrow(run, schema)
+    return near.unionByName(met.where("leader is null").select(*columns, F.lit(-1).cast("long").alias("ball")))
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -255,16 +265,17 @@ def _meet(rows: DataFrame, least: float) -> DataFrame:
     """(node, links, root) from the groups: linked weight counted there, and the first node of the row's linked part."""
     entry = rows.select("dim", "embedding", "node", "weight", "ball", "filters", F.explode("filters").alias("f"))
     size = entry.groupBy("dim", "f", "ball").agg(F.count("*").alias("n"))
-    # the chunks of a filter: one if it is small, else those of its balls one after the other; an entry a ball
+    # the chunks of a filter: one if it is small, else those of its balls one after the other; a row for each filter and ball
     parts = size.groupBy("dim", "f").agg(F.sum("n").alias("n"), F.sort_array(F.collect_list(F.struct("ball", F.ceil(F.col("n") / CHUNK).cast("int").alias("k")))).alias("parts")).where("n > 1")
     small = F.col("n") <= CHUNK
-    own = F.array_position(F.transform("parts", lambda p: p["ball"]), F.col("ball")).cast("int")
-    count = lambda upto: F.aggregate(F.slice("parts", 1, upto), F.lit(0), lambda s, p: s + p["k"])
-    sized = entry.join(parts, ["dim", "f"]).withColumn("a", F.when(small, 0).otherwise(count(own - 1))).withColumn("b", F.when(small, 1).otherwise(count(own))).withColumn("all", F.when(small, 1).otherwise(count(F.size("parts"))))
-    sized = sized.withColumn("c", F.col("a") + F.pmod(F.xxhash64("embedding"), F.col("b") - F.col("a")).cast("int"))
+    one = F.transform("parts", lambda p: F.struct(p["ball"].alias("ball"), F.lit(0).alias("a"), F.lit(1).alias("b")))
+    upto = lambda i: F.aggregate(F.slice("parts", F.lit(1), i), F.lit(0), lambda s, p: s + p["k"])
+    several = F.transform("parts", lambda p, i: F.struct(p["ball"].alias("ball"), upto(i).alias("a"), upto(i + 1).alias("b")))
+    chunks = parts.select("dim", "f", small.alias("small"), F.when(small, 1).otherwise(upto(F.size("parts"))).alias("all"), F.explode(F.when(small, one).otherwise(several)).alias("p")).select("dim", "f", "small", "all", "p.*")
+    sized = entry.join(chunks, ["dim", "f", "ball"]).withColumn("c", F.col("a") + F.pmod(F.xxhash64("embedding"), F.col("b") - F.col("a")).cast("int"))
     # the row's chunk with each chunk, itself included, but not with those of its own ball
-    others = F.filter(F.sequence(F.lit(0), F.col("all") - 1), lambda o: small | (F.col("ball") < 0) | (o < F.col("a")) | (o >= F.col("b")))
-    other = sized.withColumn("o", F.explode(others))
+    every = F.sequence(F.lit(0), F.col("all") - 1)
+    other = sized.withColumn("o", F.explode(F.when(F.col("small") | (F.col("ball") < 0), every).otherwise(F.array_except(every, F.sequence(F.col("a"), F.col("b") - 1)))))
     grouped = other.select("dim", "f", F.least("c", "o").alias("i"), F.greatest("c", "o").alias("j"), "c", "node", "weight", "ball", "embedding", "filters")
     grouped = grouped.unionByName(_none_with_rest(rows).select(grouped.columns))
     keys = ["dim", "f", "i", "j"]

@@ -9,12 +9,16 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions import radius
-from ..operators import answering, baselines, clustering, costs, fragments, layout, taxonomy
+from ..functions import from_path_len, radius
+from ..operators import answering, baselines, clustering, costs, fragments, layout, similarity, taxonomy
 from ..operators.layout import Dataset
 from ..sources import materialize, read_table
+from ..sources.scratch import new_path
+from ..streaming import ingest
+from ..streaming.ingest import ClusterState
 from . import oracles as sql
-from .workloads import ALPHA, SITES, _active, _once, cohort_queries, dataset, query_terms
+from . import sqlfront
+from .workloads import ALPHA, GEO_ALPHA, SITES, _active, _once, cohort_queries, dataset, query_terms
 
 #: Sizes of the term sets; None is all terms. A size beyond what there is takes all.
 TERM_SETS = (100, 500, 1000, 2500, 4798, None)
@@ -232,6 +236,67 @@ def array_layout_answers(spark: SparkSession, folder: str) -> DataFrame:
     return spark.createDataFrame([(name, answering.answer(ds, q).count()) for name, q in cohort_queries(ds).items()], "query string, answers long")
 
 
+#: Thresholds of the further workloads.
+WORKLOADS = {"customers": ALPHA, "documents": 0.3, "events": ALPHA}
+
+
+def workload_queries(spark: SparkSession, folder: str) -> DataFrame:
+    """The five queries on the further workloads: many conditions a person, a partial secondary, a stream's rows."""
+    rows = []
+    for name, alpha in WORKLOADS.items():
+        ds = dataset(spark, folder, name, alpha)
+        read = rows_read(ds)
+        rows += [(name, q, answering.answer(ds, query).count(), *read[q]) for q, query in cohort_queries(ds).items()]
+    return spark.createDataFrame(rows, "workload string, query string, answers long, rows_clustered long, rows_default long")
+
+
+def clusters_graph(spark: SparkSession, folder: str) -> DataFrame:
+    """Clusters of nations on path lengths that a search of the graph found, through a stored similarity table."""
+    geo = taxonomy.geo_tree(spark, folder)
+    nations = materialize(geo.where(F.length("tree_number") == 11).select("term"), "nations")
+    found = similarity.graph_path_len(similarity.merged_term_edges(geo), nations)
+    table = found.join(nations.withColumnRenamed("term", "node"), "node", "left_semi").select(F.col("source").alias("a"), F.col("node").alias("b"), from_path_len("path_len").alias("sim"))
+    return clustering.farthest_first_table(materialize(table, "graph-table"), GEO_ALPHA).select("term", "head", "cluster_id", "sim")
+
+
+def on_demand(spark: SparkSession, folder: str) -> DataFrame:
+    """Similarities asked one at a time; a term that is in no tree is similar to nothing."""
+    geo = taxonomy.geo_tree(spark, folder)
+    pairs = [("NATION_7", "NATION_2"), ("NATION_7", "NATION_3"), ("WORLD", "NATION_3"), ("NATION_4", "NATION_4"), ("NATION_4", "nowhere")]
+    return spark.createDataFrame([(a, b, similarity.sim(geo, a, b)) for a, b in pairs], "a string, b string, sim double")
+
+
+def cached_sites(spark: SparkSession, folder: str) -> DataFrame:
+    """The in-memory layout: every site is one partition, and has its fragments' rows."""
+    ds = dataset(spark, folder)
+    place = layout.place(ds.condition.groupBy("fragment_id").agg(F.count("*").alias("n_rows")), SITES)
+    held = layout.cache_placed(ds.condition, place, SITES)
+    out = held.groupBy("site", F.spark_partition_id().alias("part")).agg(F.count("*").alias("n_rows"), F.count_distinct("fragment_id").alias("fragments")).collect()  # a row a site
+    held.unpersist()
+    return spark.createDataFrame([(r.site, r.part, r.n_rows, r.fragments) for r in out], "site int, part int, n_rows long, fragments long")
+
+
+def rewrite_facts(spark: SparkSession, folder: str) -> DataFrame:
+    """What the rewritten text of a query reads, by alias."""
+    ds = dataset(spark, folder)
+    t = query_terms(ds)
+    text = f"SELECT p.name FROM condition c JOIN condition d ON c.person_id = d.person_id JOIN profile p ON p.person_id = c.person_id WHERE c.term = '{t['s1']}' AND d.term = '{t['diff']}'"
+    facts = sqlfront.explain_rewrite(spark, text, ds)
+    return spark.createDataFrame([(a, f, h, "'" in facts["sql"]) for a in facts["fragments"] for f, h in zip(facts["fragments"][a], facts["heads"][a], strict=True)], "alias string, fragment_id int, head string, names_a_term boolean")
+
+
+def ingest_stream(spark: SparkSession, folder: str) -> DataFrame:
+    """Events loaded batch by batch, new terms splitting off as they come: rows and fragments of each term."""
+    rows = taxonomy.event_codes(spark, folder).where("tree_number is not null").select("event_id", F.col("tree_number").alias("term"), "tree_number")
+    source, out = new_path(spark, "ingest-in"), new_path(spark, "ingest-out")
+    rows.repartition(3).write.parquet(source)
+    known = materialize(rows.where("event_id % 50 = 0").select("term", "tree_number").distinct(), "known-terms")
+    state = ClusterState(clustering.farthest_first(known, ALPHA), known, ALPHA, f"{out}-state")
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(source)
+    ingest(stream, state, out, f"{out}-checkpoint").awaitTermination()
+    return spark.read.parquet(out).groupBy("term").agg(F.count("*").alias("n_rows"), F.count_distinct("fragment_id").alias("fragments"))
+
+
 def several_fragments(spark: SparkSession, folder: str) -> DataFrame:
     """Alternatives from two clusters, ranked by the nearer of their terms, the first 200."""
     ds = dataset(spark, folder)
@@ -255,9 +320,9 @@ def _ratio_sql(tuples: int, n: int | None) -> list[str]:
     ]
 
 
-def _five_sql(tuples: int, n: int | None, head: str) -> str:
-    """One row a query: answers, and rows read in either layout."""
-    parts = [*_ratio_sql(tuples, n), sql._clusters("used", ALPHA), sql._FRAGMENTED, sql._PICK]
+def _five_sql(parts: list[str], head: str, tag: str) -> str:
+    """One row a query: answers, and rows read in either layout. ``parts`` end with the clustering, and have the three tables."""
+    parts = [*parts, sql._FRAGMENTED, sql._PICK]
     parts += [f"x{i} AS MATERIALIZED (SELECT person_id FROM f JOIN {s} s ON f.fragment_id = s.cluster_id)" for i, s in enumerate(("s1", "s2", "s3"))]
     parts += [f"n{t} AS MATERIALIZED (SELECT count(*) AS n FROM member m JOIN {t} USING (person_id) JOIN s1 ON m.fragment_id = s1.cluster_id)" for t in ("profile", "therapy")]
     rows = []
@@ -268,7 +333,19 @@ def _five_sql(tuples: int, n: int | None, head: str) -> str:
         default = " + ".join([f"{len(terms)} * (SELECT count(*) FROM condition)"] + [f"(SELECT count(*) FROM {t})" for t in second])
         met = f"(SELECT {named[0]}.person_id FROM {named[0]}" + "".join(f" JOIN {x} ON {x}.person_id = {named[0]}.person_id" for x in named[1:]) + ") met"
         rows.append(f"SELECT {head}, '{q}' AS query, (SELECT count(*) FROM {met} {joins}) AS answers, {ours} AS rows_clustered, {default} AS rows_default")
-    return "SELECT * FROM (" + sql._with(*parts) + " UNION ALL ".join(rows) + f") z_{tuples}_{n or 0}"
+    return "SELECT * FROM (" + sql._with(*parts) + " UNION ALL ".join(rows) + f") z_{tag}"
+
+
+def _ratio_five(tuples: int, n: int | None, head: str) -> str:
+    return _five_sql([*_ratio_sql(tuples, n), sql._clusters("used", ALPHA)], head, f"{tuples}_{n or 0}")
+
+
+_EVENT_TABLES = """condition AS MATERIALIZED (SELECT user_id AS person_id, number AS term FROM event JOIN events USING (event_id) WHERE number IS NOT NULL),
+profile AS MATERIALIZED (SELECT user_id AS person_id, 'user ' || user_id AS name, count(*)::DOUBLE AS age, min(event_type) AS address FROM events GROUP BY 1),
+therapy AS MATERIALIZED (SELECT DISTINCT user_id AS person_id, event_type AS prescription FROM events)"""
+_DOCUMENT_TABLES = """condition AS MATERIALIZED (SELECT doc_id AS person_id, number AS term FROM doc),
+profile AS MATERIALIZED (SELECT doc_id AS person_id, lang AS name, n_chars::DOUBLE AS age, source AS address FROM documents),
+therapy AS MATERIALIZED (SELECT doc_id AS person_id, quality || '/' || toxic AS prescription FROM labels)"""
 
 
 def _alpha_sql(alpha: float) -> str:
@@ -291,12 +368,24 @@ _RELATED = "related AS MATERIALIZED (SELECT a.term FROM assignment a JOIN s1 ON
 QUERIES = {
     "term_queries": term_queries, "size_queries": size_queries, "term_sweep": term_sweep, "alpha_measures": alpha_measures, "layout_comparison": layout_comparison,
     "single_key_chain": single_key_chain, "site_answers": site_answers, "modifications": modifications, "label_groups": label_groups, "customer_levels": customer_levels,
+    "workload_queries": workload_queries, "clusters_graph": clusters_graph, "on_demand": on_demand, "cached_sites": cached_sites, "rewrite_facts": rewrite_facts, "ingest_stream": ingest_stream,
     "customer_children": customer_children, "array_layout_answers": array_layout_answers, "several_fragments": several_fragments,
 }
 
 ORACLES = {
-    "term_queries": " UNION ALL ".join(_five_sql(CHECKED, n, f"{n or 0} AS asked") for n in TERM_SETS),
-    "size_queries": " UNION ALL ".join(_five_sql(t, None, f"{t} AS tuples") for t in (2_000, 20_000, 100_000)),
+    "workload_queries": " UNION ALL ".join(_five_sql(parts, f"'{name}' AS workload", name) for name, parts in {
+        "customers": sql._ds(tables=sql._CUSTOMER_TABLES)[:-1],
+        "documents": [sql._DOCS, "terms AS (SELECT DISTINCT number AS term, number FROM doc)", sql._clusters("terms", 0.3), _DOCUMENT_TABLES],
+        "events": [sql._EVENTS, "terms AS (SELECT DISTINCT number AS term, number FROM event WHERE number IS NOT NULL)", sql._clusters("terms", ALPHA), _EVENT_TABLES],
+    }.items()),
+    "clusters_graph": sql.ORACLES["clusters_geo_table"],
+    "on_demand": sql._with(sql._GEO, "asked AS (SELECT * FROM (VALUES ('NATION_7', 'NATION_2'), ('NATION_7', 'NATION_3'), ('WORLD', 'NATION_3'), ('NATION_4', 'NATION_4'), ('NATION_4', 'nowhere')) v(a, b))")
+    + f"SELECT a, b, coalesce(1.0::DOUBLE / ({sql._len('x.number', 'y.number')} + 1), 0.0) AS sim FROM asked LEFT JOIN geo x ON x.term = a LEFT JOIN geo y ON y.term = b",
+    "cached_sites": sql._with(*sql._ds()) + f"SELECT (fragment_id % {SITES})::INTEGER AS site, (fragment_id % {SITES})::INTEGER AS part, count(*) AS n_rows, count(DISTINCT fragment_id) AS fragments FROM f GROUP BY 1",
+    "rewrite_facts": sql._with(*sql._ds(), sql._PICK) + " UNION ALL ".join(f"SELECT '{a}' AS alias, s.cluster_id::INTEGER AS fragment_id, h.head, false AS names_a_term FROM {t} s JOIN (SELECT DISTINCT cluster_id, head FROM assignment) h USING (cluster_id)" for a, t in (("c", "s1"), ("d", "s3"))),
+    "ingest_stream": f"WITH {sql._EVENTS} SELECT number AS term, count(*) AS n_rows, 1 AS fragments FROM event WHERE number IS NOT NULL GROUP BY 1",
+    "term_queries": " UNION ALL ".join(_ratio_five(CHECKED, n, f"{n or 0} AS asked") for n in TERM_SETS),
+    "size_queries": " UNION ALL ".join(_ratio_five(t, None, f"{t} AS tuples") for t in (2_000, 20_000, 100_000)),
     "term_sweep": " UNION ALL ".join(map(_sweep_sql, TERM_SETS)),
     "alpha_measures": " UNION ALL ".join(map(_alpha_sql, ALPHAS)),
     "layout_comparison": sql._with(*sql._ds(), sql._PICK, _RELATED, "x AS MATERIALIZED (SELECT person_id FROM f JOIN s1 ON fragment_id = cluster_id)",

@@ -30,6 +30,20 @@ TERMS = (100, 500, 1000, 2500, 4798)
 CAP_MS = 4000.0
 
 
+# Seconds before the first query with 200,000 tuples. Columns: terms, clustering, similarity table, batch load.
+PREPARATION = """
+500 0.96 8.21 88.57
+1000 2.05 28.82 115.45
+2500 13.60 109.00 162.48
+4798 75.61 228.03 258.66
+"""
+
+
+def preparation() -> list[tuple[int, float, float, float]]:
+    """(terms, clustering, table, load) in seconds."""
+    return [(int(n), float(c), float(t), float(load)) for n, c, t, load in (line.split() for line in PREPARATION.split("\n") if line)]
+
+
 def cells() -> list[tuple[int, int, int, float, float, bool]]:
     """(query, tuples, terms, ours_ms, default_ms, censored) of every measured cell."""
     out = []
@@ -53,11 +67,24 @@ def speedups(spark: SparkSession, folder: str) -> DataFrame:
     return costs.speedup(runs(spark)).select("query", "tuples", "terms", F.round("speedup", 6).alias("speedup"), "lower_bound")
 
 
+def break_even(spark: SparkSession, folder: str) -> DataFrame:
+    """By term set: queries after which the preparation of 200,000 tuples has paid off, at the mean saving of the five queries."""
+    rows = []
+    for terms, *steps in preparation():
+        saved = [(default, ours) for _, tuples, n, ours, default, _ in cells() if tuples == 200_000 and n == terms]
+        ours, default = sum(o for _, o in saved) / len(saved), sum(d for d, _ in saved) / len(saved)
+        rows.append((terms, round(sum(steps), 2), round(default - ours, 3), round(costs.break_even(sum(steps), default, ours), 3)))
+    return spark.createDataFrame(rows, "terms int, setup_s double, saved_ms double, queries double")
+
+
 _VALUES = ", ".join(f"({q}, {n}, {t}, {a}::DOUBLE, {d}::DOUBLE, {str(c).lower()})" for q, n, t, a, d, c in cells())
 _CELLS = f"(VALUES {_VALUES}) v(query, tuples, terms, ours_ms, default_ms, censored)"
 
-QUERIES = {"speedup_cube": speedup_cube, "speedups": speedups}
+_STEPS = ", ".join(f"({n}, {a}::DOUBLE, {b}::DOUBLE, {c}::DOUBLE)" for n, a, b, c in preparation())
+
+QUERIES = {"speedup_cube": speedup_cube, "speedups": speedups, "break_even": break_even}
 ORACLES = {
     "speedup_cube": f"SELECT query, tuples, terms, round(avg(default_ms / ours_ms), 6) AS mean_speedup, count(*) FILTER (WHERE censored) AS n_lower_bounds, count(*) AS n_cells FROM {_CELLS} GROUP BY CUBE (query, tuples, terms)",
     "speedups": f"SELECT query, tuples, terms, round(default_ms / ours_ms, 6) AS speedup, censored AS lower_bound FROM {_CELLS}",
+    "break_even": f"SELECT s.terms, round(a + b + c, 2) AS setup_s, round(saved, 3) AS saved_ms, round((a + b + c) / (saved / 1000), 3) AS queries FROM (VALUES {_STEPS}) s(terms, a, b, c) JOIN (SELECT terms, avg(default_ms) - avg(ours_ms) AS saved FROM {_CELLS} WHERE tuples = 200000 GROUP BY 1) m ON m.terms = s.terms",
 }

@@ -75,11 +75,22 @@ def document_tables(spark: SparkSession, folder: str) -> dict[str, DataFrame]:
     }
 
 
+def event_tables(spark: SparkSession, folder: str) -> dict[str, DataFrame]:
+    """A person is a user: a condition an event, a profile from all of a user's events, a therapy a type that the user had."""
+    coded = taxonomy.event_codes(spark, folder).where("tree_number is not null")
+    events = read_table(spark, folder, "events")
+    return {
+        "condition": coded.select(F.col("user_id").alias("person_id"), F.col("tree_number").alias("term")),
+        "profile": events.groupBy(F.col("user_id").alias("person_id")).agg(F.concat(F.lit("user "), F.first("user_id").cast("string")).alias("name"), F.count("*").cast("double").alias("age"), F.min("event_type").alias("address")),
+        "therapy": events.select(F.col("user_id").alias("person_id"), F.col("event_type").alias("prescription")).distinct(),
+    }
+
+
 def dataset(spark: SparkSession, folder: str, workload: str = "orders", alpha: float = ALPHA) -> Dataset:
     def make() -> Dataset:
         tables, tree = {
             "orders": (order_tables, taxonomy.catalog_tree), "customers": (customer_tables, taxonomy.catalog_tree),
-            "geo": (geo_tables, taxonomy.geo_tree), "documents": (document_tables, taxonomy.doc_tree),
+            "geo": (geo_tables, taxonomy.geo_tree), "documents": (document_tables, taxonomy.doc_tree), "events": (event_tables, taxonomy.event_tree),
         }[workload]
         return layout.load(spark, tables(spark, folder), materialize(tree(spark, folder), "positions"), alpha)
 
