@@ -149,7 +149,7 @@ def layout_comparison(spark: SparkSession, folder: str) -> DataFrame:
     blocks = baselines.median_tree_blocks(laid, "rank", wanted.lo, wanted.hi).collect()  # 2^4 blocks at most
     kept = laid.where(F.col("leaf").isin([b.leaf for b in blocks])).join(wide, F.col("term") == F.col("_t"), "left_semi").join(p, "person_id")
     rows.append(("medians", n["c"] + n["p"], sum(b.n_rows for b in blocks) + n["p"], len({b.leaf % SITES for b in blocks}), kept.count()))
-    return spark.createDataFrame(rows, "layout string, rows_stored long, rows_read long, sites int, answers long")
+    return spark.createDataFrame(rows, "layout string, rows_stored long, rows_read long, sites long, answers long")
 
 
 def single_key_chain(spark: SparkSession, folder: str) -> DataFrame:
@@ -383,7 +383,7 @@ ORACLES = {
     + f"SELECT a, b, coalesce(1.0::DOUBLE / ({sql._len('x.number', 'y.number')} + 1), 0.0) AS sim FROM asked LEFT JOIN geo x ON x.term = a LEFT JOIN geo y ON y.term = b",
     "cached_sites": sql._with(*sql._ds()) + f"SELECT (fragment_id % {SITES})::INTEGER AS site, (fragment_id % {SITES})::INTEGER AS part, count(*) AS n_rows, count(DISTINCT fragment_id) AS fragments FROM f GROUP BY 1",
     "rewrite_facts": sql._with(*sql._ds(), sql._PICK) + " UNION ALL ".join(f"SELECT '{a}' AS alias, s.cluster_id::INTEGER AS fragment_id, h.head, false AS names_a_term FROM {t} s JOIN (SELECT DISTINCT cluster_id, head FROM assignment) h USING (cluster_id)" for a, t in (("c", "s1"), ("d", "s3"))),
-    "ingest_stream": f"WITH {sql._EVENTS} SELECT number AS term, count(*) AS n_rows, 1 AS fragments FROM event WHERE number IS NOT NULL GROUP BY 1",
+    "ingest_stream": f"WITH {sql._EVENTS} SELECT number AS term, count(*) AS n_rows, 1::BIGINT AS fragments FROM event WHERE number IS NOT NULL GROUP BY 1",
     "term_queries": " UNION ALL ".join(_ratio_five(CHECKED, n, f"{n or 0} AS asked") for n in TERM_SETS),
     "size_queries": " UNION ALL ".join(_ratio_five(t, None, f"{t} AS tuples") for t in (2_000, 20_000, 100_000)),
     "term_sweep": " UNION ALL ".join(map(_sweep_sql, TERM_SETS)),
