@@ -34,7 +34,7 @@ def customers(tmp_path):
     return tmp_path
 
 
-@pytest.mark.parametrize("name", ["customer_levels"])
+@pytest.mark.parametrize("name", ["customer_levels", "customer_children"])
 def test_levels_past_the_letters(spark, customers, name):
     """More customers than a level holds with letters from A to Z: over the whole level, and under one parent."""
     assert against_sql(spark, name, customers, ["region", "nation", "customer"]) == (50_000, 0)
