@@ -54,3 +54,13 @@ def test_wide_level_codes(spark):
     for wrong in (WIDEST + 1, -1):
         with pytest.raises(Exception, match="a level holds numbers"):
             spark.range(1).select(level_code(F.lit(wrong), WIDEST)).collect()
+
+
+def test_lateral_of_repeated_customers(spark, tmp_path):
+    """Keys that several customer rows have, in one nation and in two, with and without orders of one price."""
+    con = duckdb.connect()
+    con.execute(f"""COPY (SELECT c_custkey % 40 AS c_custkey, c_name, (CASE WHEN c_custkey % 3 = 0 THEN 4 ELSE 3 END)::INTEGER AS c_nationkey, c_acctbal, c_mktsegment
+      FROM '{FOLDER}/customer.parquet') TO '{tmp_path}/customer.parquet' (FORMAT parquet)""")
+    con.execute(f"COPY (SELECT * REPLACE (o_custkey % 60 AS o_custkey, floor(o_totalprice / 100000) * 100000 AS o_totalprice) FROM '{FOLDER}/orders.parquet') TO '{tmp_path}/orders.parquet' (FORMAT parquet)")
+    n, differ = against_sql(spark, "lateral_top", tmp_path, ["customer", "orders"])
+    assert n > 40 and differ == 0
