@@ -5,6 +5,8 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from cohortfrag.operators import costs
+from cohortfrag.plans import published
 
 FOLDER = "/root/testdata/sf0.001"
 
@@ -64,3 +66,35 @@ def test_lateral_of_repeated_customers(spark, tmp_path):
     con.execute(f"COPY (SELECT * REPLACE (o_custkey % 60 AS o_custkey, floor(o_totalprice / 100000) * 100000 AS o_totalprice) FROM '{FOLDER}/orders.parquet') TO '{tmp_path}/orders.parquet' (FORMAT parquet)")
     n, differ = against_sql(spark, "lateral_top", tmp_path, ["customer", "orders"])
     assert n > 40 and differ == 0
+
+
+@pytest.fixture()
+def five_customers(spark, tmp_path):
+    """Two nations of one region with three customers, one of another with two, and one without any; orders of two years."""
+    rows = {
+        "nation": ([(0, "A", 0), (1, "B", 0), (2, "C", 1), (3, "D", 2)], "n_nationkey int, n_name string, n_regionkey int"),
+        "customer": ([(0, 0), (1, 0), (2, 1), (3, 2), (4, 2)], "c_custkey long, c_nationkey int"),
+        "orders": ([(0, 0, "1995-03-01"), (1, 3, "1996-01-01"), (2, 3, "1996-12-31"), (3, 0, None)], "o_orderkey long, o_custkey long, o_orderdate string"),
+    }
+    for name, (data, schema) in rows.items():
+        df = spark.createDataFrame(data, schema)
+        df = df.withColumn("o_orderdate", F.to_timestamp_ntz("o_orderdate", F.lit("yyyy-MM-dd"))) if name == "orders" else df
+        df.write.parquet(str(tmp_path / f"{name}.parquet"))
+    return str(tmp_path)
+
+
+def test_break_even_is_of_the_given_tables(spark, five_customers):
+    rows = {r.year: r for r in published.break_even(spark, five_customers).collect()}
+    # terms are read, three nations make nine pairs, and all rows are read and written
+    assert {y: r.setup_rows for y, r in rows.items()} == {1995: 5 + 9 + 2 * 11, 1996: 5 + 9 + 2 * 13}
+    # cut at 10 of 13 rows; A and B read 6, 8, 4, 7, 7 and C reads 4, 7, 2, 4, 4 in 1995
+    saved = (10 + 10 + 6 + 10 + 10) / 5 - (2 * (6 + 8 + 4 + 7 + 7) + 4 + 7 + 2 + 4 + 4) / 15
+    assert rows[1995].saved_rows == round(saved, 3) and rows[1995].queries == round(36 / saved, 3)
+
+
+def test_published_preparation_pays_off():
+    """The published preparation of 200,000 tuples against the mean saving of its five queries."""
+    steps = {terms: sum(s) for terms, *s in published.preparation()}
+    cells = [(ours, default) for _, tuples, n, ours, default, _ in published.cells() if tuples == 200_000 and n == 500]
+    ours, default = (sum(x) / len(cells) for x in zip(*cells, strict=True))
+    assert round(steps[500], 2) == 97.74 and 50 < costs.break_even(steps[500], default, ours) < 60
