@@ -92,6 +92,12 @@ def test_break_even_is_of_the_given_tables(spark, five_customers):
     assert rows[1995].saved_rows == round(saved, 3) and rows[1995].queries == round(36 / saved, 3)
 
 
+def test_speedup_cube_is_of_the_given_tables(spark, five_customers):
+    rows = {(r["query"], r.year, r.term): r for r in published.speedup_cube(spark, five_customers).collect()}
+    assert rows[None, None, None].n_cells == 5 * 2 * 3 and rows[None, 1995, None].n_lower_bounds == 3 * 4
+    assert rows[3, 1995, None].mean_speedup == round((2 * 6 / 4 + 6 / 2) / 3, 6) and rows[3, None, "C"].mean_speedup == round((6 / 2 + 8 / 4) / 2, 6)
+
+
 def test_published_preparation_pays_off():
     """The published preparation of 200,000 tuples against the mean saving of its five queries."""
     steps = {terms: sum(s) for terms, *s in published.preparation()}
