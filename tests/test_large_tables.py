@@ -98,6 +98,12 @@ def test_speedup_cube_is_of_the_given_tables(spark, five_customers):
     assert rows[3, 1995, None].mean_speedup == round((2 * 6 / 4 + 6 / 2) / 3, 6) and rows[3, None, "C"].mean_speedup == round((6 / 2 + 8 / 4) / 2, 6)
 
 
+def test_speedups_are_of_the_given_tables(spark, five_customers):
+    rows = {(r["query"], r.year, r.term): (r.speedup, r.lower_bound) for r in published.speedups(spark, five_customers).collect()}
+    assert len(rows) == 30 and rows[1, 1995, "A"] == (round(10 / 6, 6), True) and rows[2, 1996, "B"] == (1.25, True)
+    assert rows[3, 1995, "A"] == (1.5, False) and rows[3, 1996, "C"] == (2.0, False) and rows[4, 1995, "C"] == (2.5, True)
+
+
 def test_published_preparation_pays_off():
     """The published preparation of 200,000 tuples against the mean saving of its five queries."""
     steps = {terms: sum(s) for terms, *s in published.preparation()}
