@@ -68,6 +68,13 @@ def test_lateral_of_repeated_customers(spark, tmp_path):
     assert n > 40 and differ == 0
 
 
+def test_lateral_rows_are_numbered_in_order(spark):
+    """The row number has the order itself: what was sorted before a shuffle does not stay sorted where several executors send rows."""
+    plan = entry.queries()["lateral_top"](spark, FOLDER)._jdf.queryExecution().optimizedPlan().toString()
+    numbers = [x for x in plan.splitlines() if "windowspecdefinition(" in x]
+    assert numbers and all("o_totalprice" in x.split("windowspecdefinition(")[1].split("specifiedwindowframe")[0] for x in numbers)
+
+
 @pytest.fixture()
 def five_customers(spark, tmp_path):
     """Two nations of one region with three customers, one of another with two, and one without any; orders of two years."""
